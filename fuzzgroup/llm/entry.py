@@ -1,9 +1,10 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import topk
+from . import bpe, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
+    "op2_bpe": bpe.op2_bpe,
 }
 SQL = {
     "op1_top_k": topk.SQL,
