@@ -1,10 +1,11 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, topk
+from . import bpe, packing, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
     "op2_bpe": bpe.op2_bpe,
+    "op9_packing": packing.op9_packing,
 }
 SQL = {
     "op1_top_k": topk.SQL,
