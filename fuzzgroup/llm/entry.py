@@ -1,12 +1,14 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, packing, topk
+from . import bpe, exact_dedup, packing, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
     "op2_bpe": bpe.op2_bpe,
+    "op5_exact_dedup": exact_dedup.op5_exact_dedup,
     "op9_packing": packing.op9_packing,
 }
 SQL = {
     "op1_top_k": topk.SQL,
+    "op5_exact_dedup": exact_dedup.SQL,
 }
