@@ -1,11 +1,12 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, exact_dedup, packing, topk
+from . import bpe, exact_dedup, packing, pii, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
     "op2_bpe": bpe.op2_bpe,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
+    "op7_pii": pii.op7_pii,
     "op9_packing": packing.op9_packing,
 }
 SQL = {
