@@ -9,6 +9,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+# Freed buffers go back to the system, as workers share their memory with the executor.
+pa.set_memory_pool(pa.system_memory_pool())
+
 #: ASCII white space of every word definition here: space and 0x09 to 0x0D.
 SPACE = np.zeros(256, dtype=bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True

@@ -1,6 +1,6 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, exact_dedup, packing, pii, topk
+from . import bpe, exact_dedup, jaccard_join, packing, pii, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
@@ -8,8 +8,10 @@ QUERIES = {
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
     "op7_pii": pii.op7_pii,
     "op9_packing": packing.op9_packing,
+    "op10_jaccard_join": jaccard_join.op10_jaccard_join,
 }
 SQL = {
     "op1_top_k": topk.SQL,
     "op5_exact_dedup": exact_dedup.SQL,
+    "op10_jaccard_join": jaccard_join.SQL,
 }
