@@ -1,10 +1,11 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, exact_dedup, jaccard_join, packing, pii, topk
+from . import bpe, exact_dedup, jaccard_join, packing, pii, substring_dedup, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
     "op2_bpe": bpe.op2_bpe,
+    "op3_substring_dedup": substring_dedup.op3_substring_dedup,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
     "op7_pii": pii.op7_pii,
     "op9_packing": packing.op9_packing,
@@ -12,6 +13,7 @@ QUERIES = {
 }
 SQL = {
     "op1_top_k": topk.SQL,
+    "op3_substring_dedup": substring_dedup.SQL,
     "op5_exact_dedup": exact_dedup.SQL,
     "op10_jaccard_join": jaccard_join.SQL,
 }
