@@ -1,6 +1,6 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, exact_dedup, jaccard_join, packing, pii, substring_dedup, topk
+from . import bpe, exact_dedup, jaccard_join, lm, packing, pii, substring_dedup, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
@@ -8,6 +8,7 @@ QUERIES = {
     "op3_substring_dedup": substring_dedup.op3_substring_dedup,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
     "op7_pii": pii.op7_pii,
+    "op8_lm": lm.op8_lm,
     "op9_packing": packing.op9_packing,
     "op10_jaccard_join": jaccard_join.op10_jaccard_join,
 }
