@@ -1,11 +1,12 @@
 """Queries of the training-data operators and their SQL."""
 
-from . import bpe, exact_dedup, jaccard_join, lm, packing, pii, substring_dedup, topk
+from . import bpe, exact_dedup, jaccard_join, lm, packing, pii, quality, substring_dedup, topk
 
 QUERIES = {
     "op1_top_k": topk.op1_top_k,
     "op2_bpe": bpe.op2_bpe,
     "op3_substring_dedup": substring_dedup.op3_substring_dedup,
+    "op4_quality": quality.op4_quality,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
     "op7_pii": pii.op7_pii,
     "op8_lm": lm.op8_lm,
