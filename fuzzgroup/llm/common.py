@@ -30,8 +30,14 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Arrow batches of a few MB, as a row may be long and workers share their memory with the executor."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(4 << 20))
+
+
 def texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, text) alone, whatever else the table holds; a null text is empty."""
+    small_batches(docs.sparkSession)
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
 
@@ -95,12 +101,14 @@ def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, dtype=np.uint8)[offs[0] : offs[-1]], offs - offs[0]
 
 
-def word_spans(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Byte starts and ends of the words of all rows, and the number of words before each row (n+1 values)."""
+def word_spans(buf: np.ndarray, offs: np.ndarray, apart: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Byte starts and ends of the words of all rows, and the number of words before each row (n+1 values).
+
+    apart: of each byte value, whether it lies between words."""
     if not len(buf):
         none = np.zeros(0, np.int64)
         return none, none, np.zeros(len(offs), np.int64)
-    inside = ~SPACE[buf]
+    inside = ~apart[buf]
     first = np.zeros(len(buf), dtype=bool)
     first[offs[:-1][offs[:-1] < len(buf)]] = True  # a row begins: no word crosses rows
     begin = inside.copy()
