@@ -20,6 +20,8 @@ from .common import POWERS, load, mix, pieces, text_buffer, texts, window_hashes
 
 WINDOW = 35
 #: The rounds: ("run", equal symbols in a run) or ("pair", most words of a symbol).
+#: Rows whose marks travel together: 2 ** STRETCH that follow each other.
+STRETCH = 12
 ROUNDS = (("run", 2), ("pair", 3), ("pair", 5))
 
 
@@ -159,7 +161,10 @@ def dealt(hi: np.ndarray, lo: np.ndarray | None, own: np.ndarray, mark: np.ndarr
 
 
 def shared(blocks: DataFrame, width: int) -> DataFrame:
-    """(row, marks): the marks (32 bits each) of a row's entries whose key occurs more than once, one row per shard."""
+    """(row, marks): the marks (32 bits each) of a row's entries whose key occurs more than once.
+
+    Shards pass them on in stretches of rows, so that what they make follows the data and not the number of shards.
+    """
 
     def met(table: pa.Table) -> pa.Table:
         keys, own, marks, rows, base, free = [], [], [], [], 0, []
@@ -194,17 +199,27 @@ def shared(blocks: DataFrame, width: int) -> DataFrame:
             twice[:-1] |= same
             who.append(o[twice])
             what.append(m[twice] & np.uint32(0x7FFFFFFF))
-        if not who:
-            return pa.table({"row": pa.array([], pa.int64()), "marks": pa.array([], pa.binary())})
-        o, m = np.concatenate(who), np.concatenate(what)
+        o, m = (np.concatenate([np.zeros(0, np.int64), *who]), np.concatenate([np.zeros(0, np.uint32), *what]))
         row = np.concatenate(rows)[o]
         by = np.argsort(row, kind="stable")
         row, m = row[by], m[by].astype("<u4")
-        begin = np.flatnonzero(np.concatenate([[True], row[1:] != row[:-1]])) if len(row) else np.zeros(0, np.int64)
-        raw, ends = m.tobytes(), np.append(begin[1:], len(row))
-        return pa.table({"row": row[begin], "marks": pa.array([raw[4 * a : 4 * b] for a, b in zip(begin.tolist(), ends.tolist())], pa.binary())})
+        stretch, place = row >> STRETCH, (row & ((1 << STRETCH) - 1)).astype("<u2")
+        begin = np.flatnonzero(np.concatenate([[True], stretch[1:] != stretch[:-1]])) if len(row) else np.zeros(0, np.int64)
+        ends = np.append(begin[1:], len(row)).astype(np.int64)
+        return pa.table({"stretch": stretch[begin], "own": pa.array([place[a:b].tobytes() for a, b in zip(begin, ends)], pa.binary()), "marks": pa.array([m[a:b].tobytes() for a, b in zip(begin, ends)], pa.binary())})
+
+    def gathered(table: pa.Table) -> pa.Table:
+        own = np.concatenate([np.frombuffer(x, "<u2") for x in table.column("own").to_pylist()])
+        m = np.concatenate([np.frombuffer(x, "<u4") for x in table.column("marks").to_pylist()])
+        by = np.argsort(own, kind="stable")
+        own, raw = own[by], m[by].tobytes()
+        begin = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+        ends = np.append(begin[1:], len(own))
+        first = table.column("stretch")[0].as_py() << STRETCH
+        return pa.table({"row": own[begin].astype(np.int64) + first, "marks": pa.array([raw[4 * a : 4 * b] for a, b in zip(begin.tolist(), ends.tolist())], pa.binary())})
 
-    return blocks.groupBy("shard").applyInArrow(met, "row long, marks binary").groupBy("row").agg(F.collect_list("marks").alias("marks"))
+    found = blocks.groupBy("shard").applyInArrow(met, "stretch long, own binary, marks binary")
+    return found.groupBy("stretch").applyInArrow(gathered, "row long, marks binary")
 
 
 def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -239,8 +254,8 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
             h, before = named(batch.column("text"))
             hi, lo = window_hashes(h, window), window_hashes(h, window, 0x5851F42D)
             own, at = [], []
-            for i, lists in enumerate(batch.column("marks").to_pylist()):
-                m = np.frombuffer(b"".join(lists), "<u4").astype(np.int64)
+            for i, marks in enumerate(batch.column("marks").to_pylist()):
+                m = np.frombuffer(marks, "<u4").astype(np.int64)
                 n = m % 32 + 1
                 first = np.repeat(m // 32 - (np.cumsum(n) - n), n) + np.arange(n.sum())
                 first = np.unique(first)
@@ -256,12 +271,12 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
             buf, offs = text_buffer(batch.column("text"))
             raw = buf.tobytes()
             total, gone, kept = [], [], []
-            for i, lists in enumerate(batch.column("marks").to_pylist()):
+            for i, marks in enumerate(batch.column("marks").to_pylist()):
                 words = raw[offs[i] : offs[i + 1]].split()
                 total.append(len(words))
-                if lists:
+                if marks:
                     step = np.zeros(len(words) + 1, np.int64)
-                    first = np.frombuffer(b"".join(lists), "<u4").astype(np.int64)
+                    first = np.frombuffer(marks, "<u4").astype(np.int64)
                     np.add.at(step, first, 1)
                     np.add.at(step, first + window, -1)
                     stay = np.cumsum(step)[:-1] == 0
