@@ -11,16 +11,18 @@ from .common import texts
 ROWS, BYTES = 6000, 32 << 20
 
 
-def sample(docs: DataFrame, labels: DataFrame, label: str, keep=None, rows: int = ROWS, most: int = BYTES, id_col: str = "doc_id") -> tuple[list[str], list[int]]:
+def sample(docs: DataFrame, labels: DataFrame, label: str, keep=None, rows: int = ROWS, most: int = BYTES, id_col: str = "doc_id", even: bool = False) -> tuple[list[str], list[int]]:
     """Texts and labels of at most `rows` labelled documents, the same for the same tables.
 
     Ids are taken by hash. Null labels and ids are left out, so is what would exceed `most` bytes; keep: a condition
-    on doc_id.
+    on doc_id; even: half of the rows from each of the labels 0 and 1.
     """
     known = labels.select(F.col(id_col).cast("long").alias("doc_id"), F.col(label).cast("int").alias("label")).where(F.col("doc_id").isNotNull() & F.col("label").isNotNull())
     if keep is not None:
         known = known.where(keep)
-    asked = known.groupBy("doc_id").agg(F.max("label").alias("label")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    known = known.groupBy("doc_id").agg(F.max("label").alias("label"))
+    first = lambda df, n: df.orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
+    asked = first(known.where("label = 1"), rows // 2).unionByName(first(known.where("label = 0"), rows // 2)) if even else first(known, rows)
     found = texts(docs, id_col).join(F.broadcast(asked), "doc_id")
     sizes = sorted(found.select("doc_id", F.octet_length("text").alias("size")).distinct().collect(), key=lambda r: (r.size, r.doc_id))
     room, ids = most, []
