@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER, LOWER_AZ, UPPER_AZ, checkpoint, load, pieces, text_buffer, texts
+from .common import LOWER, LOWER_AZ, UPPER_AZ, checkpoint, load, pieces, text_buffer, texts, without
 
 #: Bytes of the shortest and longest chunk, and one in how many positions is a cut.
 LEAST, MOST, ONE_IN = 1 << 10, 1 << 14, 1 << 11
@@ -96,9 +96,7 @@ def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
     `docs` must be read twice in the same order, as a scan of files is: rows are matched by their place in it.
     """
-    gone = grouped(docs, id_col, text_col).where(~F.col("kept")).select(F.col("row").alias("_gone"))
-    placed = docs.withColumn("_place", F.monotonically_increasing_id())
-    return placed.join(gone, placed["_place"] == gone["_gone"], "left_anti").drop("_place")
+    return without(docs, grouped(docs, id_col, text_col).where(~F.col("kept")))
 
 
 def op5_exact_dedup(spark, sf_dir):

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import load, pieces, text_buffer, texts
+from .common import load, pieces, small_batches, text_buffer, texts
 
 BASE = ("email", "ip", "card", "phone")
 KINDS = (*BASE, "iban", "national_id", "secret")
@@ -301,6 +301,8 @@ def redact(docs: DataFrame, text_col: str = "text", length_col: str = "n_chars")
     Spans that overlap are replaced together, under the kind of the first.
     """
 
+    small_batches(docs.sparkSession)
+
     def run(batches):
         for batch in pieces(batches, text_col):
             column = batch.column(text_col)
