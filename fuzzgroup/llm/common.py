@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -52,9 +53,25 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def checkpoint(df: DataFrame) -> DataFrame:
-    """Cuts the lineage with a copy in the shared folder, which outlives executors."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """Cuts the lineage with a table in the shared folder, which outlives executors.
+
+    Other than after DataFrame.checkpoint(), the planner knows its true size, so that estimates do not multiply from
+    round to round of an iteration.
+    """
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """The rows of `docs` but those whose place in it is in `gone` (row); `docs` must be a scan, which keeps its order."""
+    place, other = "place", "gone"
+    while {place, other} & set(docs.columns):
+        place, other = f"{place}_", f"{other}_"
+    placed = docs.withColumn(place, F.monotonically_increasing_id())
+    gone = gone.select(F.col("row").alias(other))
+    return placed.join(gone, placed[place] == gone[other], "left_anti").drop(place)
 
 
 def mix(h: np.ndarray) -> np.ndarray:

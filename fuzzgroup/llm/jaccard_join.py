@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER_AZ, UPPER_AZ, checkpoint, load, mix, pieces, text_buffer, texts, window_hashes, word_hashes, word_spans
+from .common import LOWER_AZ, UPPER_AZ, checkpoint, load, mix, pieces, text_buffer, texts, window_hashes, without, word_hashes, word_spans
 
 WIDTH, PERCENT = 5, 80
 #: The share of all shingles, chosen by hash, whose places are counted; hashes of a shard of that count.
@@ -27,8 +27,14 @@ RARE, GROUPS = 32, 64
 SMALL = 100
 #: Rows up to which the list of texts in question is broadcast; beyond it, it is shuffled.
 BROADCAST = 1 << 20
-#: Hub rounds before components that still meet are compared pair by pair.
-HUB_ROUNDS = 2
+#: Most hub rounds before components that still meet are compared pair by pair, hubs that a text is held against in
+#: a round, and how many such pairs per signature row make another round worth while.
+HUB_ROUNDS, HUBS, WORTH = 3, 8, 8
+#: Longs of a parity sketch: bit b tells whether an odd number of shingles hash to b, so that two sketches differ in no
+#: more bits than the sets do in shingles.
+SKETCH = 8
+#: Rows that follow each other are counted in stretches of 2 ** STRETCH.
+STRETCH = 12
 SHARED = np.uint16(0xFFFF)
 
 
@@ -139,10 +145,22 @@ def unique_counts(rows: DataFrame, tokens: int) -> DataFrame:
         own = ref[np.repeat(alone, size)]
         n = np.bincount(own, minlength=base)
         got = np.flatnonzero(n)
-        return pa.table({"row": doc[got], "n": n[got].astype(np.int64)})
+        got = got[np.argsort(doc[got], kind="stable")]
+        row, n = doc[got], n[got].astype("<u4")
+        stretch = row >> STRETCH
+        begin = np.flatnonzero(np.concatenate([[True], stretch[1:] != stretch[:-1]])) if len(row) else np.zeros(0, np.int64)
+        ends = np.append(begin[1:], len(row)).astype(np.int64)
+        return pa.table({"stretch": stretch[begin], "rows": pa.array([row[a:b].tobytes() for a, b in zip(begin, ends)], pa.binary()), "n": pa.array([n[a:b].tobytes() for a, b in zip(begin, ends)], pa.binary())})
+
+    def add(table: pa.Table) -> pa.Table:
+        row = np.concatenate([np.frombuffer(x, "<i8") for x in table.column("rows").to_pylist()])
+        n = np.concatenate([np.frombuffer(x, "<u4") for x in table.column("n").to_pylist()])
+        row, which = np.unique(row, return_inverse=True)
+        return pa.table({"row": row, "n": np.bincount(which, n, len(row)).astype(np.int64)})
 
     blocks = rows.mapInArrow(run, "shard int, keys binary, own binary, docs binary, names binary")
-    return blocks.groupBy("shard").applyInArrow(count, "row long, n long").groupBy("row").agg(F.sum("n").alias("n"))
+    counted = blocks.groupBy("shard").applyInArrow(count, "stretch long, rows binary, n binary")
+    return counted.groupBy("stretch").applyInArrow(add, "row long, n long")
 
 
 def signatures(sets: DataFrame) -> DataFrame:
@@ -233,9 +251,16 @@ def components(links: DataFrame) -> DataFrame:
             return label
 
 
-def near(column_a: str, column_b: str):
-    a, b = F.col(column_a), F.col(column_b)
-    return F.least(a, b) * 100 >= F.greatest(a, b) * PERCENT
+def sketch(x: np.ndarray) -> np.ndarray:
+    odd = np.bincount((mix(x ^ np.uint64(0xA0761D6478BD642F)) % np.uint64(64 * SKETCH)).astype(np.int64), minlength=64 * SKETCH) & 1
+    return np.packbits(odd.astype(np.uint8)).view(">i8").astype(np.int64)
+
+
+def near(n: str, m: str, x: str, y: str):
+    """Whether sets of sizes n and m with sketches x0.. and y0.. can be similar: they must not differ in too much."""
+    a, b = F.col(n), F.col(m)
+    apart = sum((F.bit_count(F.col(f"{x}{k}").bitwiseXOR(F.col(f"{y}{k}"))) for k in range(SKETCH)), F.lit(0))
+    return (F.least(a, b) * 100 >= F.greatest(a, b) * PERCENT) & (apart * (100 + PERCENT) <= (a + b) * (100 - PERCENT))
 
 
 def linked(sets: DataFrame) -> DataFrame | None:
@@ -243,31 +268,41 @@ def linked(sets: DataFrame) -> DataFrame | None:
     sig = signatures(sets)
     twice = sig.groupBy("sig").agg(F.count(F.lit(1)).alias("k")).where("k > 1").drop("k")
     sig = checkpoint(sig.join(twice, "sig"))
+    total = sig.count()
+    flat = [F.col("sketch")[k].alias(f"s{k}") for k in range(SKETCH)]
+    mine = sets.select("row", *flat)
+    theirs = mine.select(F.col("row").alias("hub"), *(F.col(f"s{k}").alias(f"t{k}") for k in range(SKETCH)))
     links, comp = None, None
     for turn in range(HUB_ROUNDS):
-        now = sig if comp is None else sig.join(comp, "row", "left").withColumn("comp", F.coalesce("comp", "row"))
-        order = F.struct(F.xxhash64("row", F.lit(turn)).alias("o"), F.col("row").alias("hub"), F.col("n").alias("m"), *([F.col("comp").alias("c")] if comp is not None else []))
+        now = named(sig, comp)
+        order = F.struct(F.xxhash64("row", F.lit(turn), *([F.col("sig")] if turn else [])).alias("o"), F.col("row").alias("hub"), F.col("n").alias("m"), F.col("comp").alias("c"))
         hubs = now.groupBy("sig").agg(F.min(order).alias("h")).select("sig", "h.*")
-        met = now.join(hubs, "sig").where((F.col("row") != F.col("hub")) & near("n", "m"))
-        if comp is not None:
-            met = met.where(F.col("comp") != F.col("c"))
+        met = now.join(hubs, "sig").where(F.col("comp") != F.col("c")).groupBy("row", "n", "hub", "m").agg(F.count(F.lit(1)).alias("k"))
+        met = met.join(mine, "row").join(theirs, "hub").where(near("n", "m", "s", "t"))
         best = Window.partitionBy("row").orderBy(F.col("k").desc(), "hub")
-        pairs = met.groupBy("row", "hub").agg(F.count(F.lit(1)).alias("k")).withColumn("r", F.row_number().over(best)).where("r <= 2").select(F.col("hub").alias("a"), F.col("row").alias("b"))
-        found = verified(pairs, sets)
-        links = checkpoint(found if links is None else links.unionByName(found))
-        if links.isEmpty():
-            links = None
+        pairs = met.withColumn("r", F.row_number().over(best)).where(F.col("r") <= (HUBS if turn else 2)).select(F.col("hub").alias("a"), F.col("row").alias("b"))
+        found = checkpoint(verified(pairs, sets))
+        if not found.isEmpty():
+            links = found if links is None else links.unionByName(found)
+            comp = components(links)
+        counts = named(sig, comp).groupBy("sig", "comp").agg(F.count(F.lit(1)).alias("k")).groupBy("sig").agg((F.sum("k") * F.sum("k") - F.sum(F.col("k") * F.col("k"))).alias("k"))
+        if (counts.agg(F.sum("k")).first()[0] or 0) <= WORTH * total:
             break
-        comp = checkpoint(components(links))
     # What the hubs have not joined: texts of different components that still share a signature.
-    now = (sig.join(comp, "row", "left") if comp is not None else sig.withColumn("comp", F.lit(None).cast("long"))).withColumn("comp", F.coalesce("comp", "row"))
+    now = named(sig, comp)
     mixed = now.groupBy("sig").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("sig")
-    now = now.join(mixed, "sig")
-    other = now.select("sig", F.col("row").alias("b"), F.col("n").alias("m"), F.col("comp").alias("c"))
-    pairs = now.join(other, "sig").where((F.col("row") < F.col("b")) & (F.col("comp") != F.col("c")) & near("n", "m")).select(F.col("row").alias("a"), "b").distinct()
-    more = verified(pairs, sets)
-    links = checkpoint(more if links is None else links.unionByName(more))
-    return None if links.isEmpty() else components(links)
+    now = now.join(mixed, "sig").join(mine, "row")
+    other = now.select("sig", F.col("row").alias("b"), F.col("n").alias("m"), F.col("comp").alias("c"), *(F.col(f"s{k}").alias(f"t{k}") for k in range(SKETCH)))
+    pairs = now.join(other, "sig").where((F.col("row") < F.col("b")) & (F.col("comp") != F.col("c")) & near("n", "m", "s", "t")).select(F.col("row").alias("a"), "b").distinct()
+    more = checkpoint(verified(pairs, sets))
+    if more.isEmpty():
+        return comp
+    return components(more if links is None else links.unionByName(more))
+
+
+def named(sig: DataFrame, comp: DataFrame | None) -> DataFrame:
+    """The component of each signature row; a text without links is its own."""
+    return sig.withColumn("comp", F.col("row")) if comp is None else sig.join(comp, "row", "left").withColumn("comp", F.coalesce("comp", "row"))
 
 
 def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -275,7 +310,7 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     rows = texts(docs, id_col, text_col).withColumn("row", F.monotonically_increasing_id())
     table = checkpoint(tabled(rows))
     total = table.agg(F.sum("n")).first()[0] or 0
-    groups = checkpoint(table.where("n > 0").groupBy("d1", "d2", "n").agg(F.min("row").alias("row"), F.min(F.struct("doc_id", "row")).alias("first"), F.min("doc_id").alias("least")))
+    groups = checkpoint(table.where("n > 0").groupBy("d1", "d2", "n").agg(F.min("row").alias("row"), F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")).alias("first"), F.min("doc_id").alias("least")))
     group_comp = None
     if total:
         counted = unique_counts(rows, total).withColumnRenamed("n", "own")
@@ -288,16 +323,16 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
                 sets = list(shingle_sets(batch.column("text")))
                 offs = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
                 flat = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(np.diff(offs).astype(np.int64)), pa.ListArray.from_arrays(pa.array(offs), pa.array(flat))], names=["row", "n", "tokens"])
+                yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(np.diff(offs).astype(np.int64)), pa.ListArray.from_arrays(pa.array(offs), pa.array(flat)), pa.array([sketch(x) for x in sets], pa.list_(pa.int64()))], names=["row", "n", "tokens", "sketch"])
 
         if many > 1:
-            sets = checkpoint(rows.join(few, "row", "left_semi").select("row", "text").mapInArrow(run, "row long, n long, tokens array<long>"))
+            sets = checkpoint(rows.join(few, "row", "left_semi").select("row", "text").mapInArrow(run, "row long, n long, tokens array<long>, sketch array<long>"))
             group_comp = linked(sets)
     if group_comp is None:
         whole = groups.withColumn("comp", F.col("row"))
     else:
         whole = groups.join(group_comp, "row", "left").withColumn("comp", F.coalesce("comp", "row"))
-    tops = whole.groupBy("comp").agg(F.min("least").alias("component_id"), F.min("first.row").alias("_any"), F.min(F.struct(F.col("first.doc_id").isNull().alias("none"), F.col("first.doc_id").alias("doc_id"), F.col("first.row").alias("row"))).alias("top"))
+    tops = whole.groupBy("comp").agg(F.min("least").alias("component_id"), F.min("first").alias("top"))
     named = whole.join(tops, "comp").select("d1", "d2", F.col("n").alias("_n"), "component_id", F.col("top.row").alias("stays"))
     out = table.join(named, (table["d1"] == named["d1"]) & (table["d2"] == named["d2"]) & (table["n"] == named["_n"]), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "row", F.coalesce(F.col("row") == F.col("stays"), F.lit(True)).alias("kept"))
@@ -314,10 +349,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of `docs`, all columns, without all but the first (by id, then place) of each component."""
-    gone = joined(docs, id_col, text_col).where(~F.col("kept")).select(F.col("row").alias("_gone"))
-    placed = docs.withColumn("_place", F.monotonically_increasing_id())
-    return placed.join(gone, placed["_place"] == gone["_gone"], "left_anti").drop("_place")
+    """The rows of `docs`, all columns, without all but the first (by id, nulls last, then place) of each component."""
+    return without(docs, joined(docs, id_col, text_col).where(~F.col("kept")))
 
 
 def op10_jaccard_join(spark, sf_dir):
