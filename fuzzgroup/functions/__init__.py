@@ -1 +1 @@
-
+"""Column functions: binning and bit vectors."""

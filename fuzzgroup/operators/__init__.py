@@ -1 +1 @@
-
+"""Grids, bitmap indexes, clustering, ranking, whole queries and measures."""

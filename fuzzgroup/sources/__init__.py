@@ -1 +1 @@
-
+"""Tables, star and mixture views, and row numbers."""
