@@ -8,6 +8,8 @@ weak labels (a toxic text that holds a word of the category) and the last one, `
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -50,8 +52,19 @@ def hashes(words: tuple[str, ...]) -> np.ndarray:
     return np.sort(word_hashes(np.frombuffer(raw, np.uint8), ends - [len(w) for w in words], ends))
 
 
+def slices(column: pa.Array) -> Iterator[pa.Array]:
+    """A column in parts of a few MB, as the driver fits the chain on little memory."""
+    for part in pieces(iter([pa.RecordBatch.from_arrays([column], names=["text"])]), most=2 << 20):
+        yield part.column(0)
+
+
 def matrix(column: pa.Array, known: np.ndarray) -> np.ndarray:
     """Which known words (sorted hashes) each text holds, as 0 and 1."""
+    parts = [matrix_part(part, known) for part in slices(column)]
+    return np.vstack(parts) if parts else np.zeros((0, len(known)), np.float32)
+
+
+def matrix_part(column: pa.Array, known: np.ndarray) -> np.ndarray:
     doc, h, n = presence(column)
     out = np.zeros((n, len(known)), np.float32)
     if len(known) and len(h):
@@ -92,10 +105,16 @@ class Chain:
         if not len(toxic) or not 0 < toxic.sum() < len(toxic):  # nothing to tell apart: the one label seen, or clean
             only = float(len(toxic) > 0 and toxic[0] > 0)
             return cls(np.zeros(0, np.uint64), [np.r_[np.zeros(k), 20.0 * (2 * only - 1)] for k in range(len(CHAIN))])
-        doc, h, n = presence(column)
-        pair = np.unique(np.stack([h, doc.astype(np.uint64)], 1), axis=0)
-        word, begin, held = np.unique(pair[:, 0], return_index=True, return_counts=True)
-        bad = np.add.reduceat(toxic[pair[:, 1].astype(np.int64)], begin)
+        word, held, bad, n = np.zeros(0, np.uint64), np.zeros(0), np.zeros(0), 0
+        for part in slices(column):
+            doc, h, size = presence(part)
+            by = np.lexsort((doc, h))
+            doc, h = doc[by], h[by]
+            once = np.concatenate([[True], (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])]) if len(h) else np.zeros(0, bool)
+            word, which = np.unique(np.concatenate([word, h[once]]), return_inverse=True)
+            held = np.bincount(which, np.concatenate([held, np.ones(once.sum())]), len(word))
+            bad = np.bincount(which, np.concatenate([bad, toxic[n + doc[once]]]), len(word))
+            n += size
         odds = np.log((bad + 0.5) / (toxic.sum() + 1)) - np.log((held - bad + 0.5) / (n - toxic.sum() + 1))
         odds[held < SUPPORT] = 0
         best = np.argsort(-np.abs(odds), kind="stable")[:WORDS]
