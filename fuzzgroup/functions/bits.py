@@ -35,7 +35,7 @@ def vec_count(words: DataFrame, bits: str | Column) -> DataFrame:
 def vec_rows(words: DataFrame, bits: str, out: str = "rid") -> DataFrame:
     """The row ids whose bit is set."""
     places = F.filter(F.sequence(F.lit(0), F.lit(63)), lambda k: F.getbit(F.col(bits), k) == 1)
-    return words.where(F.col(bits) != 0).select((F.col("word") * 64 + F.explode(places)).alias(out))
+    return words.where(F.col(bits) != 0).select("word", F.explode(places).alias("at")).select((F.col("word") * 64 + F.col("at")).alias(out))
 
 
 def bit_of(rid: Column) -> Column:

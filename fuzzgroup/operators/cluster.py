@@ -174,7 +174,7 @@ def run_clusterer(name: str, points: DataFrame, m: int, t: int, limit: int = 10_
         return table.select(names).append_column("cluster_id", pa.array(np.asarray(fn(x, table.column("n").to_numpy(), t)).astype(np.int32)))
 
     out = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema) + ", cluster_id int"
-    return points.groupBy(F.lit(0)).applyInArrow(run, out)
+    return points.withColumn("_all", F.lit(0)).groupBy("_all").applyInArrow(run, out)
 
 
 def k_medoids(x, w, t, rounds: int = 20):
