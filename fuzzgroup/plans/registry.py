@@ -643,12 +643,12 @@ _MIX = plain_division(mixture_sql())
 _X = ["x0", "x1", "x2"]
 
 
-@register("mixture_rows", f"WITH {_MIX} SELECT row_key, component, x0, x1, x2, u0, u1, g0 AS gauss0 FROM line")
+@register("mixture_rows", f"WITH {_MIX} SELECT row_key, component, x0, x1, x2, unif0, unif1, gauss0 FROM line")
 def mixture_rows(s, d):
-    return S.mixture(s, d).selectExpr("row_key", "component", "x0", "x1", "x2", "u0", "u1", "g0 as gauss0")
+    return S.mixture(s, d).selectExpr("row_key", "component", "x0", "x1", "x2", "unif0", "unif1", "gauss0")
 
 
-@register("mixture_closeness", f"WITH {_MIX.replace('u0', 'q0').replace(' as g', ' as gg')}, " + O.coded(_X, P, base="_").replace("WITH _, ", "") + O.grid(3, P) + O.kmeans(3, 10, ROUNDS) + O.labelled(3, ROUNDS) + ", labels2 AS (SELECT component AS c, cluster_id AS c2 FROM l)" + _SIM + " SELECT round(sum(best * na) / sum(na), 9) AS closeness FROM (SELECT c, na, max(exact) AS best FROM sim GROUP BY c, na)")
+@register("mixture_closeness", f"WITH {_MIX}, " + O.coded(_X, P, base="_").replace("WITH _, ", "") + O.grid(3, P) + O.kmeans(3, 10, ROUNDS) + O.labelled(3, ROUNDS) + ", labels2 AS (SELECT component AS c, cluster_id AS c2 FROM l)" + _SIM + " SELECT round(sum(best * na) / sum(na), 9) AS closeness FROM (SELECT c, na, max(exact) AS best FROM sim GROUP BY c, na)")
 def mixture_closeness(s, d):
     df = S.mixture(s, d).select("row_key", "component", *_X)
     labelled = Q.cluster_grid(df, query(cluster_on=tuple(_X), into=10, key=("row_key",)), bins_of(df, _X))[0]

@@ -66,7 +66,7 @@ def star(spark: SparkSession, sf_dir: str, attributes: list[str] | None = None,
 def mixture(spark: SparkSession, sf_dir: str, components: int = 10, attributes: int = 3, sd: int = 120, base: str = "orders", copies: int = 1) -> DataFrame:
     """Rows around `components` means, made of whole-number arithmetic on keys alone, and ranking columns.
 
-    x0.. are near Gaussian about the component's mean, u0..u4 uniform, g0..g4 near Gaussian, w0..w4 raised cosine.
+    x0.. are near Gaussian about the component's mean, unif0..4 uniform, gauss0..4 near Gaussian, cosine0..4 raised cosine.
     """
     key = {"orders": "o_orderkey", "lineitem": "l_orderkey * 8 + l_linenumber"}[base]
     rows = table(spark, sf_dir, base).selectExpr(f"cast({key} as bigint) as base_key").selectExpr("base_key", f"explode(sequence(0, {copies - 1})) as copy").selectExpr(f"base_key * {copies} + copy as row_key")
@@ -82,9 +82,9 @@ def draw(salt: str) -> str:
 def mixture_columns(attributes: int, sd: int, spark_only: bool = True) -> list[str]:
     gauss = lambda salt: "(" + " + ".join(draw(f"{salt} * 16 + {k}") for k in range(12)) + " - 5994)"
     out = [f"mod(component * (37 + {17 * j}) + {j}, 10) * 1000 + div({gauss(100 + j)} * {sd}, 1000) as x{j}" for j in range(attributes)]
-    out += [f"{draw(str(5000 + 16 * j))} as u{j}" for j in range(5)] + [f"{gauss(900 + j)} as g{j}" for j in range(5)]
+    out += [f"{draw(str(5000 + 16 * j))} as unif{j}" for j in range(5)] + [f"{gauss(900 + j)} as gauss{j}" for j in range(5)]
     if spark_only:
-        out += [f"(0.5 + {draw(str(7000 + j))} / 2000.0 + sin(pi() * ({draw(str(7000 + j))} / 500.0 - 1)) / (2 * pi())) as w{j}" for j in range(5)]
+        out += [f"(0.5 + {draw(str(7000 + j))} / 2000.0 + sin(pi() * ({draw(str(7000 + j))} / 500.0 - 1)) / (2 * pi())) as cosine{j}" for j in range(5)]
     return [spark_div(x) for x in out] if spark_only else out
 
 

@@ -1 +1 @@
-
+"""Grids and rankings over streams of events."""
