@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import sys
 import uuid
 from collections.abc import Iterator
 
@@ -10,8 +12,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-# Freed buffers go back to the system, as workers share their memory with the executor.
+# Freed buffers go back to the system at once, as workers share their memory with the executor: no pool of Arrow's own,
+# and for the C library a fixed size (option -3) from which blocks are mapped one by one.
 pa.set_memory_pool(pa.system_memory_pool())
+LIBC = ctypes.CDLL(None) if sys.platform == "linux" else None
+if hasattr(LIBC, "mallopt"):
+    LIBC.mallopt(-3, 1 << 19)
 
 #: ASCII white space of every word definition here: space and 0x09 to 0x0D.
 SPACE = np.zeros(256, dtype=bool)
@@ -93,7 +99,7 @@ class PowerTable:
 
     def get(self, n: int) -> tuple[np.ndarray, np.ndarray]:
         if len(self.up) < n:
-            size = max(n, 2 * len(self.up), 1 << 16)
+            size = max(n + (n >> 3), 1 << 16)
             base = np.full(size, MULT, dtype=np.uint64)
             base[0] = 1
             self.up = np.cumprod(base, dtype=np.uint64)
@@ -162,7 +168,7 @@ def window_hashes(h: np.ndarray, width: int, seed: int = 0) -> np.ndarray:
     return mix((sums[width:] - sums[:-width]) * down[: n - width + 1])
 
 
-def pieces(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+def pieces(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts batches so that no piece but a single row holds over `most` bytes of text."""
     for batch in batches:
         n = batch.num_rows
@@ -174,3 +180,5 @@ def pieces(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 8
             upto = max(at + 1, int(np.searchsorted(offs, offs[at] + most, "right")) - 1)
             yield batch.slice(at, upto - at)
             at = upto
+    if hasattr(LIBC, "malloc_trim"):
+        LIBC.malloc_trim(0)

@@ -68,7 +68,7 @@ def allowed(n):
 
 def tabled(rows: DataFrame) -> DataFrame:
     def run(batches):
-        for batch in pieces(batches, most=4 << 20):
+        for batch in pieces(batches, most=2 << 20):
             sets = list(shingle_sets(batch.column("text")))
             named = [names(x) for x in sets]
             yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), pa.array([len(x) for x in sets], pa.int64()), pa.array([a for a, _ in named], pa.int64()), pa.array([b for _, b in named], pa.int64())], names=["row", "doc_id", "n", "d1", "d2"])
@@ -88,7 +88,7 @@ def unique_counts(rows: DataFrame, tokens: int) -> DataFrame:
     below = np.uint64(int(SAMPLED * 2**24))
 
     def run(batches):
-        for batch in pieces(batches, most=4 << 20):
+        for batch in pieces(batches, most=2 << 20):
             at = batch.column("row").to_numpy()
             for first in range(0, batch.num_rows, 65_000):
                 part = batch.slice(first, 65_000)
@@ -319,7 +319,7 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
         few = F.broadcast(asked.select("row")) if many <= BROADCAST else asked.select("row")
 
         def run(batches):
-            for batch in pieces(batches, most=4 << 20):
+            for batch in pieces(batches, most=2 << 20):
                 sets = list(shingle_sets(batch.column("text")))
                 offs = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
                 flat = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)

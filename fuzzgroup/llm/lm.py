@@ -226,7 +226,7 @@ def build(docs: DataFrame) -> Model:
                     out.append((k, u[a:b][begin].tobytes(), np.diff(np.append(begin, b - a)).astype("<u4").tobytes(), w[a:b].tobytes(), c[a:b].astype("<u4").tobytes()))
             return pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int32()), *(pa.array([x[j] for x in out], pa.binary()) for j in (1, 2, 3, 4))], names=["shard", "u", "runs", "w", "c"])
 
-        for batch in pieces(batches, most=4 << 20):
+        for batch in pieces(batches, most=2 << 20):
             w, u, _ = tokens(batch.column("text"))
             _, at, (c,) = summed(pair(u, w), np.ones(len(w), np.int64))
             held.append((u[at], w[at], c))
@@ -310,7 +310,7 @@ def score_texts(docs: DataFrame, model: Model | None = None, id_col: str = "doc_
     model = model or build(rows.where(~F.col("held_out")))
 
     def run(batches):
-        for batch in pieces(batches, most=4 << 20):
+        for batch in pieces(batches, most=2 << 20):
             n, known, base, score = model.score(batch.column("text"))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(n), pa.array(known), pa.array(np.full(len(n), model.total, np.int64)), pa.array(base), pa.array(score), pa.array(10.0 ** (-score / n))], names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity"])
 

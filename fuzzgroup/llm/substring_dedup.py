@@ -238,7 +238,7 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
         return word_hashes(buf, starts, ends), before
 
     def symbols(batches):
-        for turn, batch in enumerate(pieces(batches, most=4 << 20)):
+        for turn, batch in enumerate(pieces(batches, most=2 << 20)):
             h, before = named(batch.column("text"))
             key, at, count = anchors(h, before, window)
             if len(key):
@@ -250,7 +250,7 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
                 yield dealt(key[extra], None, own[extra], mark, batch.column("row").to_numpy(), shards, turn)
 
     def windows(batches):
-        for turn, batch in enumerate(pieces(batches, most=4 << 20)):
+        for turn, batch in enumerate(pieces(batches, most=2 << 20)):
             h, before = named(batch.column("text"))
             hi, lo = window_hashes(h, window), window_hashes(h, window, 0x5851F42D)
             own, at = [], []
@@ -267,7 +267,7 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
                 yield dealt(hi[where], lo[where], own, at, batch.column("row").to_numpy(), shards, turn)
 
     def cut(batches):
-        for batch in pieces(batches, most=4 << 20):
+        for batch in pieces(batches, most=2 << 20):
             buf, offs = text_buffer(batch.column("text"))
             raw = buf.tobytes()
             total, gone, kept = [], [], []

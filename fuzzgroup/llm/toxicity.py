@@ -155,7 +155,7 @@ def score_toxicity(docs: DataFrame, chain: Chain, id_col: str = "doc_id", text_c
     """
 
     def run(batches):
-        for batch in pieces(batches, most=4 << 20):
+        for batch in pieces(batches, most=2 << 20):
             p = chain.score(batch.column("text"))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(p[:, k]) for k in range(len(CHAIN))), pa.array(p[:, -1] >= REJECT)], names=["doc_id", *(f"p_{c}" for c in CHAIN), "toxic"])
 
@@ -167,7 +167,7 @@ def keep_clean(docs: DataFrame, chain: Chain, text_col: str = "text") -> DataFra
     small_batches(docs.sparkSession)
 
     def run(batches):
-        for batch in pieces(batches, text_col, 4 << 20):
+        for batch in pieces(batches, text_col, 2 << 20):
             yield batch.filter(pa.array(chain.score(batch.column(text_col).fill_null(""))[:, -1] < REJECT))
 
     return docs.mapInArrow(run, docs.schema)
