@@ -68,7 +68,7 @@ class Network:
         own = np.minimum(first[:, None] + np.arange(CHUNK), np.repeat(before[1:], chunks)[:, None] - 1)
         pooled = group[own]
         h = np.maximum(pooled.max(1), 0) if len(own) else np.zeros((0, FILTERS), np.float32)
-        mean, top = np.zeros((len(n), FILTERS), np.float32), np.zeros((len(n), FILTERS), np.float32)
+        mean, top = np.zeros((len(n), FILTERS), h.dtype), np.zeros((len(n), FILTERS), h.dtype)
         some = np.flatnonzero(chunks)
         if len(some):
             mean[some] = np.add.reduceat(h, at[some]) / chunks[some][:, None]
@@ -80,7 +80,10 @@ class Network:
         """Gradients, given those of the logits: only the position that won each pooling has a share."""
         p = self.p
         doc = np.repeat(np.arange(len(g)), f["chunks"])
-        dh = (g / np.maximum(f["chunks"], 1))[doc][:, None] * p["mean"] + g[doc][:, None] * p["max"] * (f["h"] == f["top"][doc])
+        first = (f["h"] == f["top"][doc]).astype(np.float64)
+        ties = np.zeros((len(g), FILTERS))  # neighbours share a group, and with it their maximum
+        np.add.at(ties, doc, first)
+        dh = (g / np.maximum(f["chunks"], 1))[doc][:, None] * p["mean"] + g[doc][:, None] * p["max"] * (first / np.maximum(ties, 1)[doc])
         dh *= f["h"] > 0
         win = np.take_along_axis(f["own"], f["pooled"].argmax(1), 1)
         step = f["z"][win, :, np.arange(FILTERS)].argmax(2)

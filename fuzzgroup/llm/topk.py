@@ -156,7 +156,7 @@ def select_block(rows: DataFrame, ids: np.ndarray, mat: np.ndarray, k: int, scal
 def exact_top_k(vectors: DataFrame, queries: DataFrame | None = None, k: int = 10, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 1024.0) -> DataFrame:
     """Each query's k highest integer inner products over all rows but its own, ties to smaller ids.
 
-    A component x counts as floor(scale * x). A null id, and a vector that is null, empty or holds a null or
+    A component x counts as floor(scale * x); a score beyond the range of a long counts as its nearest end. A null id, and a vector that is null, empty or holds a null or
     non-finite component, takes no part. Vectors of different length have no score. An id names one vector: a
     row never answers a query of its own id, and of query rows that share an id the least vector asks. Queries
     go in blocks of QUERY_BLOCK, each with its own passes. No rows or no queries: an empty result.
