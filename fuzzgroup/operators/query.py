@@ -56,10 +56,10 @@ def cluster_grid(df: DataFrame, q, bins: list[Bins], layout: str = "code", theta
         mapping, centroids, rounds = weighted_kmeans(points, m, start, q.max_iter, q.tol, q.distance)
         mapping = kept(mapping)
     rows = assign_rows(with_codes(df, bins), mapping, m)
-    if theta > 1:
+    if theta > 1 and centroids:  # with no bucket kept there is no cluster to send rows to
         rest = leftovers(df, bins, mapping)
         span = {f"u{k}": (F.col(b.name) - F.lit(b.lo)) * (2.0 * b.p / max(1, b.hi - b.lo)) for k, b in enumerate(bins)}
-        rest = rest.withColumns(span).withColumn("cluster_id", nearest(centroids, m, q.distance)["id"] if centroids else F.lit(None).cast("int")).drop(*span)
+        rest = rest.withColumns(span).withColumn("cluster_id", nearest(centroids, m, q.distance)["id"]).drop(*span)
         rows = rows.unionByName(rest.select(*rows.columns))
     return rows, mapping, centroids, rounds, timer
 
