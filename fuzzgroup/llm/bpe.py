@@ -24,7 +24,7 @@ from .common import load, pieces, text_buffer, texts, word_hashes, word_spans
 
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
 #: Bytes of the longest chunk that is remembered, chunks a worker remembers, and bytes of text taken at a time.
-SHORT, REMEMBERED, BATCH = 48, 300_000, 4 << 20
+SHORT, REMEMBERED, BATCH = 48, 500_000, 4 << 20
 #: Symbols of a leaf of a long unsplit piece, tokens of the first window at a join, tokens that must agree.
 LEAF, WINDOW, AGREE = 2048, 16, 2
 #: Bytes over which a text is spread over the cluster, and of the segments it is spread in.
