@@ -1,9 +1,10 @@
 """Interpolated modified Kneser-Ney language model over words, for perplexity.
 
-Spark counts all pairs of neighbouring tokens of the training texts; reducers write the model as sorted hash
-arrays into the shared folder, and workers map those files into memory to score whole texts. The bigram level
-has raw counts, the word level counts of distinct predecessors, and the last level is uniform over the V known
-tokens and one unknown. Three discounts a level come from the counts of counts.
+Spark counts all runs of `order` tokens (two or three) of the training texts; reducers write the model as sorted
+hash arrays into the shared folder, and workers map those files into memory to score whole texts. The highest level
+has raw counts, lower ones counts of distinct predecessors (raw ones after the beginning of a text, before which
+nothing stands), and the last level is uniform over the V known tokens and one unknown. Three discounts a level come
+from the counts of counts.
 """
 
 from __future__ import annotations
@@ -24,8 +25,9 @@ from .common import load, mix, pieces, shared_dir, text_buffer, texts, word_hash
 END, BEGIN = np.uint64(0x1D8E4E27C47D124F), np.uint64(0xEB44ACCAB455D165)
 #: Pairs that a task holds before it passes them on; rows looked at for very common words, which are dealt by pair.
 HELD, LOOK, COMMON = 2_000_000, 2048, 64
-#: Counts from which on a pair's count is kept apart from the byte array.
-BYTE = 255
+#: Counts from which on a count is kept apart from the byte array, and figures that have no place in a packed row.
+BYTE, WIDE = 255, 1 << 16
+ORDERS = (2, 3)
 
 
 def tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -50,6 +52,19 @@ def pair(u: np.ndarray, w: np.ndarray) -> np.ndarray:
     return mix(mix(u) * np.uint64(3) + w)
 
 
+def triple(x: np.ndarray, p: np.ndarray) -> np.ndarray:
+    """A fingerprint of a token before a pair."""
+    return mix(mix(x + np.uint64(11)) * np.uint64(5) + p)
+
+
+def before_that(u: np.ndarray, to: np.ndarray) -> np.ndarray:
+    """The predecessors of predecessors."""
+    x = np.empty_like(u)
+    x[1:] = u[:-1]
+    x[to[:-1]] = BEGIN
+    return x
+
+
 def shard_of(u: np.ndarray, p: np.ndarray, common: np.ndarray, shards: int) -> np.ndarray:
     """By context; pairs after a very common word, by the pair."""
     return (np.where(np.isin(u, common), p, mix(u + np.uint64(7))) % np.uint64(shards)).astype(np.int64)
@@ -83,6 +98,52 @@ def store(path: str, **arrays: np.ndarray) -> None:
             os.replace(own, f"{path}/{name}.npy")
 
 
+def placed(h: np.ndarray) -> dict[str, np.ndarray]:
+    """Of sorted hashes: where each bucket of about ten begins, and the 32 bits that tell those of a bucket apart."""
+    bits = max(0, (len(h) // 16).bit_length())
+    bucket = (h >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(h), np.int64)
+    to = np.searchsorted(bucket, np.arange((1 << bits) + 1)).astype(np.uint32 if len(h) < 1 << 32 else np.uint64)
+    return {"to": to, "print": ((h << np.uint64(bits)) >> np.uint64(32)).astype(np.uint32)}
+
+
+def counts(c: np.ndarray) -> dict[str, np.ndarray]:
+    big = np.flatnonzero(c >= BYTE)
+    return {"count": np.minimum(c, BYTE).astype(np.uint8), "big": big.astype(np.int64), "many": c[big]}
+
+
+def coded(*cols: np.ndarray) -> dict[str, np.ndarray]:
+    """Columns of up to eight numbers as the distinct rows and the place of each among them."""
+    rows, wide = np.stack(cols, axis=1), np.flatnonzero(np.any([c >= WIDE for c in cols], axis=0))
+    packed = np.zeros(len(rows), "V16")
+    body = packed.view("<u2").reshape(len(rows), 8)
+    body[:, : rows.shape[1]] = np.minimum(rows, WIDE - 1)
+    halves = packed.view("<u8").reshape(len(rows), 2)
+    by = np.lexsort((halves[:, 0], halves[:, 1]))
+    new = np.ones(len(by), bool)
+    new[1:] = (halves[by[1:]] != halves[by[:-1]]).any(axis=1)
+    code = np.empty(len(rows), np.int64)
+    code[by] = np.cumsum(new) - 1
+    few = rows[by[new]]
+    code[wide] = len(few) + np.arange(len(wide))
+    few = np.concatenate([few, rows[wide]])
+    return {"code": code.astype(np.uint16 if len(few) <= WIDE else np.uint32), "rows": few}
+
+
+def squeezed(*arrays: np.ndarray) -> bytes:
+    """Arrays end to end, their bytes of a like weight together, compressed."""
+    return pa.compress(b"".join(np.ascontiguousarray(a.view(np.uint8).reshape(len(a), -1).T).tobytes() for a in arrays), "zstd", asbytes=True)
+
+
+def expanded(body: bytes, n: int, *kinds: str) -> list[np.ndarray]:
+    """The arrays of `n` values each that squeezed() was given."""
+    widths = [np.dtype(k).itemsize for k in kinds]
+    raw, at, out = np.frombuffer(pa.decompress(body, n * sum(widths), "zstd", asbytes=True), np.uint8), 0, []
+    for kind, width in zip(kinds, widths):
+        out.append(np.ascontiguousarray(raw[at : at + n * width].reshape(width, n).T).view(kind).reshape(n))
+        at += n * width
+    return out
+
+
 @cache
 def mapped(path: str) -> np.ndarray:
     """A stored array, mapped into memory; from a folder that is not mounted, read into it."""
@@ -116,6 +177,43 @@ def off(c: np.ndarray, d: list[float]) -> np.ndarray:
     return np.array([0.0, *d])[np.minimum(c, 3)]
 
 
+def places(table: str, q: np.ndarray) -> np.ndarray:
+    """Where each hash stands in a table, -1 for those that do not."""
+    to, print_ = mapped(f"{table}/to.npy"), mapped(f"{table}/print.npy")
+    bits = (len(to) - 1).bit_length() - 1
+    bucket = (q >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(q), np.int64)
+    mark = ((q << np.uint64(bits)) >> np.uint64(32)).astype(np.uint32)
+    low, end = to[bucket].astype(np.int64), to[bucket + 1].astype(np.int64)
+    high, last = end, max(0, len(print_) - 1)
+    if not len(print_):
+        return np.full(len(q), -1)
+    for _ in range(int((end - low).max(initial=0)).bit_length()):
+        mid = (low + high) >> 1
+        less = (low < high) & (print_[np.minimum(mid, last)] < mark)
+        low, high = np.where(less, mid + 1, low), np.where(less, high, mid)
+    return np.where((low < end) & (print_[np.minimum(low, last)] == mark), low, -1)
+
+
+def counted_at(table: str, q: np.ndarray) -> np.ndarray:
+    """The count of each hash in a table of counts, 0 for those that are not there."""
+    found = places(table, q)
+    good = np.flatnonzero(found >= 0)
+    count, big, many = (mapped(f"{table}/{x}.npy") for x in ("count", "big", "many"))
+    c = count[found[good]].astype(np.int64)
+    if len(big):
+        over = np.flatnonzero(c == BYTE)
+        c[over] = many[np.searchsorted(big, found[good[over]])]
+    out = np.zeros(len(q), np.int64)
+    out[good] = c
+    return out
+
+
+def ranges(key: np.ndarray, shards: int) -> list[int]:
+    """Where each of the equal ranges of all hashes begins among sorted ones, and their end."""
+    cut = np.searchsorted(key, np.array([((s << 64) // shards) for s in range(1, shards)], dtype=np.uint64)) if shards > 1 else []
+    return [0, *cut, len(key)]
+
+
 class Model:
     """Where the arrays are, and the few numbers that hold for all of them."""
 
@@ -153,26 +251,7 @@ class Model:
             own = by[edge[k] : edge[k + 1]]
             if not len(own) or not self.meta.get(f"p{k}"):
                 continue
-            to, print_, count, big, many = (mapped(f"{self.path}/p{k}/{x}.npy") for x in ("to", "print", "count", "big", "many"))
-            q = p[own]
-            bucket = (q >> np.uint64(64 - (len(to) - 1).bit_length() + 1)).astype(np.int64) if len(to) > 2 else np.zeros(len(q), np.int64)
-            mark = (q & np.uint64(0xFFFFFFFF)).astype(np.uint32)
-            at, end = to[bucket].astype(np.int64), to[bucket + 1].astype(np.int64)
-            live = np.flatnonzero(at < end)
-            found = np.full(len(q), -1)
-            while len(live):
-                here = at[live]
-                hit = print_[here] == mark[live]
-                found[live[hit]] = here[hit]
-                live = live[~hit]
-                at[live] += 1
-                live = live[at[live] < end[live]]
-            good = np.flatnonzero(found >= 0)
-            c = count[found[good]].astype(np.int64)
-            if len(big):
-                over = np.flatnonzero(c == BYTE)
-                c[over] = many[np.searchsorted(big, found[good[over]])]
-            out[own[good]] = c
+            out[own] = counted_at(f"{self.path}/p{k}", p[own])
         return out
 
     def score(self, column: pa.Array) -> tuple[np.ndarray, ...]:
@@ -196,14 +275,21 @@ class Model:
         return np.diff(to), add((t["count"] > 0)[which].astype(np.int64)), add(base), add(np.log10(p))
 
 
-def build(docs: DataFrame) -> Model:
-    """Counts the model of (text) rows and writes it into the shared folder. No rows: a model that knows nothing."""
+def build(docs: DataFrame, order: int = 2) -> Model:
+    """Counts the model of (text) rows and writes it into the shared folder. No rows: a model that knows nothing.
+
+    order: tokens in the longest runs that are counted, 2 or 3."""
+    if order not in ORDERS:
+        raise ValueError(f"order must be one of {ORDERS}")
     spark = docs.sparkSession
     path = folder(spark, "lm")
     shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
     look = [w for (b,) in [(docs.select("text").limit(LOOK).toArrow(),)] for w in [tokens(b.column("text").combine_chunks())[0]] if b.num_rows]
     seen, n = np.unique(look[0], return_counts=True) if look else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
     common = np.concatenate([[BEGIN], seen[np.argsort(-n, kind="stable")[:COMMON]]]).astype(np.uint64)
+    if order == 3:
+        by = np.argsort(-n, kind="stable")[:COMMON]
+        return build3(docs, path, shards, np.concatenate([[BEGIN], seen[by[n[by] * 2 * shards > n.sum()]]]).astype(np.uint64))
 
     def counted(batches):
         held, size = [], 0
@@ -248,12 +334,8 @@ def build(docs: DataFrame) -> Model:
         del us, ws, cs
         p, at, (c,) = summed(pair(u, w), c)
         u, w = u[at], w[at]
-        bits = max(0, (len(p) // 4).bit_length())
-        bucket = (p >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(p), np.int64)
-        to = np.searchsorted(bucket, np.arange((1 << bits) + 1)).astype(np.uint32 if len(p) < 1 << 32 else np.uint64)
-        big = np.flatnonzero(c >= BYTE)
-        store(f"{path}/p{k}", to=to, print=(p & np.uint64(0xFFFFFFFF)).astype(np.uint32), count=np.minimum(c, BYTE).astype(np.uint8), big=big.astype(np.int64), many=c[big])
-        del p, bucket, to
+        store(f"{path}/p{k}", **placed(p), **counts(c))
+        del p
         of = [int((c == j).sum()) for j in (1, 2, 3, 4)]
         ctx, _, (one, two, more) = summed(u, (c == 1).astype(np.int64), (c == 2).astype(np.int64), (c > 2).astype(np.int64))
         word, _, (count, before) = summed(w, c, np.ones(len(w), np.int64))
@@ -293,21 +375,234 @@ def build(docs: DataFrame) -> Model:
     return Model(path, shards, common, {**dict.fromkeys(["pairs", "tokens", "words", "texts", *(f"{x}{j}" for x in ("pair", "word") for j in (1, 2, 3, 4))], 0), **meta})
 
 
+class Model3(Model):
+    """The model of order 3: a shard holds the runs whose middle token is its own."""
+
+    def __init__(self, path: str, shards: int, common: np.ndarray, meta: dict[str, int]) -> None:
+        super().__init__(path, shards, common, meta)
+        self.d3 = discounts([meta[f"run{k}"] for k in range(1, 5)])
+
+    def coded_at(self, name: str, k: int, q: np.ndarray, width: int) -> np.ndarray:
+        """Rows of figures of sorted or unsorted hashes in a coded table, zeros for unknown ones."""
+        out = np.zeros((len(q), width), np.int64)
+        if len(q) and self.meta.get(f"{name}{k}"):
+            table = f"{self.path}/{name}{k}"
+            found = places(table, q)
+            good = np.flatnonzero(found >= 0)
+            out[good] = mapped(f"{table}/rows.npy")[mapped(f"{table}/code.npy")[found[good]]]
+        return out
+
+    def words(self, key: np.ndarray) -> np.ndarray:
+        """count, before, total, one, two, more of sorted distinct hashes; zeros for unknown ones."""
+        out, edge = np.zeros((len(key), 6), np.int64), ranges(key, self.shards)
+        for s in range(self.shards):
+            a, b = edge[s], edge[s + 1]
+            if a < b and self.meta.get(f"w{s}"):
+                own, code, rows = (mapped(f"{self.path}/w{s}/{x}.npy") for x in ("key", "code", "rows"))
+                at = np.minimum(np.searchsorted(own, key[a:b]), len(own) - 1)
+                out[a:b] = np.where((own[at] == key[a:b])[:, None], rows[code[at]], 0)
+        return out
+
+    def score(self, column: pa.Array) -> tuple[np.ndarray, ...]:
+        w, u, to = tokens(column)
+        x, first = before_that(u, to), np.zeros(len(w), bool)
+        first[to[:-1]] = True
+        key, which = np.unique(np.concatenate([w, u[to[:-1]]]), return_inverse=True)
+        t = self.words(key)
+        count, seen, total, one, two, more = t.T
+        which = which[: len(w)]
+        ctx = np.empty_like(which)
+        ctx[1:] = which[:-1]
+        ctx[to[:-1]] = np.searchsorted(key, BEGIN)
+        m, v = self.meta, self.vocabulary
+        spread = (self.d1[0] * m["word1"] + self.d1[1] * m["word2"] + self.d1[2] * (v - m["word1"] - m["word2"])) / self.kinds if v else 1.0
+        low = np.maximum(seen - off(seen, self.d1), 0) / self.kinds + spread / (v + 1)
+        left = np.where(total > 0, (self.d2[0] * one + self.d2[1] * two + self.d2[2] * more) / np.maximum(total, 1), 1.0)
+        # counts of runs, of pairs and figures of contexts, shard by shard
+        p, h = pair(u, w), pair(x, u)
+        dealt = np.isin(u, self.common)
+        shard = np.where(dealt, p, mix(u + np.uint64(7))) % np.uint64(self.shards)
+        small = np.uint16 if self.shards <= WIDE else np.int64
+        by = np.argsort(shard.astype(small), kind="stable")
+        edge = np.searchsorted(shard[by], np.arange(self.shards + 1, dtype=np.uint64))
+        a, figures, c = np.zeros(len(w), np.int64), np.zeros((len(w), 4), np.int64), np.zeros(len(w), np.int64)
+        far = np.flatnonzero(dealt & ~first)
+        far = far[np.argsort(h[far])]
+        cut = ranges(h[far], self.shards)
+        for k in range(self.shards):
+            own = by[edge[k] : edge[k + 1]]
+            near = own[~dealt[own] & ~first[own]]
+            figures[near] = self.coded_at("x", k, h[near], 4)
+            near = far[cut[k] : cut[k + 1]]
+            figures[near] = self.coded_at("q", k, h[near], 4)
+            if len(own) and m.get(f"p{k}"):
+                a[own] = counted_at(f"{self.path}/p{k}", p[own])
+        for k in range(self.shards):
+            own = by[edge[k] : edge[k + 1]]
+            own = own[(figures[own, 0] > 0) & (a[own] > 0)]  # a run is known only where its parts are
+            if len(own) and m.get(f"t{k}"):
+                c[own] = counted_at(f"{self.path}/t{k}", triple(x[own], p[own]))
+        two_of = np.maximum(a - off(a, self.d2), 0) / np.maximum(total, 1)[ctx] + left[ctx] * low[which]
+        n = figures[:, 0]
+        rest = np.where(n > 0, (figures[:, 1:] @ np.array(self.d3)) / np.maximum(n, 1), 1.0)
+        prob = np.maximum(c - off(c, self.d3), 0) / np.maximum(n, 1) + rest * two_of
+        base = np.log10((count + 1) / (self.total + v + 1))[which]
+        add = lambda y: np.add.reduceat(y, to[:-1]) if len(to) > 1 else y[:0]
+        return np.diff(to), add((count > 0)[which].astype(np.int64)), add(base), add(np.log10(prob))
+
+
+def build3(docs: DataFrame, path: str, shards: int, common: np.ndarray) -> Model3:
+    """build() of order 3. Runs are dealt by their middle token, which both their context and their end share; runs
+    around a very common token by their last two, so that what their contexts get from each shard is summed up after."""
+
+    def counted(batches):
+        held, size = [], 0
+
+        def flush():
+            nonlocal held, size
+            w, u, x = (np.concatenate(y) for y in zip(*held))
+            held, size = [], 0
+            ub = np.flatnonzero(np.concatenate([[True], u[1:] != w[:-1]]))
+            xb = np.flatnonzero(np.concatenate([[True], x[1:] != u[:-1]]))
+            key, at = np.unique(np.concatenate([w, u[ub], x[xb]]), return_inverse=True)
+            wi = at[: len(w)].astype(np.uint64)
+            ui, xi = np.empty_like(wi), np.empty_like(wi)
+            ui[1:] = wi[:-1]
+            ui[ub] = at[len(w) : len(w) + len(ub)]
+            xi[1:] = ui[:-1]
+            xi[xb] = at[len(w) + len(ub) :]
+            b = np.uint64(21)
+            run = np.sort((ui << b + b) | (wi << b) | xi)
+            begin = np.flatnonzero(np.concatenate([[True], run[1:] != run[:-1]]))
+            c, run = np.diff(np.append(begin, len(run))), run[begin]
+            low = np.uint64((1 << 21) - 1)
+            ui, wi, xi = (run >> b + b).astype(np.int64), (run >> b & low).astype(np.int64), (run & low).astype(np.int64)
+            s = shard_of(key[ui], pair(key[ui], key[wi]), common, shards)
+            by = np.argsort(s.astype(np.uint16) if shards <= WIDE else s, kind="stable")
+            ui, wi, xi, c = ui[by], wi[by], xi[by], c[by].astype("<u4")
+            edge = np.searchsorted(s[by], np.arange(shards + 1))
+            out = []
+            for k in range(shards):
+                i, j = edge[k], edge[k + 1]
+                if i < j:
+                    n = j - i
+                    used, own = np.unique(np.concatenate([ui[i:j], wi[i:j], xi[i:j]]), return_inverse=True)
+                    own = own.astype("<u2" if len(used) <= WIDE else "<u4")
+                    uo, wo = (np.diff(y, prepend=y[:1] * 0) for y in (own[:n], own[n : 2 * n]))
+                    out.append((k, n, key[used].tobytes(), squeezed(uo, wo, own[2 * n :], c[i:j])))
+            return pa.RecordBatch.from_arrays([pa.array([y[0] for y in out], pa.int32()), pa.array([y[1] for y in out], pa.int64()), pa.array([y[2] for y in out], pa.binary()), pa.array([y[3] for y in out], pa.binary())], names=["shard", "n", "words", "body"])
+
+        most = HELD // 2
+        for batch in pieces(batches, most=2 << 20):
+            w, u, to = tokens(batch.column("text"))
+            x = before_that(u, to)
+            for i in range(0, len(w), most):
+                part = w[i : i + most], u[i : i + most], x[i : i + most]
+                if size + len(part[0]) > 2 * most:
+                    yield flush()
+                held.append(part)
+                size += len(part[0])
+        if held:
+            yield flush()
+
+    out_fields = "shard int, kind string, key binary, cols binary, name string, n long"
+
+    def passed(rows: list[tuple], few: dict[str, int]) -> pa.Table:
+        z = [*rows, *((0, None, None, None, name, n) for name, n in few.items())]
+        kinds = (pa.int32(), pa.string(), pa.binary(), pa.binary(), pa.string(), pa.int64())
+        return pa.table({name: pa.array([r[j] for r in z], kind) for j, (name, kind) in enumerate(zip(("shard", "kind", "key", "cols", "name", "n"), kinds))})
+
+    def cut(kind: str, key: np.ndarray, *cols: np.ndarray) -> list[tuple]:
+        e = ranges(key, shards)
+        return [(s, kind, key[e[s] : e[s + 1]].tobytes(), squeezed(*(y[e[s] : e[s + 1]].astype("<u4") for y in cols)), None, None) for s in range(shards) if e[s] < e[s + 1]]
+
+    def figures(key: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+        """Of each context: the sum of counts and how many are one, two and more."""
+        of, _, sums = summed(key, c, (c == 1).astype(np.int64), (c == 2).astype(np.int64), (c > 2).astype(np.int64))
+        return of, sums
+
+    def joined(table: pa.Table) -> pa.Table:
+        """Writes a shard of runs, pairs and contexts; passes on what common contexts and words get from it."""
+        k, parts = table.column("shard")[0].as_py(), []
+        for n, words, body in zip(*(table.column(y).to_pylist() for y in ("n", "words", "body"))):
+            key = np.frombuffer(words, "<u8")
+            kind = "<u2" if len(key) <= WIDE else "<u4"
+            uo, wo, xo, c = expanded(body, n, kind, kind, kind, "<u4")
+            parts.append((key[np.cumsum(uo, dtype=kind)], key[np.cumsum(wo, dtype=kind)], key[xo], c))
+        u, w, x, c = (np.concatenate(y) for y in zip(*parts))
+        del parts
+        t, at, (c,) = summed(triple(x, pair(u, w)), c.astype(np.int64))
+        u, w, x = u[at], w[at], x[at]
+        few: dict[str, int] = {}
+        run = u != BEGIN  # the first token of a text has no run, only a pair
+        if run.any():
+            store(f"{path}/t{k}", **placed(t[run]), **counts(c[run]))
+            few |= {f"t{k}": 1, **{f"run{j}": int((c[run] == j).sum()) for j in (1, 2, 3, 4)}}
+        del t
+        dealt = np.isin(u, common)
+        here = run & ~dealt
+        if here.any():
+            h, sums = figures(pair(x[here], u[here]), c[here])
+            store(f"{path}/x{k}", **placed(h), **coded(*sums))
+            few[f"x{k}"] = 1
+        rows = cut("context", h[0], *h[1]) if (h := figures(pair(x[run & dealt], u[run & dealt]), c[run & dealt])) and len(h[0]) else []
+        p, at, (a,) = summed(pair(u, w), np.where(run, 1, c))
+        store(f"{path}/p{k}", **placed(p), **counts(a))
+        few |= {f"p{k}": 1, "pairs": len(p), **{f"pair{j}": int((a == j).sum()) for j in (1, 2, 3, 4)}}
+        word, _, (count,) = summed(w, c)
+        u, w = u[at], w[at]
+        _, _, (seen,) = summed(w, np.ones(len(w), np.int64))
+        of, sums = figures(u, a)
+        key = np.union1d(of, word)
+        col = np.zeros((6, len(key)), np.int64)
+        i, j = np.searchsorted(key, word), np.searchsorted(key, of)
+        col[0, i], col[1, i] = count, seen
+        col[2:, j] = sums
+        return passed(rows + cut("word", key, *col), few)
+
+    def ended(table: pa.Table) -> pa.Table:
+        """Writes a shard of the word table and of common contexts; passes on the few numbers."""
+        out: dict[str, int] = {}
+        keys, cols, k = {"word": [], "context": []}, {"word": [], "context": []}, table.column("shard")[0].as_py()
+        for kind, key, col, name, n in zip(*(table.column(y).to_pylist() for y in ("kind", "key", "cols", "name", "n"))):
+            if name:
+                out[name] = out.get(name, 0) + n
+            else:
+                keys[kind].append(np.frombuffer(key, "<u8"))
+                cols[kind].append(np.stack(expanded(col, len(keys[kind][-1]), *["<u4"] * (6 if kind == "word" else 4))))
+        if keys["context"]:
+            key, _, sums = summed(np.concatenate(keys["context"]), *np.concatenate(cols.pop("context"), axis=1).astype(np.int64))
+            store(f"{path}/q{k}", **placed(key), **coded(*sums))
+            out[f"q{k}"] = 1
+        if keys["word"]:
+            key, _, sums = summed(np.concatenate(keys["word"]), *np.concatenate(cols["word"], axis=1).astype(np.int64))
+            count, seen = sums[:2]
+            store(f"{path}/w{k}", key=key, **coded(*sums))
+            out |= {f"w{k}": 1, "tokens": int(count.sum()), "words": int((count > 0).sum()), "texts": int(count[key == END].sum())}
+            out |= {f"word{j}": int((seen == j).sum()) for j in (1, 2, 3, 4)}
+        return pa.table({"name": pa.array(list(out), pa.string()), "n": pa.array(list(out.values()), pa.int64())})
+
+    runs = docs.select("text").mapInArrow(counted, "shard int, n long, words binary, body binary")
+    parts = runs.groupBy("shard").applyInArrow(joined, out_fields)
+    meta = {r[0]: r[1] for r in parts.groupBy("shard").applyInArrow(ended, "name string, n long").groupBy("name").agg(F.sum("n")).collect()}
+    return Model3(path, shards, common, {**dict.fromkeys(["pairs", "tokens", "words", "texts", *(f"{y}{j}" for y in ("run", "pair", "word") for j in (1, 2, 3, 4))], 0), **meta})
+
+
 def held_out(doc_id: str = "doc_id", modulus: int = 7, remainder: int = 2):
     """Whether crc32 of the id as text has this remainder; a null id counts as an empty text."""
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % modulus == remainder
 
 
-def score_texts(docs: DataFrame, model: Model | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score_texts(docs: DataFrame, model: Model | None = None, id_col: str = "doc_id", text_col: str = "text", order: int = 2) -> DataFrame:
     """One row per row of `docs`: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity.
 
-    Tokens are words, A-Z lower-cased, and one end. Without a model, one is built of the rows that are not held out.
+    Tokens are words, A-Z lower-cased, and one end. Without a model, one of this order is built of the rows that are not held out.
     base_score is of add-one unigrams, score is the model's log10 probability. A null text is empty and has its end
     alone; a null id is not held out; repeated rows count and are scored each; with no rows to learn from, every
     token is unknown; no rows give no rows; other columns are ignored.
     """
     rows = texts(docs, id_col, text_col).withColumn("held_out", held_out())
-    model = model or build(rows.where(~F.col("held_out")))
+    model = model or build(rows.where(~F.col("held_out")), order)
 
     def run(batches):
         for batch in pieces(batches, most=2 << 20):
@@ -318,4 +613,4 @@ def score_texts(docs: DataFrame, model: Model | None = None, id_col: str = "doc_
 
 
 def op8_lm(spark, sf_dir):
-    return score_texts(load(spark, sf_dir, "documents"))
+    return score_texts(load(spark, sf_dir, "documents"), order=3)

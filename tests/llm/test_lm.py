@@ -96,3 +96,64 @@ def test_nothing_to_learn_from(spark):
     out = [i for i in range(60) if held(i)][:2]
     only = spark.createDataFrame([(i, "a b") for i in out], "doc_id long, text string")
     assert [(r.n_known, r.train_tokens) for r in lm.score_texts(only).collect()] == [(0, 0)] * 2
+
+
+def brute3(rows):
+    """The model of order 3 over plain dictionaries."""
+    train = [cut(t) for i, t in rows if not held(i)]
+    uni, tri, pairs = Counter(w for d in train for w in d), Counter(), Counter()
+    for d in train:
+        pairs["<s>", d[0]] += 1
+        tri.update(zip(["<s>", *d], d, d[1:]))
+    pairs.update((v, w) for _, v, w in tri)
+    before = Counter(w for _, w in pairs)
+
+    def discounts(values):
+        n = Counter(values)
+        y = n[1] / (n[1] + 2 * n[2]) if n[1] else 0
+        return [0.0] + [min(k, max(0.0, k - (k + 1) * y * n[k + 1] / n[k])) if n[k] else 0.5 * (n[1] > 0) for k in (1, 2, 3)]
+
+    d3, d2, d1 = (discounts(c.values()) for c in (tri, pairs, before))
+    after, kinds, v = defaultdict(list), max(1, len(pairs)), len(uni)
+    for c in (tri, pairs):
+        for k, n in c.items():
+            after[k[:-1]].append(n)
+    spread = sum(d1[min(c, 3)] for c in before.values()) / kinds if v else 1.0
+
+    def p(context, w):
+        if not context:
+            return max(before[w] - d1[min(before[w], 3)], 0) / kinds + spread / (v + 1)
+        own, c, d = after.get(context, []), (tri if len(context) == 2 else pairs)[*context, w], d3 if len(context) == 2 else d2
+        low = p(context[1:], w)
+        return (max(c - d[min(c, 3)], 0) + sum(d[min(x, 3)] for x in own) * low) / sum(own) if own else low
+
+    n, out = sum(uni.values()), []
+    for i, t in rows:
+        d = cut(t)
+        b = ["<s>", *d]
+        score = sum(math.log10(p(tuple(b[max(0, j - 1) : j + 1]), w)) for j, w in enumerate(d))
+        out.append((i, held(i), len(d), sum(uni[w] > 0 for w in d), n, sum(math.log10((uni[w] + 1) / (n + v + 1)) for w in d), score))
+    return out
+
+
+def test_order_3_as_plain_dictionaries(spark, small, monkeypatch):
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text")
+    extra = [(None, "The end"), (3, None), (3, None), (4, ""), (5, "many " * 70_000), (6, "É é THE the unheardofword")]
+    rows = [tuple(r) for r in docs.collect()] + extra
+    both = spark.createDataFrame(rows, "doc_id long, text string")
+    same(lm.score_texts(both, order=3).collect(), brute3(rows))
+    few = [(i, t) for i, t in [(1, "a b a c"), (7, "b a b a c"), (8, "c c a b"), (10, "a"), (11, "a b a d")]]
+    same(lm.score_texts(spark.createDataFrame(few, "doc_id long, text string"), order=3).collect(), brute3(few))
+    monkeypatch.setattr(lm, "HELD", 2000)
+    same(lm.score_texts(both, order=3).collect(), brute3(rows))
+
+
+def test_order_3_sees_two_words_back(spark):
+    train = spark.createDataFrame([(i, t) for i in range(20) for t in ("a m x", "b m y")], "doc_id long, text string")
+    asked = spark.createDataFrame([(1, "a m x"), (2, "a m y")], "doc_id long, text string")
+    two, three = ({r.doc_id: r.score for r in lm.score_texts(asked, lm.build(train.select("text"), n)).collect()} for n in (2, 3))
+    assert two[1] == pytest.approx(two[2]) and three[1] > three[2] + 1
+    none = spark.createDataFrame([], "doc_id long, text string")
+    assert lm.score_texts(none, order=3).count() == 0
+    with pytest.raises(ValueError):
+        lm.build(train.select("text"), 4)
