@@ -89,7 +89,7 @@ GENERATORS = [
     ("card", re.compile(r"(?<![\w.-])[0-9](?:[ ./-]?[0-9]){11,18}(?![\w-])"), ""),
     ("national_id", re.compile(r"(?<![\w-])[0-9]{3}[- ][0-9]{2}[- ][0-9]{4}(?![\w-])"), ""),
     ("iban", re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"), ""),
-    ("secret", re.compile(r"(?i)(?<![a-z])(?:password|passwd|pwd|secret|token|api[_-]?key)[\"']?\s?[=:]\s?[\"']?[^\s\"']{6,200}"), ""),
+    ("secret", re.compile(r"(?i)(?<![a-z])(?:password|passwd|pwd|secret|token|api[_-]?key)[\"']?\s?[=:]\s?[\"']?[^\s\"']{6,}"), ""),
     ("secret", re.compile(r"(?<![A-Za-z0-9])[A-Z]{4}[A-Z0-9]{16}(?![A-Za-z0-9])"), ""),
 ]
 CUES = [re.compile(p, re.I) for p in (r"phone|tel\b|call|mobile|fax|whatsapp", r"card|visa|credit|mastercard|amex", r"\bssn\b|social security|national id|tax id", r"iban|bank|account|transfer", r"pass|secret|token|key|login", r"mail|contact|write|reach", r"order|invoice|version|isbn|part|serial|ref|article|page|date")]

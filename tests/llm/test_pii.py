@@ -71,3 +71,14 @@ def test_redaction(spark):
     assert got == {1: ("a <EMAIL> <PHONE> x", 19), 2: (None, None), 3: ("plain", 5)}
     assert pii.redact(docs).columns == docs.columns
     assert pii.redact(docs.limit(0)).count() == 0 and pii.find_personal(docs.limit(0)).count() == 0
+
+
+def test_long_secrets_are_whole(spark):
+    rng = random.Random(8)
+    key = "".join(rng.choice("0123456789abcdef") for _ in range(1000))
+    text = f"the of token={key} and"
+    docs = spark.createDataFrame([(1, text, "n", 5)], "doc_id long, text string, spans string, n_chars long")
+    assert pii.find_personal(docs.select("doc_id", "text")).first().spans == f"secret:7:{7 + len('token=') + 1000}"
+    assert pii.redact(docs).first().text == "the of <SECRET> and"
+    for s in ("token=" * 50_000, "token=" + "a1" * 150_000, "token= " * 40_000):
+        pii.judge().added(s, pii.base_spans(s))
