@@ -92,6 +92,7 @@ GENERATORS = [
     ("secret", re.compile(r"(?i)(?<![a-z])(?:password|passwd|pwd|secret|token|api[_-]?key)[\"']?\s?[=:]\s?[\"']?[^\s\"']{6,}"), ""),
     ("secret", re.compile(r"(?<![A-Za-z0-9])[A-Z]{4}[A-Z0-9]{16}(?![A-Za-z0-9])"), ""),
 ]
+DOMAIN = re.compile(r"\bdot\b[\s)\]]*(?:com|org|net|edu|gov|info|io|de|fr|es|uk|eu)\b", re.I)
 CUES = [re.compile(p, re.I) for p in (r"phone|tel\b|call|mobile|fax|whatsapp", r"card|visa|credit|mastercard|amex", r"\bssn\b|social security|national id|tax id", r"iban|bank|account|transfer", r"pass|secret|token|key|login", r"mail|contact|write|reach", r"order|invoice|version|isbn|part|serial|ref|article|page|date")]
 
 
@@ -112,7 +113,7 @@ def features(s: str, span: tuple[int, int, str]) -> list[float]:
     freq = np.unique(list(x), return_counts=True)[1] / len(x)
     return [
         KINDS.index(kind), len(x), len(d), sum(c.isalpha() for c in x), sum(c.isupper() for c in x), x.count(" "), x.count("-"), x.count("."), x.count("/"),
-        float("(" in x), float("@" in x), float(bool(re.search(r"\bdot\b|\[dot\]|\(dot\)", x))), float(bool(re.search(r"\(at\)|\[at\]", x))), len(groups), max(groups), min(groups), groups[0],
+        float("(" in x), float("@" in x), float(bool(re.search(r"\bdot\b|\[dot\]|\(dot\)", x))), float(bool(re.search(r"\(at\)|\[at\]", x))), float(bool(DOMAIN.search(x))), len(groups), max(groups), min(groups), groups[0],
         float(bool(d) and luhn(d)), float(kind == "iban" and mod97(x)), float(-(freq * np.log2(freq)).sum()), len(set(d)),
         *(float(bool(c.search(left))) for c in CUES), float(bool(CUES[4].search(x))), float(left[-1:].isalnum()), float(right[:1].isalnum()), float(x.startswith("AKIA")), float(bool(re.match(r"(19|20)[0-9]{2}[-/.][01]?[0-9]", x))), float(bool(re.search(r"[0-9]", x)) and bool(re.search(r"[A-Za-z]", x))),
     ]
@@ -144,8 +145,8 @@ def example(r: random.Random) -> tuple[str, int, int, str, int]:
     word = lambda: "".join(r.choice("abcdefghilmnoprstu") for _ in range(r.randrange(3, 9)))
     cue = ""
     if kind == "email":
-        at, dot = r.choice([("(at)", "(dot)"), ("[at]", "[dot]"), (" [at] ", " [dot] "), (" (at) ", ".")]) if real else (" at ", r.choice([".", ". ", "."]))
-        x = f"{word()}.{word()}{at}{word()}{dot}{r.choice(['com', 'org', 'net', 'de'])}" if real else f"{word()}{at}{word()}{dot}{word()}"
+        at, dot = r.choice([("(at)", "(dot)"), ("[at]", "[dot]"), (" [at] ", " [dot] "), (" (at) ", "."), (" at ", " dot ")]) if real else (" at ", r.choice([".", ". ", ".", " dot "]))
+        x = f"{word()}{r.choice(['', '.' + word()])}{at}{word()}{dot}{r.choice(['com', 'org', 'net', 'de'])}" if real else f"{word()}{at}{word()}{dot}{word() if dot == ' dot ' else r.choice([word(), 'com', 'org'])}"
         cue = r.choice(["mail ", "contact ", ""])
     elif kind == "phone":
         x = r.choice([f"({num(3)}) {num(3)}-{num(4)}", f"{num(3)}-{num(3)}-{num(4)}", f"0{num(3)} {num(3)} {num(4)}", f"{num(3)}.{num(3)}.{num(4)}"]) if real else r.choice([f"20{num(2)}-0{r.randrange(1, 10)}-{r.randrange(10, 29)}", f"{num(2)}.{num(2)}.{num(3)}", f"{num(4)} {num(4)}", f"{num(10)}", f"{num(3)}/{num(3)}/{num(2)}", f"{num(5)}-{num(3)}-{num(2)}", f"{num(16)}", f"{num(3)} {num(3)} {num(3)}", f"({num(3)}) {num(3)}-{num(4)}"])
@@ -164,7 +165,7 @@ def example(r: random.Random) -> tuple[str, int, int, str, int]:
         x, cue = r.choice([t, spaced(t, " ", [4] * 5)]), r.choice(["iban ", "bank ", "", "part "])
     else:
         hexes = "".join(r.choice("0123456789abcdef") for _ in range(r.randrange(12, 41)))
-        x = r.choice([f"password={hexes}", f'token = "{hexes}', f"api_key: {hexes}", "AKIA" + "".join(r.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567") for _ in range(16)), f"secret={word()}{num(4)}!"]) if real else r.choice([f"password: {word()}xyz", f"token: {word()}{word()}", "".join(r.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(20)), "THE" + "".join(r.choice("AEIOURSTN") for _ in range(17)), f"secret: {word()}ing"])
+        x = r.choice([f"password={hexes}", f'token = "{hexes}', f"api_key: {hexes}", "AKIA" + "".join(r.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567") for _ in range(16)), "AKIA" + "".join(r.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(16)), f"secret={word()}{num(4)}!"]) if real else r.choice([f"password: {word()}xyz", f"token: {word()}{word()}", "".join(r.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(20)), "THE" + "".join(r.choice("AEIOURSTN") for _ in range(17)), f"secret: {word()}ing"])
     plain = lambda: " ".join(r.choice(PLAIN) for _ in range(r.randrange(2, 8)))
     before = f"{plain()} {cue}"
     return f"{before}{x} {plain()}", len(before), len(before) + len(x), kind, int(real)
@@ -254,19 +255,11 @@ def judge() -> Judge:
 
 # -- operators -------------------------------------------------------------------------------------------
 
-DIGIT_OR_AT = np.zeros(256, dtype=bool)
-DIGIT_OR_AT[[*range(48, 58), 64, 40, 91, 61, 58]] = True  # digits, @ ( [ = :
 
-
-def found(column: pa.Array) -> Iterator[tuple[str | None, list, list]]:
-    """(text or None where it can hold nothing, base spans, added spans) of each row."""
+def found(column: pa.Array) -> Iterator[tuple[str, list, list]]:
+    """(text, base spans, added spans) of each row."""
     buf, offs = text_buffer(column)
-    where = np.flatnonzero(DIGIT_OR_AT[buf])
-    has = np.searchsorted(where, offs[1:]) > np.searchsorted(where, offs[:-1])
-    for i, some in enumerate(has.tolist()):
-        if not some:
-            yield None, [], []
-            continue
+    for i in range(len(offs) - 1):
         s = buf[offs[i] : offs[i + 1]].tobytes().decode()
         base = base_spans(s)
         yield s, base, judge().added(s, base)
