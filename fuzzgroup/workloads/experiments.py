@@ -96,9 +96,9 @@ QUERIES = {
     "exp_vary_p_star": sweep("vary_p", "star", [{"p": p} for p in (5, 20)], on=ON[:3], rank=RANK[:2]),
     "exp_vary_c": sweep("vary_c", "star", [{"on": ON[:c]} for c in C_], p=5, rank=["c_bal", "s_bal"]),
     "exp_vary_c_mixture": sweep("vary_c", "mixture", [{"on": [f"x{j}" for j in range(c)]} for c in (2, 4, 8)], p=5, rank=U, quality=True),
-    "exp_vary_t": sweep("vary_t", "star", [{"t": t} for t in T], on=ON, p=3, rank=["c_bal", "s_bal"], ranking=False, rows_side=False),
-    "exp_vary_t_total": sweep("vary_t", "mixture", [{"t": t} for t in (2, 10, 50)], on=X, p=10, rank=U),
-    "exp_vary_s": sweep("vary_s", "mixture", [{"copies": n} for n in (1, 5, 10)], on=X, p=10, rank=U),
+    "exp_vary_t": sweep("vary_t", "star", [{"t": t} for t in T], on=ON, p=5, rank=["c_bal", "s_bal"], quality=True),
+    "exp_vary_t_total": sweep("vary_t", "mixture", [{"t": t} for t in (2, 10, 50)], on=X, p=10, rank=U, quality=True),
+    "exp_vary_s": sweep("vary_s", "mixture", [{"copies": n} for n in (1, 5, 10)], on=X, p=10, rank=U, quality=True),
     "exp_vary_k": sweep("vary_k", "star", [{"k": k} for k in K], on=ON[:3], rank=RANK[:2], rows_side=False),
     "exp_vary_r": sweep("vary_r", "star", [{"rank": RANK[:r], "pr": 20 if r < 4 else 10} for r in RR], on=ON[:2], rows_side=False),
     "exp_vary_pr": sweep("vary_pr", "star", [{"pr": pr} for pr in PR], on=ON[:3], rank=RANK[:2], rows_side=False),
