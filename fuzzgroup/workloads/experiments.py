@@ -61,7 +61,7 @@ def measure(spark: SparkSession, name: str, kind: str, df: DataFrame, key, on: l
         sec |= base.timer.seconds
     if quality:
         labelled = C.kept(C.assign_rows(Q.with_codes(df, run.bins), run.mapping, len(on)).select(*key, "cluster_id"))
-        runs = [C.kept(Q.tuple_kmeans(df, q.with_(init="random", seed=i), run.bins)[0].select(*key, "cluster_id")) for i in range(2)]
+        runs = [C.kept(Q.tuple_kmeans(df, q.with_(init="random", seed=i), run.bins)[0].select(*key, "cluster_id")) for i in range(5)]
         close = sum(M.closeness(M.contingency(x, labelled, list(key))).first()[0] for x in runs) / len(runs)
         own = M.self_closeness(runs, list(key))
     a, b = sum(sec.get(x, 0) for x in ("grid_build", "grid_clustering", "grid_ranking")), sum(sec.get(x, 0) for x in ("table_scan", "row_clustering", "sort"))
@@ -99,9 +99,9 @@ QUERIES = {
     "exp_vary_t": sweep("vary_t", "star", [{"t": t} for t in T], on=ON, p=5, rank=["c_bal", "s_bal"], quality=True),
     "exp_vary_t_total": sweep("vary_t", "mixture", [{"t": t} for t in (2, 10, 50)], on=X, p=10, rank=U, quality=True),
     "exp_vary_s": sweep("vary_s", "mixture", [{"copies": n} for n in (1, 5, 10)], on=X, p=10, rank=U, quality=True),
-    "exp_vary_k": sweep("vary_k", "star", [{"k": k} for k in K], on=ON[:3], rank=RANK[:2], rows_side=False),
-    "exp_vary_r": sweep("vary_r", "star", [{"rank": RANK[:r], "pr": 20 if r < 4 else 10} for r in RR], on=ON[:2], rows_side=False),
-    "exp_vary_pr": sweep("vary_pr", "star", [{"pr": pr} for pr in PR], on=ON[:3], rank=RANK[:2], rows_side=False),
+    "exp_vary_k": sweep("vary_k", "star", [{"k": k} for k in K], on=ON[:3], rank=RANK[:2]),
+    "exp_vary_r": sweep("vary_r", "star", [{"rank": RANK[:r]} for r in RR], on=ON[:2], pr=20),
+    "exp_vary_pr": sweep("vary_pr", "star", [{"pr": pr} for pr in PR], on=ON[:3], rank=RANK[:2]),
     "exp_rank_distribution": sweep("distribution", "mixture", [{"rank": [f"{x}0", f"{x}1"]} for x in ("unif", "gauss", "cosine")], on=X, p=10),
     "exp_selectivity": sweep("selectivity", "star", [{"where": w} for w in ("ship_day between 10286 and 10310", "ship_day between 9496 and 9861", "true")], on=ON[:3], rank=["total", "ship_day"]),
 }

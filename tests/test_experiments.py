@@ -25,3 +25,10 @@ def test_sweep_of_clusters_has_all_stages(monkeypatch):
     assert all(len(s["on"]) == 8 and s["p"] == 5 and s["quality"] and s.get("ranking", True) and s.get("rows_side", True) for s in asked)
     for name in ("exp_vary_t_total", "exp_vary_s"):
         assert all(s["quality"] for s in settings(monkeypatch, name))
+
+
+def test_sweeps_of_ranking_keep_their_setting_and_sort(monkeypatch):
+    for name in ("exp_vary_k", "exp_vary_r", "exp_vary_pr"):
+        assert all(s.get("rows_side", True) for s in settings(monkeypatch, name))
+    asked = settings(monkeypatch, "exp_vary_r")
+    assert [len(s["rank"]) for s in asked] == list(X.RR) and {s["pr"] for s in asked} == {20}
