@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import load, pieces, text_buffer, texts, word_hashes, word_spans
+from .common import Naming, load, pieces, same_bytes, text_buffer, texts, word_spans
 
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
 #: Bytes of the longest chunk that is remembered, chunks a worker remembers, and bytes of text taken at a time.
@@ -74,6 +74,7 @@ class Coder:
         for name, i in [*model["vocab"].items(), *self.added.items()]:
             self.names[i] = name.encode()
         self.four = [i.to_bytes(4, "little") for i in range(size)]
+        self.naming = Naming()
         self.known: dict[str, tuple[bytes, bytes]] = {}
         self.at: dict[bytes, tuple[bytes, bytes]] = {}
 
@@ -188,9 +189,13 @@ class Coder:
             return np.concatenate([np.zeros(0, "<u4"), *ids]), offsets([len(i) for i in ids]), b"".join(said), offsets([len(x) for x in said])
         buf, offs = text_buffer(column)
         starts, ends, before = word_spans(buf, offs)
-        _, first, which = np.unique(word_hashes(buf, starts, ends), return_index=True, return_inverse=True)
+        _, first, which = np.unique(self.naming.words(buf, starts, ends), return_index=True, return_inverse=True)
         raw, at, fresh = buf.tobytes(), self.at, []
-        chunks = [raw[a:b] for a, b in zip(starts[first].tolist(), ends[first].tolist())]
+        if same_bytes(buf, starts, ends, first[which]):
+            chunks = [raw[a:b] for a, b in zip(starts[first].tolist(), ends[first].tolist())]
+        else:  # two chunks share a name
+            places = {c: k for k, c in enumerate(dict.fromkeys(raw[a:b] for a, b in zip(starts.tolist(), ends.tolist())))}
+            chunks, which = list(places), np.array([places[raw[a:b]] for a, b in zip(starts.tolist(), ends.tolist())], np.int64)
         own = list(map(at.get, chunks))
         unseen = [c for c, x in zip(chunks, own) if x is None]
         if unseen:

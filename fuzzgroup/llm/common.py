@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 import ctypes
+import hashlib
+import random
 import sys
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,11 +52,14 @@ def texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors see; set here only where the session has none."""
+    """The folder that the driver and all executors see; set here only where the session has none and runs on one machine."""
     sc = spark.sparkContext
     found = sc._jsc.sc().getCheckpointDir()
     if not found.isDefined():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", "/tmp/fuzzgroup-checkpoints"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        sc.setCheckpointDir(named or "/tmp/fuzzgroup-checkpoints")
         found = sc._jsc.sc().getCheckpointDir()
     return found.get()
 
@@ -70,14 +76,66 @@ def checkpoint(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
-    """The rows of `docs` but those whose place in it is in `gone` (row); `docs` must be a scan, which keeps its order."""
-    place, other = "place", "gone"
-    while {place, other} & set(docs.columns):
-        place, other = f"{place}_", f"{other}_"
-    placed = docs.withColumn(place, F.monotonically_increasing_id())
-    gone = gone.select(F.col("row").alias(other))
-    return placed.join(gone, placed[place] == gone[other], "left_anti").drop(place)
+#: Bits of a row's number that hold its place in its file; the number of the file stands above them.
+IN_FILE = 36
+
+
+def free_name(docs: DataFrame, name: str) -> str:
+    while name in docs.columns:
+        name += "_"
+    return name
+
+
+def scans_files(docs: DataFrame) -> bool:
+    """Whether rows of `docs` are rows of files, each once: nothing but selections and filters over one scan."""
+    plan = docs._jdf.queryExecution().analyzed()
+    while plan.getClass().getSimpleName() in ("Project", "Filter", "SubqueryAlias"):
+        plan = plan.children().head()
+    return plan.getClass().getSimpleName() == "LogicalRelation"
+
+
+class Numbered:
+    """`docs` with a number of each row that every scan agrees on, however files are dealt into tasks: that of its file among
+    all of them and its place in it. What is no scan of files is written into the shared folder first."""
+
+    def __init__(self, docs: DataFrame) -> None:
+        if not scans_files(docs):
+            docs = checkpoint(docs)
+        self.docs, self.path = docs, free_name(docs, "_file")
+        try:
+            self.files = self.listed()
+        except AnalysisException:  # files of a format without such places
+            self.docs = checkpoint(docs)
+            self.files = self.listed()
+
+    def placed(self) -> DataFrame:
+        meta, at = self.docs.metadataColumn("_metadata"), free_name(self.docs, "_at")
+        return self.docs.select("*", meta["file_path"].alias(self.path), meta["row_index"].alias(at))
+
+    def listed(self) -> DataFrame:
+        """(file path, number): as many rows as there are files."""
+        names = sorted(r[0] for r in self.placed().select(self.path).distinct().collect())
+        return self.docs.sparkSession.createDataFrame(list(zip(names, range(len(names)))) or [("", 0)], "_name string, _number long")
+
+    def rows(self, name: str = "row") -> DataFrame:
+        """All columns and the number."""
+        placed = self.placed()
+        at, number = placed.columns[-1], F.col("_number")
+        return placed.join(F.broadcast(self.files), placed[self.path] == self.files["_name"]).select(*[placed[f"`{c}`"] for c in self.docs.columns], (F.shiftleft(number, IN_FILE) + placed[at]).alias(name))
+
+    def texts(self, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        """(row, doc_id, text); a null text is empty."""
+        row = free_name(self.docs, "row")
+        rows = self.rows(row)
+        small_batches(rows.sparkSession)
+        return rows.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
+
+    def without(self, gone: DataFrame) -> DataFrame:
+        """The rows, all columns, but those whose number is in `gone` (row)."""
+        place, other = free_name(self.docs, "place"), free_name(self.docs, "gone")
+        rows = self.rows(place)
+        gone = gone.select(F.col("row").alias(other))
+        return rows.join(gone, rows[place] == gone[other], "left_anti").drop(place)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -142,30 +200,119 @@ def word_spans(buf: np.ndarray, offs: np.ndarray, apart: np.ndarray = SPACE) ->
     return starts, ends, np.searchsorted(starts, offs)
 
 
-def word_hashes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool = False) -> np.ndarray:
-    """A 64-bit fingerprint of each word: its bytes as a polynomial, cut out of running sums, then scrambled."""
-    if not len(starts):
-        return np.zeros(0, np.uint64)
-    up, down = POWERS.get(len(buf) + 1)
-    sums = np.empty(len(buf) + 1, dtype=np.uint64)
-    sums[0] = 0
-    codes = (LOWER[buf] if lower else buf).astype(np.uint64)
-    codes += np.uint64(1)
-    np.cumsum(codes * up[: len(buf)], out=sums[1:])
-    h = (sums[ends] - sums[starts]) * down[starts]
-    h ^= (ends - starts).astype(np.uint64) << np.uint64(56)
-    return mix(h)
-
-
-def window_hashes(h: np.ndarray, width: int, seed: int = 0) -> np.ndarray:
-    """A 64-bit fingerprint of every run of `width` consecutive values, rows not told apart."""
-    n = len(h)
-    if n < width:
+PRIME = np.uint64((1 << 61) - 1)
+#: Bytes that make one number of a word, and bytes from which a word is named by its digest.
+LANE, DIGESTED = 7, 448
+
+
+def folded(x: np.ndarray) -> np.ndarray:
+    return (x & PRIME) + (x >> np.uint64(61))
+
+
+def times(a: np.ndarray, b: int) -> np.ndarray:
+    """a * b modulo 2**61 - 1, for values below 2**61 + 8; the result is below 2**61 + 8 too."""
+    half, low = np.uint64(32), np.uint64(0xFFFFFFFF)
+    a1, a0, b1, b0 = a >> half, a & low, np.uint64(b >> 32), np.uint64(b & 0xFFFFFFFF)
+    mid = a1 * b0 + a0 * b1
+    return folded(((a1 * b1) << np.uint64(3)) + (mid >> np.uint64(29)) + ((mid & np.uint64((1 << 29) - 1)) << half) + folded(a0 * b0))
+
+
+def lanes(buf: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number; zeros follow the end."""
+    return np.ndarray((len(buf) + 1,), "<u8", np.concatenate([buf, np.zeros(8, np.uint8)]).tobytes(), 0, (1,))
+
+
+class Naming:
+    """64-bit names of words.
+
+    A word is a polynomial over its bytes, seven at a time, and its length, modulo 2**61 - 1, at a point that is drawn anew for each
+    job: whatever the words are, two of n bytes share a name with odds of n / 2**63, and two of up to seven bytes never. twice() gives
+    a second name from another point: both agree with odds of n**2 / 2**125. Words over DIGESTED bytes count as their BLAKE2b digests.
+    seed: fixed points, for names that must be the same in every job.
+    """
+
+    def __init__(self, seed: int | None = None) -> None:
+        r = random.SystemRandom() if seed is None else random.Random(seed)
+        self.points = [r.randrange(1 << 60, int(PRIME)) for _ in range(2)]
+        self.keys = [np.uint64(r.getrandbits(64)) for _ in range(2)]
+
+    def words(self, buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool = False) -> np.ndarray:
+        return self.named(buf, starts, ends, lower, 1)[0]
+
+    def twice(self, buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool = False) -> list[np.ndarray]:
+        return self.named(buf, starts, ends, lower, 2)
+
+    def named(self, buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool, points: int) -> list[np.ndarray]:
+        if not len(starts):
+            return [np.zeros(0, np.uint64)] * points
+        low = LOWER[buf] if lower else buf
+        size = ends - starts
+        length = size.astype(np.uint64)
+        long = np.flatnonzero(size > DIGESTED)
+        if len(long):
+            held = memoryview(low.tobytes())
+            own = b"".join(hashlib.blake2b(held[a:b], digest_size=16).digest() for a, b in zip(starts[long].tolist(), ends[long].tolist()))
+            starts, size = starts.copy(), size.copy()
+            starts[long], size[long] = len(low) + 16 * np.arange(len(long)), 16
+            low = np.concatenate([low, np.frombuffer(own, np.uint8)])
+        at, keep = lanes(low), np.array([(1 << 8 * k) - 1 for k in range(LANE + 1)], np.uint64)
+        first = np.minimum(size, LANE)
+        head = (at[starts] & keep[first]) | (first.astype(np.uint64) << np.uint64(56))
+        more, out = np.flatnonzero(size > LANE), []
+        for point, key in zip(self.points[:points], self.keys):
+            h = head.copy()
+            left, place, rest, x = size[more] - LANE, starts[more] + LANE, more, head[more]
+            while len(rest):
+                x = folded(times(x, point) + (at[place] & keep[np.minimum(left, LANE)]))
+                over = left <= LANE
+                h[rest[over]] = folded(times(x[over], point) + length[rest[over]])
+                go = ~over
+                x, left, place, rest = x[go], left[go] - LANE, place[go] + LANE, rest[go]
+            h[more] = np.where(h[more] >= PRIME, h[more] - PRIME, h[more])
+            out.append(mix(h ^ key))
+        return out
+
+
+def same_bytes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, other: np.ndarray) -> bool:
+    """Whether each word is byte for byte the word whose place is in `other`."""
+    size = ends - starts
+    if (size != size[other]).any():
+        return False
+    at, keep = lanes(buf), np.array([(1 << 8 * k) - 1 for k in range(8)] + [(1 << 64) - 1], np.uint64)
+    a, b = starts, starts[other]
+    while len(a):
+        if ((at[a] ^ at[b]) & keep[np.minimum(size, 8)]).any():
+            return False
+        go = np.flatnonzero(size > 8)
+        a, b, size = a[go] + 8, b[go] + 8, size[go] - 8
+        if len(a) < 64 and len(a):  # a few long ones are left
+            raw = buf.tobytes()
+            return all(raw[x : x + n] == raw[y : y + n] for x, y, n in zip(a.tolist(), b.tolist(), size.tolist()))
+    return True
+
+
+def joined_names(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Names of neighbours as one name; scrambled at every step, so that nothing of it adds up."""
+    return mix(a * MULT + b)
+
+
+def window_hashes(h: np.ndarray, width: int) -> np.ndarray:
+    """A 64-bit fingerprint of every run of `width` consecutive values, made by doubling; rows are not told apart."""
+    if len(h) < width:
         return np.zeros(0, np.uint64)
-    up, down = POWERS.get(n + 1)
-    sums = np.zeros(n + 1, dtype=np.uint64)
-    np.cumsum((mix(h ^ np.uint64(seed)) if seed else h) * up[:n], out=sums[1:])
-    return mix((sums[width:] - sums[:-width]) * down[: n - width + 1])
+    out, done, power, size = None, 0, h, 1
+    while True:
+        if width & size:
+            if out is None:
+                out = power
+            else:
+                n = len(power) - done
+                out = joined_names(out[:n], power[done:])
+            done += size
+        size *= 2
+        if size > width:
+            return out[: len(h) - width + 1]
+        power = joined_names(power[: -size // 2], power[size // 2 :])
 
 
 def pieces(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 2 << 20) -> Iterator[pa.RecordBatch]:

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER, LOWER_AZ, UPPER_AZ, checkpoint, load, pieces, text_buffer, texts, without
+from .common import LOWER, LOWER_AZ, UPPER_AZ, Numbered, checkpoint, load, pieces, text_buffer, texts
 
 #: Bytes of the shortest and longest chunk, and one in how many positions is a cut.
 LEAST, MOST, ONE_IN = 1 << 10, 1 << 14, 1 << 11
@@ -45,7 +45,7 @@ def chunks(length: int, cuts: np.ndarray) -> list[tuple[int, int]]:
 
 
 def described(docs: DataFrame) -> DataFrame:
-    """doc_id, the SHA-256 of the normalised text, and the ordered chunk digests of each row."""
+    """row, doc_id, the SHA-256 of the normalised text, and the ordered chunk digests of each row."""
 
     def run(batches):
         for batch in pieces(batches):
@@ -58,9 +58,9 @@ def described(docs: DataFrame) -> DataFrame:
                 whole.append(hashlib.sha256(held[a:b]).hexdigest())
                 own = cuts[np.searchsorted(cuts, a + LEAST) : np.searchsorted(cuts, b)] - a if b - a > LEAST else cuts[:0]
                 lists.append([hashlib.sha256(held[a + x : a + y]).digest() for x, y in chunks(b - a, own)])
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(whole, pa.string()), pa.array(lists, pa.list_(pa.binary()))], names=["doc_id", "text_sha256", "parts"])
+            yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), pa.array(whole, pa.string()), pa.array(lists, pa.list_(pa.binary()))], names=["row", "doc_id", "text_sha256", "parts"])
 
-    return docs.mapInArrow(run, "doc_id long, text_sha256 string, parts array<binary>")
+    return docs.mapInArrow(run, "row long, doc_id long, text_sha256 string, parts array<binary>")
 
 
 def group_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -70,12 +70,12 @@ def group_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     largest doc_id stays; null ids count as smallest, and of rows that also share their id exactly one stays.
     No rows: an empty result. Other columns are ignored.
     """
-    return grouped(docs, id_col, text_col).drop("row")
+    return grouped(texts(docs, id_col, text_col).withColumn("row", F.monotonically_increasing_id())).drop("row")
 
 
-def grouped(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """group_copies and the place of each row in `docs`."""
-    rows = checkpoint(described(texts(docs, id_col, text_col)).withColumn("row", F.monotonically_increasing_id()))
+def grouped(docs: DataFrame) -> DataFrame:
+    """group_copies of rows (row, doc_id, text), with their numbers."""
+    rows = checkpoint(described(docs))
     # The chunk table: a chunk's identifier is eight bytes of its digest; chunks that would share one are told apart.
     known = rows.select(F.explode("parts").alias("part")).distinct().withColumn("short", F.substring("part", 1, 8))
     clash = known.groupBy("short").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
@@ -88,15 +88,17 @@ def grouped(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     else:
         rows = rows.withColumn("recipe", F.unhex(recipe))
     groups = rows.groupBy("recipe").agg(F.max(F.struct("doc_id", "row")).alias("keep"), F.count(F.lit(1)).alias("group_size"))
-    return rows.drop("parts").join(groups, "recipe").select("doc_id", F.col("keep.doc_id").alias("keep_id"), "group_size", (F.col("row") == F.col("keep.row")).alias("kept"), "text_sha256", "row")
+    # A stored table: its join to the rows shuffles both sides anew, so that Spark can split a recipe that many rows share.
+    many = checkpoint(groups.where("group_size > 1"))
+    done = rows.drop("parts").join(many, "recipe", "left")
+    return done.select("doc_id", F.coalesce("keep.doc_id", "doc_id").alias("keep_id"), F.coalesce("group_size", F.lit(1).cast("long")).alias("group_size"), F.coalesce(F.col("row") == F.col("keep.row"), F.lit(True)).alias("kept"), "text_sha256", "row")
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of `docs`, all columns, that stay: one of each set of equal texts.
-
-    `docs` must be read twice in the same order, as a scan of files is: rows are matched by their place in it.
-    """
-    return without(docs, grouped(docs, id_col, text_col).where(~F.col("kept")))
+    """The rows of `docs`, all columns, that stay: one of each set of equal texts. Rows are known by their places in files;
+    what is no scan of files is written once."""
+    numbered = Numbered(docs)
+    return numbered.without(grouped(numbered.texts(id_col, text_col)).where(~F.col("kept")))
 
 
 def op5_exact_dedup(spark, sf_dir):

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER_AZ, UPPER_AZ, checkpoint, load, mix, pieces, text_buffer, texts, window_hashes, without, word_hashes, word_spans
+from .common import LOWER_AZ, UPPER_AZ, Naming, Numbered, checkpoint, load, mix, pieces, text_buffer, window_hashes, word_spans
 
 WIDTH, PERCENT = 5, 80
 #: The share of all shingles, chosen by hash, whose places are counted; hashes of a shard of that count.
@@ -27,8 +27,8 @@ RARE, GROUPS = 32, 64
 SMALL = 100
 #: Rows up to which the list of texts in question is broadcast; beyond it, it is shuffled.
 BROADCAST = 1 << 20
-#: Most hub rounds before components that still meet are compared pair by pair, hubs that a text is held against in
-#: a round, and how many such pairs per signature row make another round worth while.
+#: Hub rounds before components that still meet may be compared pair by pair (further rounds follow while each of them leaves
+#: at most half of such pairs), hubs that a text is held against in a round, and how many pairs per signature row make it worth while.
 HUB_ROUNDS, HUBS, WORTH = 3, 8, 8
 #: Longs of a parity sketch: bit b tells whether an odd number of shingles hash to b, so that two sketches differ in no
 #: more bits than the sets do in shingles.
@@ -38,27 +38,37 @@ STRETCH = 12
 SHARED = np.uint16(0xFFFF)
 
 
-def shingle_sets(column: pa.Array, width: int = WIDTH) -> Iterator[np.ndarray]:
+def shingle_sets(column: pa.Array, naming: Naming, width: int = WIDTH) -> Iterator[np.ndarray]:
     """The sorted distinct shingle hashes of each row."""
     buf, offs = text_buffer(column)
     starts, ends, before = word_spans(buf, offs)
-    h = word_hashes(buf, starts, ends, lower=True)
+    h = naming.words(buf, starts, ends, lower=True)
     w = window_hashes(h, width)
     for a, b in zip(before[:-1].tolist(), before[1:].tolist()):
-        if b - a >= width:
-            yield np.unique(w[a : b - width + 1])
-        elif b > a:
-            yield mix(window_hashes(h[a:b], b - a) ^ np.uint64(b - a))
-        else:
-            yield h[:0]
+        yield np.unique(shingles(h, w, a, b, width))
 
 
-def names(x: np.ndarray) -> tuple[int, int]:
-    """Two 64-bit fingerprints of a set."""
-    if not len(x):
-        return 0, 0
-    y = mix(x + np.uint64(0x632BE59BD9B4E019))
-    return int(np.bitwise_xor.reduce(mix(y * np.uint64(3)))) - (1 << 63), int(np.add.reduce(y) ^ np.uint64(len(x))) - (1 << 63)
+def shingles(h: np.ndarray, w: np.ndarray, a: int, b: int, width: int) -> np.ndarray:
+    """Hashes of the shingles of words a to b; fewer than `width` words are one shingle."""
+    if b - a >= width:
+        return w[a : b - width + 1]
+    return mix(window_hashes(h[a:b], b - a) ^ np.uint64(b - a)) if b > a else h[:0]
+
+
+def sized_names(column: pa.Array, naming: Naming, width: int = WIDTH) -> Iterator[tuple[int, int, int]]:
+    """The number of shingles of each row and two 64-bit fingerprints of their set, from independent names of words."""
+    buf, offs = text_buffer(column)
+    starts, ends, before = word_spans(buf, offs)
+    h, g = naming.twice(buf, starts, ends, lower=True)
+    w, v = window_hashes(h, width), window_hashes(g, width)
+    for a, b in zip(before[:-1].tolist(), before[1:].tolist()):
+        x, at = np.unique(shingles(h, w, a, b, width), return_index=True)
+        yield len(x), name(x), name(shingles(g, v, a, b, width)[at])
+
+
+def name(x: np.ndarray) -> int:
+    """A 64-bit fingerprint of a set."""
+    return int(np.add.reduce(mix(x + np.uint64(0x632BE59BD9B4E019))) ^ np.uint64(len(x))) - (1 << 63) if len(x) else 0
 
 
 def allowed(n):
@@ -66,17 +76,18 @@ def allowed(n):
     return n - (n * PERCENT + 99) // 100
 
 
-def tabled(rows: DataFrame) -> DataFrame:
+def tabled(rows: DataFrame, naming: Naming) -> DataFrame:
+    """(row, doc_id, n, d1, d2): sets are known by d1, d2 and n from here on."""
+
     def run(batches):
         for batch in pieces(batches, most=2 << 20):
-            sets = list(shingle_sets(batch.column("text")))
-            named = [names(x) for x in sets]
-            yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), pa.array([len(x) for x in sets], pa.int64()), pa.array([a for a, _ in named], pa.int64()), pa.array([b for _, b in named], pa.int64())], names=["row", "doc_id", "n", "d1", "d2"])
+            named = list(sized_names(batch.column("text"), naming))
+            yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), *(pa.array([x[k] for x in named], pa.int64()) for k in range(3))], names=["row", "doc_id", "n", "d1", "d2"])
 
     return rows.mapInArrow(run, "row long, doc_id long, n long, d1 long, d2 long")
 
 
-def unique_counts(rows: DataFrame, tokens: int) -> DataFrame:
+def unique_counts(rows: DataFrame, tokens: int, naming: Naming) -> DataFrame:
     """(row, n): in how many sampled shingles each set differs from every other set, at least.
 
     A hash is cut to a few bits more than tell the corpus' hashes apart; a chance meeting only makes a shingle look
@@ -93,12 +104,12 @@ def unique_counts(rows: DataFrame, tokens: int) -> DataFrame:
             for first in range(0, batch.num_rows, 65_000):
                 part = batch.slice(first, 65_000)
                 keys, own, digests, seen = [], [], np.zeros(part.num_rows, np.int64), set()
-                for i, x in enumerate(shingle_sets(part.column("text"))):
-                    name = names(x)
-                    if not len(x) or name in seen:
+                for i, x in enumerate(shingle_sets(part.column("text"), naming)):
+                    own_name = name(x)
+                    if not len(x) or own_name in seen:
                         continue
-                    seen.add(name)
-                    digests[i] = name[0]
+                    seen.add(own_name)
+                    digests[i] = own_name
                     x = x[(x & np.uint64(0xFFFFFF)) < below]
                     keys.append(x >> np.uint64(64 - 8 * width))
                     own.append(np.full(len(x), i, np.uint16))
@@ -139,8 +150,8 @@ def unique_counts(rows: DataFrame, tokens: int) -> DataFrame:
         by = np.argsort(key, kind="stable")
         key, ref = key[by], ref[by]
         begin = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        name = np.where(ref >= 0, digest[np.maximum(ref, 0)], 0) if len(digest) else np.zeros(len(ref), np.int64)
-        alone = (np.minimum.reduceat(name, begin) == np.maximum.reduceat(name, begin)) & (np.minimum.reduceat(ref, begin) >= 0)
+        whose = np.where(ref >= 0, digest[np.maximum(ref, 0)], 0) if len(digest) else np.zeros(len(ref), np.int64)
+        alone = (np.minimum.reduceat(whose, begin) == np.maximum.reduceat(whose, begin)) & (np.minimum.reduceat(ref, begin) >= 0)
         size = np.diff(np.append(begin, len(key)))
         own = ref[np.repeat(alone, size)]
         n = np.bincount(own, minlength=base)
@@ -237,14 +248,18 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def components(links: DataFrame) -> DataFrame:
     """(row, comp): the smallest row reachable over links, for every row that has one.
 
-    Each round every node takes the least label around it and then the label of that label.
+    Each round every node takes the least label around it and then the label of that label. What is looked up is
+    broadcast up to BROADCAST rows and a stored table beyond, so that Spark can split a node or label that many others have.
     """
     edges = checkpoint(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
     label = checkpoint(edges.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("comp")).select(F.col("a").alias("row"), "comp"))
+    few = label.count() <= BROADCAST
+    small = F.broadcast if few else lambda df: df
     while True:
-        near = edges.join(label, edges["b"] == label["row"]).groupBy(F.col("a").alias("row")).agg(F.min("comp").alias("least"))
+        near = edges.join(small(label), edges["b"] == label["row"]).groupBy(F.col("a").alias("row")).agg(F.min("comp").alias("least"))
         step = label.join(near, "row").select("row", F.least("comp", "least").alias("next"), "comp")
-        up = step.select(F.col("row").alias("next"), F.col("next").alias("top"))
+        step = step if few else checkpoint(step)
+        up = small(step.select(F.col("row").alias("next"), F.col("next").alias("top")))
         new = checkpoint(step.join(up, "next", "left").select("row", F.least(F.coalesce("top", "next"), "next").alias("comp"), F.col("comp").alias("old")))
         label = new.select("row", "comp")
         if new.where("comp <> old").isEmpty():
@@ -272,8 +287,8 @@ def linked(sets: DataFrame) -> DataFrame | None:
     flat = [F.col("sketch")[k].alias(f"s{k}") for k in range(SKETCH)]
     mine = sets.select("row", *flat)
     theirs = mine.select(F.col("row").alias("hub"), *(F.col(f"s{k}").alias(f"t{k}") for k in range(SKETCH)))
-    links, comp = None, None
-    for turn in range(HUB_ROUNDS):
+    links, comp, turn, before = None, None, 0, None
+    while True:
         now = named(sig, comp)
         order = F.struct(F.xxhash64("row", F.lit(turn), *([F.col("sig")] if turn else [])).alias("o"), F.col("row").alias("hub"), F.col("n").alias("m"), F.col("comp").alias("c"))
         hubs = now.groupBy("sig").agg(F.min(order).alias("h")).select("sig", "h.*")
@@ -286,8 +301,11 @@ def linked(sets: DataFrame) -> DataFrame | None:
             links = found if links is None else links.unionByName(found)
             comp = components(links)
         counts = named(sig, comp).groupBy("sig", "comp").agg(F.count(F.lit(1)).alias("k")).groupBy("sig").agg((F.sum("k") * F.sum("k") - F.sum(F.col("k") * F.col("k"))).alias("k"))
-        if (counts.agg(F.sum("k")).first()[0] or 0) <= WORTH * total:
+        open_ = counts.agg(F.sum("k")).first()[0] or 0
+        turn += 1
+        if open_ <= WORTH * total or turn >= HUB_ROUNDS and open_ > before / 2:
             break
+        before = open_
     # What the hubs have not joined: texts of different components that still share a signature.
     now = named(sig, comp)
     mixed = now.groupBy("sig").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("sig")
@@ -305,22 +323,23 @@ def named(sig: DataFrame, comp: DataFrame | None) -> DataFrame:
     return sig.withColumn("comp", F.col("row")) if comp is None else sig.join(comp, "row", "left").withColumn("comp", F.coalesce("comp", "row"))
 
 
-def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """near_duplicates and, for each row, its place in `docs` and whether it is the one of its component that stays."""
-    rows = texts(docs, id_col, text_col).withColumn("row", F.monotonically_increasing_id())
-    table = checkpoint(tabled(rows))
+def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[Numbered, DataFrame]:
+    """`docs` with numbers, and near_duplicates with the number of each row and whether it is the one of its component that stays."""
+    numbered, naming = Numbered(docs), Naming()
+    rows = numbered.texts(id_col, text_col)
+    table = checkpoint(tabled(rows, naming))
     total = table.agg(F.sum("n")).first()[0] or 0
-    groups = checkpoint(table.where("n > 0").groupBy("d1", "d2", "n").agg(F.min("row").alias("row"), F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")).alias("first"), F.min("doc_id").alias("least")))
+    groups = checkpoint(table.where("n > 0").groupBy("d1", "d2", "n").agg(F.min("row").alias("row"), F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")).alias("first"), F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("k")))
     group_comp = None
     if total:
-        counted = unique_counts(rows, total).withColumnRenamed("n", "own")
+        counted = unique_counts(rows, total, naming).withColumnRenamed("n", "own")
         asked = checkpoint(groups.select("row", "n").join(counted, "row", "left").where(F.coalesce("own", F.lit(0)) <= F.col("n") - F.floor((F.col("n") * PERCENT + 99) / 100)).select("row", "n"))
         many = asked.count()
         few = F.broadcast(asked.select("row")) if many <= BROADCAST else asked.select("row")
 
         def run(batches):
             for batch in pieces(batches, most=2 << 20):
-                sets = list(shingle_sets(batch.column("text")))
+                sets = list(shingle_sets(batch.column("text"), naming))
                 offs = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
                 flat = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)
                 yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(np.diff(offs).astype(np.int64)), pa.ListArray.from_arrays(pa.array(offs), pa.array(flat)), pa.array([sketch(x) for x in sets], pa.list_(pa.int64()))], names=["row", "n", "tokens", "sketch"])
@@ -328,14 +347,21 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
         if many > 1:
             sets = checkpoint(rows.join(few, "row", "left_semi").select("row", "text").mapInArrow(run, "row long, n long, tokens array<long>, sketch array<long>"))
             group_comp = linked(sets)
+    # Sets that other rows or sets go with; a row of any other set is its own component.
+    key = ["d1", "d2", F.col("n").alias("_n")]
     if group_comp is None:
-        whole = groups.withColumn("comp", F.col("row"))
+        named = groups.where("k > 1").select(*key, F.col("least").alias("comp_id"), F.col("first.row").alias("stays"))
     else:
-        whole = groups.join(group_comp, "row", "left").withColumn("comp", F.coalesce("comp", "row"))
-    tops = whole.groupBy("comp").agg(F.min("least").alias("component_id"), F.min("first").alias("top"))
-    named = whole.join(tops, "comp").select("d1", "d2", F.col("n").alias("_n"), "component_id", F.col("top.row").alias("stays"))
-    out = table.join(named, (table["d1"] == named["d1"]) & (table["d2"] == named["d2"]) & (table["n"] == named["_n"]), "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "row", F.coalesce(F.col("row") == F.col("stays"), F.lit(True)).alias("kept"))
+        joint = checkpoint(groups.join(group_comp, "row"))
+        tops = checkpoint(joint.groupBy("comp").agg(F.min("least").alias("comp_id"), F.min("first").alias("top")))
+        tops = F.broadcast(tops) if tops.count() <= BROADCAST else tops
+        named = joint.join(tops, "comp").select(*key, "comp_id", F.col("top.row").alias("stays"))
+        named = named.unionByName(groups.where("k > 1").join(group_comp, "row", "left_anti").select(*key, F.col("least").alias("comp_id"), F.col("first.row").alias("stays")))
+    named = checkpoint(named)
+    full = table.where("n > 0")
+    out = full.join(named, (full["d1"] == named["d1"]) & (full["d2"] == named["d2"]) & (full["n"] == named["_n"]), "left").select("doc_id", "n", "comp_id", "row", "stays")
+    out = out.unionByName(table.where("n = 0").select("doc_id", "n", F.lit(None).cast("long").alias("comp_id"), "row", F.lit(None).cast("long").alias("stays")))
+    return numbered, out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("comp_id", "doc_id").alias("component_id"), "row", F.coalesce(F.col("row") == F.col("stays"), F.lit(True)).alias("kept"))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -345,12 +371,13 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     as its one shingle; a null text or one without words has none and is linked with nothing. Two rows link when
     100 * common >= 80 * all. Null ids name no component unless it has no other; repeated rows are linked rows.
     """
-    return joined(docs, id_col, text_col).select("doc_id", "n_shingles", "component_id")
+    return joined(docs, id_col, text_col)[1].select("doc_id", "n_shingles", "component_id")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of `docs`, all columns, without all but the first (by id, nulls last, then place) of each component."""
-    return without(docs, joined(docs, id_col, text_col).where(~F.col("kept")))
+    numbered, rows = joined(docs, id_col, text_col)
+    return numbered.without(rows.where(~F.col("kept")))
 
 
 def op10_jaccard_join(spark, sf_dir):

@@ -19,7 +19,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import load, mix, pieces, shared_dir, text_buffer, texts, word_hashes, word_spans
+from .common import Naming, load, mix, pieces, shared_dir, text_buffer, texts, word_spans
+
+NAMES = Naming(8)
 
 #: Hashes that stand for the end of a text (a token) and its beginning (only ever a context).
 END, BEGIN = np.uint64(0x1D8E4E27C47D124F), np.uint64(0xEB44ACCAB455D165)
@@ -41,7 +43,7 @@ def tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     w[last] = END
     rest = np.ones(len(w), bool)
     rest[last] = False
-    w[rest] = word_hashes(buf, starts, ends, lower=True)
+    w[rest] = NAMES.words(buf, starts, ends, lower=True)
     u = np.empty_like(w)
     u[1:] = w[:-1]
     u[to[:-1]] = BEGIN

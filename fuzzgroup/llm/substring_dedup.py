@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import POWERS, load, mix, pieces, text_buffer, texts, window_hashes, word_hashes, word_spans
+from .common import POWERS, Naming, Numbered, load, mix, pieces, text_buffer, window_hashes, word_spans
 
 WINDOW = 35
 #: The rounds: ("run", equal symbols in a run) or ("pair", most words of a symbol).
@@ -229,13 +229,13 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
     row too; windows are those of the input. A null text has no words; a null id stays null; rows that repeat
     are copies of each other and lose their windows like any; no rows give no rows; other columns are ignored.
     """
-    rows = texts(docs, id_col, text_col).withColumn("row", F.monotonically_increasing_id()).select("row", "doc_id", "text")
+    rows, naming = Numbered(docs).texts(id_col, text_col), Naming()
     shards = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
-    def named(column):
+    def named(column, second=False):
         buf, offs = text_buffer(column)
         starts, ends, before = word_spans(buf, offs)
-        return word_hashes(buf, starts, ends), before
+        return (*naming.twice(buf, starts, ends), before) if second else (naming.words(buf, starts, ends), before)
 
     def symbols(batches):
         for turn, batch in enumerate(pieces(batches, most=2 << 20)):
@@ -251,8 +251,8 @@ def drop_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id",
 
     def windows(batches):
         for turn, batch in enumerate(pieces(batches, most=2 << 20)):
-            h, before = named(batch.column("text"))
-            hi, lo = window_hashes(h, window), window_hashes(h, window, 0x5851F42D)
+            h, g, before = named(batch.column("text"), True)
+            hi, lo = window_hashes(h, window), window_hashes(g, window)
             own, at = [], []
             for i, marks in enumerate(batch.column("marks").to_pylist()):
                 m = np.frombuffer(marks, "<u4").astype(np.int64)

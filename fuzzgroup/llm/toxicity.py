@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import load, pieces, small_batches, text_buffer, texts, word_hashes, word_spans
+from .common import Naming, load, pieces, small_batches, text_buffer, texts, word_spans
 from .labelled import sample
 
 #: Words that mark the weak labels of the categories.
@@ -27,6 +27,8 @@ CHAIN = (*CATEGORIES, "toxic")
 ROWS, WORDS, SUPPORT, FOLDS, STEPS, PENALTY, REJECT = 6000, 1024, 5, 5, 120, 1e-3, 0.35
 #: Bytes of the beginnings of longer words that count as words too.
 STEMS = (4, 5)
+#: Features must be the same in every job: their names have a fixed seed.
+NAMES = Naming(6)
 
 #: Words here are runs of letters: ASCII letters and every byte of a longer UTF-8 character.
 APART = np.ones(256, dtype=bool)
@@ -38,18 +40,18 @@ def presence(column: pa.Array) -> tuple[np.ndarray, np.ndarray, int]:
     buf, offs = text_buffer(column)
     starts, ends, before = word_spans(buf, offs, APART)
     doc = np.repeat(np.arange(len(offs) - 1), np.diff(before))
-    docs, found = [doc], [word_hashes(buf, starts, ends, lower=True)]
+    docs, found = [doc], [NAMES.words(buf, starts, ends, lower=True)]
     for n in STEMS:
         long = ends - starts > n
         docs.append(doc[long])
-        found.append(word_hashes(buf, starts[long], starts[long] + n, lower=True) ^ np.uint64(n))
+        found.append(NAMES.words(buf, starts[long], starts[long] + n, lower=True) ^ np.uint64(n))
     return np.concatenate(docs), np.concatenate(found), len(offs) - 1
 
 
 def hashes(words: tuple[str, ...]) -> np.ndarray:
     raw = "".join(words).encode()
     ends = np.cumsum([len(w) for w in words])
-    return np.sort(word_hashes(np.frombuffer(raw, np.uint8), ends - [len(w) for w in words], ends))
+    return np.sort(NAMES.words(np.frombuffer(raw, np.uint8), ends - [len(w) for w in words], ends))
 
 
 def slices(column: pa.Array) -> Iterator[pa.Array]:
