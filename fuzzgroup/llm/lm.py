@@ -1,10 +1,11 @@
 """Interpolated modified Kneser-Ney language model over words, for perplexity.
 
-Spark counts all runs of `order` tokens (two or three) of the training texts; reducers write the model as sorted
-hash arrays into the shared folder, and workers map those files into memory to score whole texts. The highest level
-has raw counts, lower ones counts of distinct predecessors (raw ones after the beginning of a text, before which
-nothing stands), and the last level is uniform over the V known tokens and one unknown. Three discounts a level come
-from the counts of counts.
+Spark counts words first and numbers them, frequent ones first; with these numbers it counts all runs of `order` tokens of the
+training texts. Runs are dealt by the token before their last one, which all their endings and contexts share, so that a
+reducer derives every level of its part of the model at once: the highest level has raw counts, lower ones counts of distinct
+predecessors (raw ones after the beginning of a text, before which nothing stands), and the last level is uniform over the V known
+tokens and one unknown. Three discounts a level come from the counts of counts. Reducers write sorted hash arrays into
+the shared folder; workers map those files into memory to score whole texts.
 """
 
 from __future__ import annotations
@@ -19,21 +20,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Naming, load, mix, pieces, shared_dir, text_buffer, texts, word_spans
+from .common import Naming, joined_names, load, mix, pieces, shared_dir, text_buffer, texts, word_spans
 
-NAMES = Naming(8)
-
-#: Hashes that stand for the end of a text (a token) and its beginning (only ever a context).
-END, BEGIN = np.uint64(0x1D8E4E27C47D124F), np.uint64(0xEB44ACCAB455D165)
-#: Pairs that a task holds before it passes them on; rows looked at for very common words, which are dealt by pair.
-HELD, LOOK, COMMON = 2_000_000, 2048, 64
+#: The name of the end of a text, which is a token.
+END = np.uint64(0x1D8E4E27C47D124F)
+#: Ids that stand for no token and for the beginning of a text (only ever a context); those of words follow.
+NONE, BEGIN, FIRST = 0, 1, 2
+#: Training tokens of a part of the model, and tokens that a task holds before it passes them on.
+SHARD, HELD = 1 << 22, 1 << 21
 #: Counts from which on a count is kept apart from the byte array, and figures that have no place in a packed row.
 BYTE, WIDE = 255, 1 << 16
-ORDERS = (2, 3)
 
 
-def tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hashes of all tokens, ends included, their predecessors, and the offsets of the rows."""
+def tokens(column: pa.Array, naming: Naming) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct names of all tokens, ends included, the place of each token among them, and the offsets of the rows."""
     buf, offs = text_buffer(column)
     starts, ends, before = word_spans(buf, offs)
     n = len(offs) - 1
@@ -43,43 +43,84 @@ def tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     w[last] = END
     rest = np.ones(len(w), bool)
     rest[last] = False
-    w[rest] = NAMES.words(buf, starts, ends, lower=True)
-    u = np.empty_like(w)
-    u[1:] = w[:-1]
-    u[to[:-1]] = BEGIN
-    return w, u, to
+    w[rest] = naming.words(buf, starts, ends, lower=True)
+    key, which = np.unique(w, return_inverse=True)
+    return key, which, to
+
+
+def columns(w: np.ndarray, to: np.ndarray, order: int) -> list[np.ndarray]:
+    """The token before each, each token, and the `order` - 2 tokens before those."""
+    out = [w]
+    for k in range(1, order):
+        x = np.empty_like(w)
+        x[1:] = out[-1][:-1]
+        x[to[:-1][np.diff(to) > 0]] = BEGIN if k == 1 else NONE
+        out.append(x)
+    return [out[1], out[0], *out[2:]]
 
 
 def pair(u: np.ndarray, w: np.ndarray) -> np.ndarray:
-    return mix(mix(u) * np.uint64(3) + w)
+    """A fingerprint of two neighbours; of ids under 2**32 no two pairs share one."""
+    return mix((u.astype(np.uint64) << np.uint64(32)) + w.astype(np.uint64))
 
 
-def triple(x: np.ndarray, p: np.ndarray) -> np.ndarray:
-    """A fingerprint of a token before a pair."""
-    return mix(mix(x + np.uint64(11)) * np.uint64(5) + p)
+def context(u: np.ndarray) -> np.ndarray:
+    return mix(u.astype(np.uint64) + np.uint64(0x2545F4914F6CDD1D))
 
 
-def before_that(u: np.ndarray, to: np.ndarray) -> np.ndarray:
-    """The predecessors of predecessors."""
-    x = np.empty_like(u)
-    x[1:] = u[:-1]
-    x[to[:-1]] = BEGIN
-    return x
+def longer(h: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """A fingerprint of a run with one more token before it."""
+    return joined_names(h, x.astype(np.uint64))
 
 
 def shard_of(u: np.ndarray, p: np.ndarray, common: np.ndarray, shards: int) -> np.ndarray:
-    """By context; pairs after a very common word, by the pair."""
-    return (np.where(np.isin(u, common), p, mix(u + np.uint64(7))) % np.uint64(shards)).astype(np.int64)
+    """By the token before the last; runs after a very common one, by their last two (p)."""
+    return (np.where(np.isin(u, common), p, context(u)) % np.uint64(shards)).astype(np.int64)
 
 
 def summed(key: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
     """Distinct keys in order, where each is first found, and the sums of values over it."""
     by = np.argsort(key, kind="stable")
     k = key[by]
-    begin = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]])) if len(k) else np.zeros(0, np.int64)
+    begin = heads(k)
     return k[begin], by[begin], [np.add.reduceat(v[by], begin) if len(begin) else v[:0] for v in values]
 
 
+def heads(*cols: np.ndarray) -> np.ndarray:
+    """Where rows of sorted columns differ from the row before."""
+    new = np.zeros(len(cols[0]), bool)
+    new[:1] = True
+    for c in cols:
+        new[1:] |= c[1:] != c[:-1]
+    return np.flatnonzero(new)
+
+
+def sorted_rows(cols: list[np.ndarray], c: np.ndarray | None = None) -> tuple[list[np.ndarray], np.ndarray]:
+    """The distinct rows of columns of ids in order, and how often each occurs (or the sum of c over it)."""
+    bits, packed, room = [max(1, int(x.max(initial=0)).bit_length()) for x in cols], [], 0
+    for x, b in zip(cols, bits):  # as few numbers as the columns fit into
+        if room >= b:
+            packed[-1] <<= np.uint64(b)
+            packed[-1] |= x.astype(np.uint64)
+            room -= b
+        else:
+            packed.append(x.astype(np.uint64))
+            room = 64 - b
+    if len(packed) == 1 and c is None:
+        run = np.sort(packed[0])
+        begin = heads(run)
+        run, out = run[begin], []
+        for b in bits[::-1]:
+            out.append((run & np.uint64((1 << b) - 1)).astype(np.uint32))
+            run = run >> np.uint64(b)
+        return out[::-1], np.diff(np.append(begin, len(cols[0])))
+    by = np.argsort(packed[0], kind="stable") if len(packed) == 1 else np.lexsort(packed[::-1])
+    begin = heads(*(x[by] for x in packed))
+    n = np.diff(np.append(begin, len(by))) if c is None else np.add.reduceat(c[by], begin) if len(begin) else c[:0]
+    by = by[begin]
+    return [x[by] for x in cols], n
+
+
 def store(path: str, **arrays: np.ndarray) -> None:
     """One file of an array each, whole or not there at all."""
     for name, x in arrays.items():
@@ -133,7 +174,7 @@ def coded(*cols: np.ndarray) -> dict[str, np.ndarray]:
 
 def squeezed(*arrays: np.ndarray) -> bytes:
     """Arrays end to end, their bytes of a like weight together, compressed."""
-    return pa.compress(b"".join(np.ascontiguousarray(a.view(np.uint8).reshape(len(a), -1).T).tobytes() for a in arrays), "zstd", asbytes=True)
+    return pa.compress(b"".join(np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(len(a), -1).T).tobytes() for a in arrays), "zstd", asbytes=True)
 
 
 def expanded(body: bytes, n: int, *kinds: str) -> list[np.ndarray]:
@@ -146,6 +187,11 @@ def expanded(body: bytes, n: int, *kinds: str) -> list[np.ndarray]:
     return out
 
 
+def steps(x: np.ndarray) -> np.ndarray:
+    """Differences of neighbours, to be added up again."""
+    return np.diff(x, prepend=x[:1] * 0)
+
+
 @cache
 def mapped(path: str) -> np.ndarray:
     """A stored array, mapped into memory; from a folder that is not mounted, read into it."""
@@ -157,6 +203,16 @@ def mapped(path: str) -> np.ndarray:
     return np.load(path, mmap_mode="r")
 
 
+@cache
+def there(table: str, name: str = "to") -> bool:
+    """Whether a table was written; parts of the model that nothing was dealt to have none."""
+    try:
+        mapped(f"{table}/{name}.npy")
+    except FileNotFoundError:
+        return False
+    return True
+
+
 def folder(spark, name: str) -> str:
     """A new place in the shared folder, as a plain path where that is mounted."""
     at = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
@@ -180,7 +236,9 @@ def off(c: np.ndarray, d: list[float]) -> np.ndarray:
 
 
 def places(table: str, q: np.ndarray) -> np.ndarray:
-    """Where each hash stands in a table, -1 for those that do not."""
+    """Where each hash stands in a table, -1 for those that do not.
+
+    A hash is told by its bucket and 32 bits, so that one that is not there is taken for another with odds of about 16 / 2**32."""
     to, print_ = mapped(f"{table}/to.npy"), mapped(f"{table}/print.npy")
     bits = (len(to) - 1).bit_length() - 1
     bucket = (q >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(q), np.int64)
@@ -210,384 +268,312 @@ def counted_at(table: str, q: np.ndarray) -> np.ndarray:
     return out
 
 
-def ranges(key: np.ndarray, shards: int) -> list[int]:
+def figures_at(table: str, q: np.ndarray) -> np.ndarray:
+    """The four figures of each context's hash in a coded table, zeros for those that are not there."""
+    found = places(table, q)
+    good = np.flatnonzero(found >= 0)
+    out = np.zeros((len(q), 4), np.int64)
+    out[good] = mapped(f"{table}/rows.npy")[mapped(f"{table}/code.npy")[found[good]]]
+    return out
+
+
+def ranges(key: np.ndarray, parts: int) -> list[int]:
     """Where each of the equal ranges of all hashes begins among sorted ones, and their end."""
-    cut = np.searchsorted(key, np.array([((s << 64) // shards) for s in range(1, shards)], dtype=np.uint64)) if shards > 1 else []
+    cut = np.searchsorted(key, np.array([((s << 64) // parts) for s in range(1, parts)], dtype=np.uint64)) if parts > 1 else []
     return [0, *cut, len(key)]
 
 
-class Model:
-    """Where the arrays are, and the few numbers that hold for all of them."""
+def scale(c: np.ndarray) -> np.ndarray:
+    """The power of two that a count reaches."""
+    return np.frexp(c.astype(np.float64))[1] - 1
 
-    def __init__(self, path: str, shards: int, common: np.ndarray, meta: dict[str, int]) -> None:
-        self.path, self.shards, self.common, self.meta = path, shards, common, meta
-        self.total, self.vocabulary = meta["tokens"], meta["words"]
-        self.d2, self.d1 = discounts([meta[f"pair{k}"] for k in range(1, 5)]), discounts([meta[f"word{k}"] for k in range(1, 5)])
-        self.kinds = max(1, meta["pairs"])
-
-    def words(self, key: np.ndarray) -> dict[str, np.ndarray]:
-        """The columns of the word table for sorted distinct hashes; zeros for unknown ones."""
-        names = ("count", "before", "one", "two", "more")
-        out = {x: np.zeros(len(key), np.int64) for x in names}
-        edge = np.searchsorted(key, np.array([((s << 64) // self.shards) for s in range(1, self.shards)], dtype=np.uint64)) if self.shards > 1 else []
-        edge = [0, *edge, len(key)]
-        for s in range(self.shards):
+
+class Lexicon:
+    """Numbers of words: the more frequent (by powers of two) come first. Names lie in ranges, one folder each."""
+
+    def __init__(self, path: str, naming: Naming, parts: int, starts: dict[int, np.ndarray]) -> None:
+        self.path, self.naming, self.parts, self.starts = path, naming, parts, starts
+
+    def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and counts of sorted distinct names; NONE and 0 for unknown ones."""
+        ids, count, edge = np.zeros(len(key), np.uint32), np.zeros(len(key), np.int64), ranges(key, self.parts)
+        for s in range(self.parts):
             a, b = edge[s], edge[s + 1]
-            if a < b and self.meta.get(f"w{s}"):
-                own = mapped(f"{self.path}/w{s}/key.npy")
+            if a < b and s in self.starts:
+                own, n, rank = (mapped(f"{self.path}/w{s}/{x}.npy") for x in ("key", "count", "rank"))
                 at = np.minimum(np.searchsorted(own, key[a:b]), len(own) - 1)
-                hit = own[at] == key[a:b]
-                for x in names:
-                    out[x][a:b] = np.where(hit, mapped(f"{self.path}/w{s}/{x}.npy")[at], 0)
-        return out
+                hit = np.flatnonzero(own[at] == key[a:b])
+                at = at[hit]
+                count[a + hit] = n[at]
+                ids[a + hit] = self.starts[s][scale(n[at])] + rank[at]
+        return ids, count
 
-    def pairs(self, u: np.ndarray, w: np.ndarray) -> np.ndarray:
-        """Counts of pairs, 0 for unknown ones."""
-        p = pair(u, w)
-        s = shard_of(u, p, self.common, self.shards)
-        s = s.astype(np.uint16) if self.shards < 1 << 16 else s
-        by = np.argsort(s, kind="stable")
-        edge = np.searchsorted(s[by], np.arange(self.shards + 1))
-        out = np.zeros(len(p), np.int64)
-        for k in range(self.shards):
-            own = by[edge[k] : edge[k + 1]]
-            if not len(own) or not self.meta.get(f"p{k}"):
-                continue
-            out[own] = counted_at(f"{self.path}/p{k}", p[own])
-        return out
 
-    def score(self, column: pa.Array) -> tuple[np.ndarray, ...]:
-        """Tokens, known tokens, base score and model score of each text."""
-        w, u, to = tokens(column)
-        key, which = np.unique(np.concatenate([w, u[to[:-1]]]), return_inverse=True)
-        t = self.words(key)
-        which = which[: len(w)]
-        ctx = np.empty_like(which)
-        ctx[1:] = which[:-1]
-        ctx[to[:-1]] = np.searchsorted(key, BEGIN)
-        floor = 1.0 / (self.vocabulary + 1)
-        spread = (self.d1[0] * self.meta["word1"] + self.d1[1] * self.meta["word2"] + self.d1[2] * (self.vocabulary - self.meta["word1"] - self.meta["word2"])) / self.kinds if self.vocabulary else 1.0
-        low = np.maximum(t["before"] - off(t["before"], self.d1), 0) / self.kinds + spread * floor
-        held = np.where(key == BEGIN, self.meta["texts"], np.where(key == END, 0, t["count"]))
-        backoff = np.where(held > 0, (self.d2[0] * t["one"] + self.d2[1] * t["two"] + self.d2[2] * t["more"]) / np.maximum(held, 1), 1.0)
-        c = self.pairs(u, w)
-        p = np.maximum(c - off(c, self.d2), 0) / np.maximum(held, 1)[ctx] + backoff[ctx] * low[which]
-        base = np.log10((t["count"] + 1) / (self.total + self.vocabulary + 1))[which]
-        add = lambda x: np.add.reduceat(x, to[:-1]) if len(to) > 1 else x[:0]
-        return np.diff(to), add((t["count"] > 0)[which].astype(np.int64)), add(base), add(np.log10(p))
-
-
-def build(docs: DataFrame, order: int = 2) -> Model:
-    """Counts the model of (text) rows and writes it into the shared folder. No rows: a model that knows nothing.
-
-    order: tokens in the longest runs that are counted, 2 or 3."""
-    if order not in ORDERS:
-        raise ValueError(f"order must be one of {ORDERS}")
-    spark = docs.sparkSession
-    path = folder(spark, "lm")
-    shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    look = [w for (b,) in [(docs.select("text").limit(LOOK).toArrow(),)] for w in [tokens(b.column("text").combine_chunks())[0]] if b.num_rows]
-    seen, n = np.unique(look[0], return_counts=True) if look else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-    common = np.concatenate([[BEGIN], seen[np.argsort(-n, kind="stable")[:COMMON]]]).astype(np.uint64)
-    if order == 3:
-        by = np.argsort(-n, kind="stable")[:COMMON]
-        return build3(docs, path, shards, np.concatenate([[BEGIN], seen[by[n[by] * 2 * shards > n.sum()]]]).astype(np.uint64))
+def build_lexicon(docs: DataFrame, path: str) -> tuple[Lexicon, dict[str, int], np.ndarray]:
+    """The numbered words, how many tokens, words and texts there are, and the ids of very common words."""
+    spark, naming = docs.sparkSession, Naming()
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
     def counted(batches):
         held, size = [], 0
 
         def flush():
             nonlocal held, size
-            u, w, c = (np.concatenate(x) for x in zip(*held))
-            held, size = [], 0
-            _, at, (c,) = summed(pair(u, w), c)
-            u, w = u[at], w[at]
-            s = shard_of(u, pair(u, w), common, shards)
-            by = np.lexsort((u, s))
-            u, w, c, s = u[by], w[by], c[by], s[by]
-            edge = np.searchsorted(s, np.arange(shards + 1))
-            out = []
-            for k in range(shards):
-                a, b = edge[k], edge[k + 1]
+            key, _, (n,) = summed(*(np.concatenate(x) for x in zip(*held)))
+            held, size, e, out = [], 0, ranges(key, parts), []
+            for s in range(parts):
+                a, b = e[s], e[s + 1]
                 if a < b:
-                    begin = np.flatnonzero(np.concatenate([[True], u[a + 1 : b] != u[a : b - 1]]))
-                    out.append((k, u[a:b][begin].tobytes(), np.diff(np.append(begin, b - a)).astype("<u4").tobytes(), w[a:b].tobytes(), c[a:b].astype("<u4").tobytes()))
-            return pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int32()), *(pa.array([x[j] for x in out], pa.binary()) for j in (1, 2, 3, 4))], names=["shard", "u", "runs", "w", "c"])
+                    out.append((s, int(b - a), squeezed(steps(key[a:b]), n[a:b].astype("<u8"))))
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], kind) for k, kind in enumerate((pa.int32(), pa.int64(), pa.binary()))], names=["part", "n", "body"])
 
         for batch in pieces(batches, most=2 << 20):
-            w, u, _ = tokens(batch.column("text"))
-            _, at, (c,) = summed(pair(u, w), np.ones(len(w), np.int64))
-            held.append((u[at], w[at], c))
-            size += len(at)
+            key, which, _ = tokens(batch.column("text"), naming)
+            held.append((key, np.bincount(which, minlength=len(key)).astype(np.int64)))
+            size += len(key)
             if size >= HELD:
                 yield flush()
         if held:
             yield flush()
 
-    def paired(table: pa.Table) -> pa.Table:
-        """Writes a shard of pairs; passes on what each context and each word gets from it."""
-        k = table.column("shard")[0].as_py()
-        us, ws, cs = [], [], []
-        for u, runs, w, c in zip(*(table.column(x).to_pylist() for x in ("u", "runs", "w", "c"))):
-            us.append(np.repeat(np.frombuffer(u, "<u8"), np.frombuffer(runs, "<u4")))
-            ws.append(np.frombuffer(w, "<u8"))
-            cs.append(np.frombuffer(c, "<u4").astype(np.int64))
-        u, w, c = np.concatenate(us), np.concatenate(ws), np.concatenate(cs)
-        del us, ws, cs
-        p, at, (c,) = summed(pair(u, w), c)
-        u, w = u[at], w[at]
-        store(f"{path}/p{k}", **placed(p), **counts(c))
-        del p
-        of = [int((c == j).sum()) for j in (1, 2, 3, 4)]
-        ctx, _, (one, two, more) = summed(u, (c == 1).astype(np.int64), (c == 2).astype(np.int64), (c > 2).astype(np.int64))
-        word, _, (count, before) = summed(w, c, np.ones(len(w), np.int64))
-        key = np.union1d(ctx, word)
-        col = np.zeros((5, len(key)), np.int64)
-        i, j = np.searchsorted(key, word), np.searchsorted(key, ctx)
-        col[0, i], col[1, i], col[2, j], col[3, j], col[4, j] = count, before, one, two, more
-        cut = np.searchsorted(key, np.array([((s << 64) // shards) for s in range(1, shards)], dtype=np.uint64)) if shards > 1 else []
-        cut = [0, *cut, len(key)]
-        rows = [(s, key[cut[s] : cut[s + 1]].tobytes(), col[:, cut[s] : cut[s + 1]].astype("<u4").tobytes()) for s in range(shards) if cut[s] < cut[s + 1]]
-        names = [f"p{k}", "pairs", *(f"pair{j}" for j in (1, 2, 3, 4))]
-        values = [1, len(c), *of]
-        return pa.table({"shard": pa.array([x[0] for x in rows] + [0] * 6, pa.int32()), "key": pa.array([x[1] for x in rows] + [None] * 6, pa.binary()), "cols": pa.array([x[2] for x in rows] + [None] * 6, pa.binary()), "name": pa.array([None] * len(rows) + names, pa.string()), "n": pa.array([None] * len(rows) + values, pa.int64())})
-
-    def worded(table: pa.Table) -> pa.Table:
-        """Writes a shard of the word table; passes on the few numbers."""
-        out: dict[str, int] = {}
-        keys, cols, k = [], [], table.column("shard")[0].as_py()
-        for key, col, name, n in zip(*(table.column(x).to_pylist() for x in ("key", "cols", "name", "n"))):
-            if name:
-                out[name] = out.get(name, 0) + n
-            else:
-                keys.append(np.frombuffer(key, "<u8"))
-                cols.append(np.frombuffer(col, "<u4").reshape(5, -1))
-        if keys:
-            key, col = np.concatenate(keys), np.concatenate(cols, axis=1).astype(np.int64)
-            key, _, (count, before, one, two, more) = summed(key, *col)
-            store(f"{path}/w{k}", key=key, count=count, **{x: y.astype(np.uint32 if y.max(initial=0) < 1 << 32 else np.int64) for x, y in (("before", before), ("one", one), ("two", two), ("more", more))})
-            out |= {f"w{k}": 1, "tokens": int(count.sum()), "words": int((count > 0).sum())}
-            out |= {f"word{j}": int((before == j).sum()) for j in (1, 2, 3, 4)}
-            out["texts"] = int(count[key == END].sum())
-        return pa.table({"name": pa.array(list(out), pa.string()), "n": pa.array(list(out.values()), pa.int64())})
-
-    pairs = docs.select("text").mapInArrow(counted, "shard int, u binary, runs binary, w binary, c binary")
-    parts = pairs.groupBy("shard").applyInArrow(paired, "shard int, key binary, cols binary, name string, n long")
-    meta = {r[0]: r[1] for r in parts.groupBy("shard").applyInArrow(worded, "name string, n long").groupBy("name").agg(F.sum("n")).collect()}
-    return Model(path, shards, common, {**dict.fromkeys(["pairs", "tokens", "words", "texts", *(f"{x}{j}" for x in ("pair", "word") for j in (1, 2, 3, 4))], 0), **meta})
+    def stored(table: pa.Table) -> pa.Table:
+        k, keys, ns = table.column("part")[0].as_py(), [], []
+        for n, body in zip(table.column("n").to_pylist(), table.column("body").to_pylist()):
+            key, c = expanded(body, n, "<u8", "<u8")
+            keys.append(np.cumsum(key, dtype=np.uint64))
+            ns.append(c.astype(np.int64))
+        key, _, (n,) = summed(np.concatenate(keys), np.concatenate(ns))
+        level, rank = scale(n), np.zeros(len(n), np.uint32)
+        rows = [("tokens", 0, int(n.sum())), ("words", 0, len(n)), ("texts", 0, int(n[key == END].sum()))]
+        for c in np.unique(level).tolist():
+            own = level == c
+            rank[own] = np.arange(own.sum())
+            rows.append(("level", c, int(own.sum())))
+        rows += [("common", int(scale(n[i : i + 1])[0]), int(rank[i])) for i in np.flatnonzero(n > SHARD // 2)]  # few: a shard has one or two
+        store(f"{path}/w{k}", key=key, count=n.astype(np.uint32) if n.max() < 1 << 32 else n, rank=rank)
+        return pa.table({"part": pa.array([k] * len(rows), pa.int32()), "what": [r[0] for r in rows], "a": pa.array([r[1] for r in rows], pa.int64()), "b": pa.array([r[2] for r in rows], pa.int64())})
+
+    rows = docs.select("text").mapInArrow(counted, "part int, n long, body binary").groupBy("part").applyInArrow(stored, "part int, what string, a long, b long").collect()
+    sums = {x: sum(r.b for r in rows if r.what == x) for x in ("tokens", "words", "texts")}
+    starts, at = {r.part: np.zeros(64, np.uint32) for r in rows}, FIRST
+    for r in sorted((r for r in rows if r.what == "level"), key=lambda r: (-r.a, r.part)):
+        starts[r.part][r.a] = at
+        at += r.b
+    common = np.array([BEGIN, *(int(starts[r.part][r.a]) + r.b for r in rows if r.what == "common")], np.uint32)
+    return Lexicon(path, naming, parts, starts), sums, np.sort(common)
 
 
-class Model3(Model):
-    """The model of order 3: a shard holds the runs whose middle token is its own."""
-
-    def __init__(self, path: str, shards: int, common: np.ndarray, meta: dict[str, int]) -> None:
-        super().__init__(path, shards, common, meta)
-        self.d3 = discounts([meta[f"run{k}"] for k in range(1, 5)])
+class Model:
+    """Where the arrays are, and the few numbers that hold for all of them."""
 
-    def coded_at(self, name: str, k: int, q: np.ndarray, width: int) -> np.ndarray:
-        """Rows of figures of sorted or unsorted hashes in a coded table, zeros for unknown ones."""
-        out = np.zeros((len(q), width), np.int64)
-        if len(q) and self.meta.get(f"{name}{k}"):
-            table = f"{self.path}/{name}{k}"
-            found = places(table, q)
-            good = np.flatnonzero(found >= 0)
-            out[good] = mapped(f"{table}/rows.npy")[mapped(f"{table}/code.npy")[found[good]]]
+    def __init__(self, path: str, order: int, shards: int, lexicon: Lexicon, common: np.ndarray, meta: dict[str, int]) -> None:
+        self.path, self.order, self.shards, self.lexicon, self.common, self.meta = path, order, shards, lexicon, common, meta
+        self.total, self.vocabulary = meta["tokens"], meta["words"]
+        self.off = {k: discounts([meta.get(f"level{k}-{j}", 0) for j in range(1, 5)]) for k in range(1, order + 1)}
+        self.kinds = max(1, meta.get("pairs", 0))
+
+    def figures(self, ids: np.ndarray) -> np.ndarray:
+        """before, total, one, two, more of words by their ids."""
+        out, part = np.zeros((len(ids), 5), np.int64), ids % self.shards
+        for k in np.unique(part).tolist():
+            if there(f"{self.path}/f{k}", "code"):
+                own = np.flatnonzero(part == k)
+                out[own] = mapped(f"{self.path}/f{k}/rows.npy")[mapped(f"{self.path}/f{k}/code.npy")[ids[own] // self.shards]]
         return out
 
-    def words(self, key: np.ndarray) -> np.ndarray:
-        """count, before, total, one, two, more of sorted distinct hashes; zeros for unknown ones."""
-        out, edge = np.zeros((len(key), 6), np.int64), ranges(key, self.shards)
+    def level(self, k: int, gram: np.ndarray, ctx: np.ndarray, dealt: np.ndarray, by: np.ndarray, edge: np.ndarray, known: np.ndarray, found: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Figures of the contexts that may be known and counts of the runs of length k that may be found, shard by shard."""
+        n, m = np.zeros(len(gram), np.int64), np.zeros((len(gram), 4), np.int64)
+        if k > 2:
+            far = np.flatnonzero(known & dealt)
+            far = far[np.argsort(ctx[far])]
+            cut = ranges(ctx[far], self.shards)
+            for s in range(self.shards):
+                own = by[edge[s] : edge[s + 1]]
+                for name, own in (("c", own[known[own] & ~dealt[own]]), ("q", far[cut[s] : cut[s + 1]])):
+                    if len(own) and there(table := f"{self.path}/{name}{k}-{s}"):
+                        m[own] = figures_at(table, ctx[own])
+            found = found & (m[:, 0] > 0)
         for s in range(self.shards):
-            a, b = edge[s], edge[s + 1]
-            if a < b and self.meta.get(f"w{s}"):
-                own, code, rows = (mapped(f"{self.path}/w{s}/{x}.npy") for x in ("key", "code", "rows"))
-                at = np.minimum(np.searchsorted(own, key[a:b]), len(own) - 1)
-                out[a:b] = np.where((own[at] == key[a:b])[:, None], rows[code[at]], 0)
-        return out
+            own = by[edge[s] : edge[s + 1]]
+            own = own[found[own]]
+            if len(own) and there(table := f"{self.path}/g{k}-{s}"):
+                n[own] = counted_at(table, gram[own])
+        return n, m
 
     def score(self, column: pa.Array) -> tuple[np.ndarray, ...]:
-        w, u, to = tokens(column)
-        x, first = before_that(u, to), np.zeros(len(w), bool)
-        first[to[:-1]] = True
-        key, which = np.unique(np.concatenate([w, u[to[:-1]]]), return_inverse=True)
-        t = self.words(key)
-        count, seen, total, one, two, more = t.T
-        which = which[: len(w)]
-        ctx = np.empty_like(which)
-        ctx[1:] = which[:-1]
-        ctx[to[:-1]] = np.searchsorted(key, BEGIN)
-        m, v = self.meta, self.vocabulary
-        spread = (self.d1[0] * m["word1"] + self.d1[1] * m["word2"] + self.d1[2] * (v - m["word1"] - m["word2"])) / self.kinds if v else 1.0
-        low = np.maximum(seen - off(seen, self.d1), 0) / self.kinds + spread / (v + 1)
-        left = np.where(total > 0, (self.d2[0] * one + self.d2[1] * two + self.d2[2] * more) / np.maximum(total, 1), 1.0)
-        # counts of runs, of pairs and figures of contexts, shard by shard
-        p, h = pair(u, w), pair(x, u)
-        dealt = np.isin(u, self.common)
-        shard = np.where(dealt, p, mix(u + np.uint64(7))) % np.uint64(self.shards)
-        small = np.uint16 if self.shards <= WIDE else np.int64
-        by = np.argsort(shard.astype(small), kind="stable")
-        edge = np.searchsorted(shard[by], np.arange(self.shards + 1, dtype=np.uint64))
-        a, figures, c = np.zeros(len(w), np.int64), np.zeros((len(w), 4), np.int64), np.zeros(len(w), np.int64)
-        far = np.flatnonzero(dealt & ~first)
-        far = far[np.argsort(h[far])]
-        cut = ranges(h[far], self.shards)
-        for k in range(self.shards):
-            own = by[edge[k] : edge[k + 1]]
-            near = own[~dealt[own] & ~first[own]]
-            figures[near] = self.coded_at("x", k, h[near], 4)
-            near = far[cut[k] : cut[k + 1]]
-            figures[near] = self.coded_at("q", k, h[near], 4)
-            if len(own) and m.get(f"p{k}"):
-                a[own] = counted_at(f"{self.path}/p{k}", p[own])
-        for k in range(self.shards):
-            own = by[edge[k] : edge[k + 1]]
-            own = own[(figures[own, 0] > 0) & (a[own] > 0)]  # a run is known only where its parts are
-            if len(own) and m.get(f"t{k}"):
-                c[own] = counted_at(f"{self.path}/t{k}", triple(x[own], p[own]))
-        two_of = np.maximum(a - off(a, self.d2), 0) / np.maximum(total, 1)[ctx] + left[ctx] * low[which]
-        n = figures[:, 0]
-        rest = np.where(n > 0, (figures[:, 1:] @ np.array(self.d3)) / np.maximum(n, 1), 1.0)
-        prob = np.maximum(c - off(c, self.d3), 0) / np.maximum(n, 1) + rest * two_of
+        """Tokens, known tokens, base score and model score of each text."""
+        key, which, to = tokens(column, self.lexicon.naming)
+        ids, count = self.lexicon.find(key)
+        v, meta, d = self.vocabulary, self.meta, self.off
+        cols = columns(ids[which], to, self.order)
+        u, w = cols[:2]
+        # a context has the figures of its own id; a word that is not known has none
+        own, at = np.unique(np.concatenate([ids, np.array([BEGIN], np.uint32)]), return_inverse=True)
+        t = self.figures(own)
+        seen, total, one, two, more = t.T
+        wi, ui = at[: len(key)][which], np.empty(len(w), np.int64)
+        ui[1:] = wi[:-1]
+        ui[to[:-1]] = at[-1]
+        spread = (d[1][0] * meta.get("level1-1", 0) + d[1][1] * meta.get("level1-2", 0) + d[1][2] * (v - meta.get("level1-1", 0) - meta.get("level1-2", 0))) / self.kinds if v else 1.0
+        prob = (np.maximum(seen - off(seen, d[1]), 0) / self.kinds + spread / (v + 1))[wi]
+        # runs, shard by shard
+        gram, ctx = pair(u, w), context(u)
+        shard, dealt = shard_of(u, gram, self.common, self.shards), np.isin(u, self.common)
+        by = np.argsort(shard.astype(np.uint16 if self.shards <= WIDE else np.int64), kind="stable")
+        edge = np.searchsorted(shard[by], np.arange(self.shards + 1))
+        known = u != NONE
+        n, _ = self.level(2, gram, ctx, dealt, by, edge, known, known & (w != NONE))
+        left = np.where(total > 0, (d[2][0] * one + d[2][1] * two + d[2][2] * more) / np.maximum(total, 1), 1.0)
+        prob = np.maximum(n - off(n, d[2]), 0) / np.maximum(total, 1)[ui] + left[ui] * prob
+        for k in range(3, self.order + 1):
+            x = cols[k - 1]
+            gram, ctx, known = longer(gram, x), longer(ctx, x), known & (x != NONE)
+            n, m = self.level(k, gram, ctx, dealt, by, edge, known, known & (n > 0))  # a run is found only where its ending is
+            all_ = m[:, 0]
+            rest = np.where(all_ > 0, (m[:, 1:] @ np.array(d[k])) / np.maximum(all_, 1), 1.0)
+            prob = np.maximum(n - off(n, d[k]), 0) / np.maximum(all_, 1) + rest * prob
         base = np.log10((count + 1) / (self.total + v + 1))[which]
         add = lambda y: np.add.reduceat(y, to[:-1]) if len(to) > 1 else y[:0]
         return np.diff(to), add((count > 0)[which].astype(np.int64)), add(base), add(np.log10(prob))
 
 
-def build3(docs: DataFrame, path: str, shards: int, common: np.ndarray) -> Model3:
-    """build() of order 3. Runs are dealt by their middle token, which both their context and their end share; runs
-    around a very common token by their last two, so that what their contexts get from each shard is summed up after."""
+def build(docs: DataFrame, order: int = 3) -> Model:
+    """Counts the model of (text) rows and writes it into the shared folder. No rows: a model that knows nothing.
+
+    order: tokens in the longest runs that are counted, 2 at least. The number of parts follows the tokens."""
+    if order < 2:
+        raise ValueError("order must be 2 or more")
+    path = folder(docs.sparkSession, "lm")
+    lexicon, sums, common = build_lexicon(docs, path)
+    shards, size = max(1, -(-sums["tokens"] // SHARD)), sums["words"] + FIRST
 
     def counted(batches):
-        held, size = [], 0
+        held, kept = [], 0
 
         def flush():
-            nonlocal held, size
-            w, u, x = (np.concatenate(y) for y in zip(*held))
-            held, size = [], 0
-            ub = np.flatnonzero(np.concatenate([[True], u[1:] != w[:-1]]))
-            xb = np.flatnonzero(np.concatenate([[True], x[1:] != u[:-1]]))
-            key, at = np.unique(np.concatenate([w, u[ub], x[xb]]), return_inverse=True)
-            wi = at[: len(w)].astype(np.uint64)
-            ui, xi = np.empty_like(wi), np.empty_like(wi)
-            ui[1:] = wi[:-1]
-            ui[ub] = at[len(w) : len(w) + len(ub)]
-            xi[1:] = ui[:-1]
-            xi[xb] = at[len(w) + len(ub) :]
-            b = np.uint64(21)
-            run = np.sort((ui << b + b) | (wi << b) | xi)
-            begin = np.flatnonzero(np.concatenate([[True], run[1:] != run[:-1]]))
-            c, run = np.diff(np.append(begin, len(run))), run[begin]
-            low = np.uint64((1 << 21) - 1)
-            ui, wi, xi = (run >> b + b).astype(np.int64), (run >> b & low).astype(np.int64), (run & low).astype(np.int64)
-            s = shard_of(key[ui], pair(key[ui], key[wi]), common, shards)
+            nonlocal held, kept
+            used = np.unique(np.concatenate([ids for ids, _ in held]))
+            cols = [np.concatenate(c) for c in zip(*([np.searchsorted(used, ids).astype(np.uint32)[c] for c in part] for ids, part in held))]
+            held, kept = [], 0
+            cols, n = sorted_rows(cols)
+            cols = [used[c] for c in cols]
+            s = shard_of(cols[0], pair(cols[0], cols[1]), common, shards)
             by = np.argsort(s.astype(np.uint16) if shards <= WIDE else s, kind="stable")
-            ui, wi, xi, c = ui[by], wi[by], xi[by], c[by].astype("<u4")
-            edge = np.searchsorted(s[by], np.arange(shards + 1))
-            out = []
+            cols, n = [c[by] for c in cols], n[by].astype("<u4")
+            edge, out = np.searchsorted(s[by], np.arange(shards + 1)), []
             for k in range(shards):
                 i, j = edge[k], edge[k + 1]
                 if i < j:
-                    n = j - i
-                    used, own = np.unique(np.concatenate([ui[i:j], wi[i:j], xi[i:j]]), return_inverse=True)
-                    own = own.astype("<u2" if len(used) <= WIDE else "<u4")
-                    uo, wo = (np.diff(y, prepend=y[:1] * 0) for y in (own[:n], own[n : 2 * n]))
-                    out.append((k, n, key[used].tobytes(), squeezed(uo, wo, own[2 * n :], c[i:j])))
-            return pa.RecordBatch.from_arrays([pa.array([y[0] for y in out], pa.int32()), pa.array([y[1] for y in out], pa.int64()), pa.array([y[2] for y in out], pa.binary()), pa.array([y[3] for y in out], pa.binary())], names=["shard", "n", "words", "body"])
+                    out.append((k, int(j - i), squeezed(steps(cols[0][i:j]), steps(cols[1][i:j]), *(c[i:j] for c in cols[2:]), n[i:j])))
+            return pa.RecordBatch.from_arrays([pa.array([y[x] for y in out], kind) for x, kind in enumerate((pa.int32(), pa.int64(), pa.binary()))], names=["shard", "n", "body"])
 
         most = HELD // 2
         for batch in pieces(batches, most=2 << 20):
-            w, u, to = tokens(batch.column("text"))
-            x = before_that(u, to)
-            for i in range(0, len(w), most):
-                part = w[i : i + most], u[i : i + most], x[i : i + most]
-                if size + len(part[0]) > 2 * most:
+            key, which, to = tokens(batch.column("text"), lexicon.naming)
+            ids = np.concatenate([np.array([NONE, BEGIN], np.uint32), lexicon.find(key)[0]])
+            cols = columns((which + 2).astype(np.uint32), to, order)
+            for i in range(0, len(which), most):
+                part = [c[i : i + most] for c in cols]
+                if kept + len(part[0]) > HELD:
                     yield flush()
-                held.append(part)
-                size += len(part[0])
+                held.append((ids, part))
+                kept += len(part[0])
         if held:
             yield flush()
 
-    out_fields = "shard int, kind string, key binary, cols binary, name string, n long"
+    out_fields = "shard int, kind int, n long, body binary, name string, value long"
 
     def passed(rows: list[tuple], few: dict[str, int]) -> pa.Table:
-        z = [*rows, *((0, None, None, None, name, n) for name, n in few.items())]
-        kinds = (pa.int32(), pa.string(), pa.binary(), pa.binary(), pa.string(), pa.int64())
-        return pa.table({name: pa.array([r[j] for r in z], kind) for j, (name, kind) in enumerate(zip(("shard", "kind", "key", "cols", "name", "n"), kinds))})
-
-    def cut(kind: str, key: np.ndarray, *cols: np.ndarray) -> list[tuple]:
-        e = ranges(key, shards)
-        return [(s, kind, key[e[s] : e[s + 1]].tobytes(), squeezed(*(y[e[s] : e[s + 1]].astype("<u4") for y in cols)), None, None) for s in range(shards) if e[s] < e[s + 1]]
+        z = [*((s, kind, n, body, None, None) for s, kind, n, body in rows), *((0, None, None, None, name, n) for name, n in few.items())]
+        kinds = (pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.string(), pa.int64())
+        return pa.table({name: pa.array([r[j] for r in z], kind) for j, (name, kind) in enumerate(zip(("shard", "kind", "n", "body", "name", "value"), kinds))})
 
     def figures(key: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
         """Of each context: the sum of counts and how many are one, two and more."""
         of, _, sums = summed(key, c, (c == 1).astype(np.int64), (c == 2).astype(np.int64), (c > 2).astype(np.int64))
         return of, sums
 
-    def joined(table: pa.Table) -> pa.Table:
-        """Writes a shard of runs, pairs and contexts; passes on what common contexts and words get from it."""
-        k, parts = table.column("shard")[0].as_py(), []
-        for n, words, body in zip(*(table.column(y).to_pylist() for y in ("n", "words", "body"))):
-            key = np.frombuffer(words, "<u8")
-            kind = "<u2" if len(key) <= WIDE else "<u4"
-            uo, wo, xo, c = expanded(body, n, kind, kind, kind, "<u4")
-            parts.append((key[np.cumsum(uo, dtype=kind)], key[np.cumsum(wo, dtype=kind)], key[xo], c))
-        u, w, x, c = (np.concatenate(y) for y in zip(*parts))
+    def derived(table: pa.Table) -> pa.Table:
+        """Writes a shard of all levels; passes on what words and the contexts of common words get from it."""
+        shard, parts = table.column("shard")[0].as_py(), []
+        for n, body in zip(table.column("n").to_pylist(), table.column("body").to_pylist()):
+            u, w, *x, c = expanded(body, n, *["<u4"] * (order + 1))
+            parts.append([np.cumsum(u, dtype="<u4"), np.cumsum(w, dtype="<u4"), *x, c.astype(np.int64)])
+        del table
+        *cols, c = (np.concatenate(y) for y in zip(*parts))
         del parts
-        t, at, (c,) = summed(triple(x, pair(u, w)), c.astype(np.int64))
-        u, w, x = u[at], w[at], x[at]
-        few: dict[str, int] = {}
-        run = u != BEGIN  # the first token of a text has no run, only a pair
-        if run.any():
-            store(f"{path}/t{k}", **placed(t[run]), **counts(c[run]))
-            few |= {f"t{k}": 1, **{f"run{j}": int((c[run] == j).sum()) for j in (1, 2, 3, 4)}}
-        del t
-        dealt = np.isin(u, common)
-        here = run & ~dealt
-        if here.any():
-            h, sums = figures(pair(x[here], u[here]), c[here])
-            store(f"{path}/x{k}", **placed(h), **coded(*sums))
-            few[f"x{k}"] = 1
-        rows = cut("context", h[0], *h[1]) if (h := figures(pair(x[run & dealt], u[run & dealt]), c[run & dealt])) and len(h[0]) else []
-        p, at, (a,) = summed(pair(u, w), np.where(run, 1, c))
-        store(f"{path}/p{k}", **placed(p), **counts(a))
-        few |= {f"p{k}": 1, "pairs": len(p), **{f"pair{j}": int((a == j).sum()) for j in (1, 2, 3, 4)}}
-        word, _, (count,) = summed(w, c)
-        u, w = u[at], w[at]
-        _, _, (seen,) = summed(w, np.ones(len(w), np.int64))
-        of, sums = figures(u, a)
-        key = np.union1d(of, word)
-        col = np.zeros((6, len(key)), np.int64)
-        i, j = np.searchsorted(key, word), np.searchsorted(key, of)
-        col[0, i], col[1, i] = count, seen
-        col[2:, j] = sums
-        return passed(rows + cut("word", key, *col), few)
+        used, cols[0] = np.unique(cols[0], return_inverse=True)
+        cols, a = sorted_rows(cols, c)
+        cols[0] = used[cols[0]]
+        size_of = sum((x != NONE).astype(np.int8) for x in cols)  # tokens of a run; shorter ones start at the beginning of a text
+        few, rows = {}, []
+        for k in range(order, 1, -1):
+            if k < order:
+                begin = heads(*cols[:k])
+                a = np.add.reduceat(np.where(size_of > k, 1, a), begin)
+                cols, size_of = [x[begin] for x in cols[:k]], np.minimum(size_of[begin], k)
+            own = np.flatnonzero(size_of == k)
+            u, w, *x = (y[own] for y in cols)
+            n = a[own]
+            if not len(own):
+                continue
+            few |= {f"level{k}-{j}": int((n == j).sum()) for j in (1, 2, 3, 4)}
+            gram, ctx = pair(u, w), context(u)
+            for y in x:
+                gram, ctx = longer(gram, y), longer(ctx, y)
+            by = np.argsort(gram)
+            store(f"{path}/g{k}-{shard}", **placed(gram[by]), **counts(n[by]))
+            del gram, by
+            if k > 2:
+                far = np.isin(u, common)
+                if not far.all():
+                    h, sums = figures(ctx[~far], n[~far])
+                    store(f"{path}/c{k}-{shard}", **placed(h), **coded(*sums))
+                if far.any():
+                    h, sums = figures(ctx[far], n[far])
+                    e = ranges(h, shards)
+                    rows += [(s, k, int(e[s + 1] - e[s]), squeezed(steps(h[e[s] : e[s + 1]]), *(y[e[s] : e[s + 1]].astype("<u4") for y in sums))) for s in range(shards) if e[s] < e[s + 1]]
+            else:
+                few["pairs"] = len(n)
+                before, _, (seen,) = summed(w, np.ones(len(w), np.int64))
+                of, sums = figures(u, n)
+                key = np.union1d(before, of)
+                col = np.zeros((5, len(key)), np.int64)
+                col[0, np.searchsorted(key, before)] = seen
+                col[1:, np.searchsorted(key, of)] = sums
+                by = np.argsort(key % shards, kind="stable")
+                key, col = key[by], col[:, by].astype("<u4")
+                e = np.searchsorted(key % shards, np.arange(shards + 1))
+                rows += [(s, 1, int(e[s + 1] - e[s]), squeezed(steps(key[e[s] : e[s + 1]] // np.uint32(shards)), *(y[e[s] : e[s + 1]] for y in col))) for s in range(shards) if e[s] < e[s + 1]]
+        return passed(rows, few)
 
     def ended(table: pa.Table) -> pa.Table:
-        """Writes a shard of the word table and of common contexts; passes on the few numbers."""
+        """Writes a part of the figures of words and of the contexts of common words; passes on the few numbers."""
         out: dict[str, int] = {}
-        keys, cols, k = {"word": [], "context": []}, {"word": [], "context": []}, table.column("shard")[0].as_py()
-        for kind, key, col, name, n in zip(*(table.column(y).to_pylist() for y in ("kind", "key", "cols", "name", "n"))):
+        held: dict[int, list] = {}
+        shard = table.column("shard")[0].as_py()
+        for kind, n, body, name, value in zip(*(table.column(y).to_pylist() for y in ("kind", "n", "body", "name", "value"))):
             if name:
-                out[name] = out.get(name, 0) + n
+                out[name] = out.get(name, 0) + value
+            else:
+                held.setdefault(kind, []).append(expanded(body, n, *(["<u4"] * 6 if kind == 1 else ["<u8", *["<u4"] * 4])))
+        for kind, parts in held.items():
+            key = np.concatenate([np.cumsum(p[0], dtype=p[0].dtype) for p in parts])
+            key, _, sums = summed(key, *(np.concatenate([p[j] for p in parts]).astype(np.int64) for j in range(1, len(parts[0]))))
+            if kind == 1:  # ids are dense: a row for each of this part's, whether it has figures or not
+                rows = np.zeros((5, -(-(size - shard) // shards)), np.int64)
+                rows[:, key] = sums
+                store(f"{path}/f{shard}", **coded(*rows))
+                out |= {f"level1-{j}": int((sums[0] == j).sum()) for j in (1, 2, 3, 4)}
             else:
-                keys[kind].append(np.frombuffer(key, "<u8"))
-                cols[kind].append(np.stack(expanded(col, len(keys[kind][-1]), *["<u4"] * (6 if kind == "word" else 4))))
-        if keys["context"]:
-            key, _, sums = summed(np.concatenate(keys["context"]), *np.concatenate(cols.pop("context"), axis=1).astype(np.int64))
-            store(f"{path}/q{k}", **placed(key), **coded(*sums))
-            out[f"q{k}"] = 1
-        if keys["word"]:
-            key, _, sums = summed(np.concatenate(keys["word"]), *np.concatenate(cols["word"], axis=1).astype(np.int64))
-            count, seen = sums[:2]
-            store(f"{path}/w{k}", key=key, **coded(*sums))
-            out |= {f"w{k}": 1, "tokens": int(count.sum()), "words": int((count > 0).sum()), "texts": int(count[key == END].sum())}
-            out |= {f"word{j}": int((seen == j).sum()) for j in (1, 2, 3, 4)}
+                store(f"{path}/q{kind}-{shard}", **placed(key), **coded(*sums))
         return pa.table({"name": pa.array(list(out), pa.string()), "n": pa.array(list(out.values()), pa.int64())})
 
-    runs = docs.select("text").mapInArrow(counted, "shard int, n long, words binary, body binary")
-    parts = runs.groupBy("shard").applyInArrow(joined, out_fields)
+    runs = docs.select("text").mapInArrow(counted, "shard int, n long, body binary")
+    parts = runs.groupBy("shard").applyInArrow(derived, out_fields)
     meta = {r[0]: r[1] for r in parts.groupBy("shard").applyInArrow(ended, "name string, n long").groupBy("name").agg(F.sum("n")).collect()}
-    return Model3(path, shards, common, {**dict.fromkeys(["pairs", "tokens", "words", "texts", *(f"{y}{j}" for y in ("run", "pair", "word") for j in (1, 2, 3, 4))], 0), **meta})
+    return Model(path, order, shards, lexicon, common, {**sums, **meta})
 
 
 def held_out(doc_id: str = "doc_id", modulus: int = 7, remainder: int = 2):
@@ -595,7 +581,7 @@ def held_out(doc_id: str = "doc_id", modulus: int = 7, remainder: int = 2):
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % modulus == remainder
 
 
-def score_texts(docs: DataFrame, model: Model | None = None, id_col: str = "doc_id", text_col: str = "text", order: int = 2) -> DataFrame:
+def score_texts(docs: DataFrame, model: Model | None = None, id_col: str = "doc_id", text_col: str = "text", order: int = 3) -> DataFrame:
     """One row per row of `docs`: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity.
 
     Tokens are words, A-Z lower-cased, and one end. Without a model, one of this order is built of the rows that are not held out.
