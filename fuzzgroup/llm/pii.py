@@ -84,7 +84,7 @@ def order(span: tuple[int, int, str]) -> tuple:
 # -- candidates ------------------------------------------------------------------------------------------
 
 GENERATORS = [
-    ("email", re.compile(r"(?<![\w.+-])[A-Za-z0-9][\w.+-]{0,63}\s?(?:@|\(at\)|\[at\]|\sat\s)\s?[A-Za-z0-9-]{1,63}(?:\s?(?:\.|\(dot\)|\[dot\]|\sdot\s)\s?[A-Za-z0-9-]{1,63}){1,4}"), "@ (at) [at] dot"),
+    ("email", re.compile(r"(?<![\w.+-])[A-Za-z0-9][\w.+-]*+(?:\s?(?:@|\(at\)|\[at\])\s?|\sat\s)[A-Za-z0-9-]++(?:(?:\.|\s?(?:\(dot\)|\[dot\])\s?|\sdot\s)[A-Za-z0-9-]++)++"), "@ (at) [at] dot"),
     ("phone", re.compile(r"(?<![\w.+-])\(?[0-9]{2,5}\)?(?:[ ./-]?\(?[0-9]{2,5}\)?){2,4}(?![\w-])"), ""),
     ("card", re.compile(r"(?<![\w.-])[0-9](?:[ ./-]?[0-9]){11,18}(?![\w-])"), ""),
     ("national_id", re.compile(r"(?<![\w-])[0-9]{3}[- ][0-9]{2}[- ][0-9]{4}(?![\w-])"), ""),

@@ -16,13 +16,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import load
+from .common import checkpoint, load
 
-#: Queries scored in one pass over the candidates: the bound of what a pass broadcasts.
-QUERY_BLOCK = 4096
+#: Queries scored in one pass over the candidates: the bound of what a pass broadcasts. With ROWS it bounds the scores that a task holds.
+QUERY_BLOCK = 16_384
 #: Bins of a refining round, and rows over k that may be left when refining stops.
 BINS, SLACK = 512, 32
-ROWS = 2048
+ROWS = 512
 TOP = np.iinfo(np.int64)
 
 
@@ -150,7 +150,10 @@ def select_block(rows: DataFrame, ids: np.ndarray, mat: np.ndarray, k: int, scal
             yield pa.RecordBatch.from_arrays([pa.array(qids[best[0]]), pa.array(best[1]), pa.array(best[2])], names=["query_id", "vec_id", "score"])
 
     by = Window.partitionBy("query_id").orderBy(F.col("score").desc(), F.col("vec_id"))
-    return rows.mapInArrow(kept, "query_id long, vec_id long, score long").withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    best = rows.mapInArrow(kept, "query_id long, vec_id long, score long").withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
+    out = checkpoint(best.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score"))
+    held.destroy()
+    return out
 
 
 def exact_top_k(vectors: DataFrame, queries: DataFrame | None = None, k: int = 10, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 1024.0) -> DataFrame:

@@ -3,7 +3,8 @@
 Categories are predicted one after the other. Each has a logistic model over the presence of words, found by hash,
 and over the probabilities of the categories before it. In training those probabilities are out-of-fold: each comes
 from a model that has not seen the text. The tables label toxicity as a whole, so the first categories learn from
-weak labels (a toxic text that holds a word of the category) and the last one, `toxic`, from the label itself.
+weak labels that the labelled texts themselves give, in whatever language: a toxic text is `marked` if it holds a word that hardly any clean text
+holds, and `severe` if it holds several. The last one, `toxic`, learns from the label itself.
 """
 
 from __future__ import annotations
@@ -17,12 +18,9 @@ from pyspark.sql import DataFrame
 from .common import Naming, load, pieces, small_batches, text_buffer, texts, word_spans
 from .labelled import sample
 
-#: Words that mark the weak labels of the categories.
-CATEGORIES = {
-    "insult": ("idiot", "moron", "loser", "clown", "fool", "jerk", "imbecile", "dimwit", "scum", "trash"),
-    "contempt": ("stupid", "pathetic", "worthless", "disgusting", "useless", "dumb", "ridiculous", "vile"),
-}
-CHAIN = (*CATEGORIES, "toxic")
+CHAIN = ("marked", "severe", "toxic")
+#: A word marks if so large a share of the texts that hold it is toxic, at most MARKS words do, and a severe text holds SEVERE of them.
+PURE, MARKS, SEVERE = 0.95, 256, 3
 #: Labelled rows looked at, words kept, texts that must hold a word, folds, steps, penalty, and the rejecting probability.
 ROWS, WORDS, SUPPORT, FOLDS, STEPS, PENALTY, REJECT = 6000, 1024, 5, 5, 120, 1e-3, 0.35
 #: Bytes of the beginnings of longer words that count as words too.
@@ -48,12 +46,6 @@ def presence(column: pa.Array) -> tuple[np.ndarray, np.ndarray, int]:
     return np.concatenate(docs), np.concatenate(found), len(offs) - 1
 
 
-def hashes(words: tuple[str, ...]) -> np.ndarray:
-    raw = "".join(words).encode()
-    ends = np.cumsum([len(w) for w in words])
-    return np.sort(NAMES.words(np.frombuffer(raw, np.uint8), ends - [len(w) for w in words], ends))
-
-
 def slices(column: pa.Array) -> Iterator[pa.Array]:
     """A column in parts of a few MB, as the driver fits the chain on little memory."""
     for part in pieces(iter([pa.RecordBatch.from_arrays([column], names=["text"])]), most=2 << 20):
@@ -121,11 +113,14 @@ class Chain:
         odds[held < SUPPORT] = 0
         best = np.argsort(-np.abs(odds), kind="stable")[:WORDS]
         known = np.sort(word[best[odds[best] != 0]])
+        pure = np.flatnonzero((held >= SUPPORT) & (bad >= PURE * held))
+        marks = matrix(column, np.sort(word[pure[np.argsort(-bad[pure], kind="stable")[:MARKS]]])).sum(1)
+        weak = {"marked": marks >= 1, "severe": marks >= SEVERE}
         x, links = matrix(column, known), []
         earlier = np.zeros((n, 0), np.float32)
         fold = np.random.default_rng(1).permutation(n) % FOLDS
         for name in CHAIN:
-            y = toxic * (matrix(column, hashes(CATEGORIES[name])).any(1) if name in CATEGORIES else 1)
+            y = toxic * weak.get(name, 1)
             full = np.hstack([x, earlier])
             out = np.zeros(n)
             for k in range(FOLDS):

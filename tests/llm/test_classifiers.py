@@ -41,11 +41,11 @@ def test_quality_gradients():
 
 
 def test_odd_texts(spark):
-    docs = spark.createDataFrame([(1, None, 0), (None, "x", 0), (2, "", 0), (3, "word " * 30_000, 0), (3, "word " * 30_000, 0)], "doc_id long, text string, score int")
+    docs = spark.createDataFrame([(1, None, 0), (None, "x", 0), (2, "", 0), (3, "word " * 30_000, 0), (3, "word " * 30_000, 0), (4, "long é " * 700_000, 0)], "doc_id long, text string, score int")
     labels = spark.createDataFrame([(3, None, 1), (2, 1, None)], "doc_id long, quality int, toxic int")
     out = quality.score_quality(docs, quality.fit_quality(docs, labels)).collect()
-    assert len(out) == 5 and all(0 <= r.score <= 1 for r in out)
-    assert toxicity.score_toxicity(docs, toxicity.fit_toxicity(docs, labels)).count() == 5
+    assert len(out) == 6 and all(0 <= r.score <= 1 for r in out)
+    assert toxicity.score_toxicity(docs, toxicity.fit_toxicity(docs, labels)).count() == 6
     none = docs.limit(0)
     assert quality.score_quality(none, quality.Network()).count() == 0
     assert toxicity.score_toxicity(none, toxicity.fit_toxicity(none, labels.limit(0))).count() == 0
@@ -56,8 +56,13 @@ def test_toxicity(spark):
     docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
     fold = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 0
     chain = toxicity.fit_toxicity(docs, labels.where(~fold))
-    got = toxicity.score_toxicity(docs.where(fold & (F.col("lang") == "en")), chain).join(labels, "doc_id").collect()
-    assert np.mean([r.toxic for r in got if r.toxic is not None and r[-1] == 0]) < 0.01
+    scored = toxicity.score_toxicity(docs.where(fold), chain).withColumnRenamed("toxic", "rejected")
+    got = scored.join(labels, "doc_id").join(docs.select("doc_id", "lang"), "doc_id").where("toxic is not null").collect()
+    for lang in sorted({r.lang for r in got}):
+        bad, good = ([r.rejected for r in got if r.lang == lang and r.toxic == k] for k in (1, 0))
+        assert len(good) > 100 and np.mean(good) < 0.01, lang
+        assert not bad or np.mean(bad) > 0.8, (lang, len(bad))  # some 25 texts a language
+    assert np.mean([r.rejected for r in got if r.toxic == 1]) > 0.9
     assert len(chain.links) == len(toxicity.CHAIN)
     # each later link sees the probabilities of the earlier ones
     assert [len(w) - len(chain.known) - 1 for w in chain.links] == [0, 1, 2]

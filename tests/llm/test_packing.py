@@ -48,8 +48,32 @@ def test_every_id_in_one_piece(spark, small):
         own = sorted(by_doc[r.doc_id], key=lambda x: x.start)
         assert b"".join(x.ids for x in own) == np.array(ids, "<u4").tobytes()
         assert {x.doc_tokens for x in own} == {len(ids)}
-    costs = [sum(r.length + r.length**2 / 1024 for r in own) for own in seqs.values() if sum(r.length for r in own) == 2048]
-    assert min(costs) > 0
+
+
+def test_cost_is_balanced():
+    """Sequences of a pool cost nearly alike, and far more so than if pieces were put in as they come."""
+    rng = np.random.default_rng(3)
+    sizes = rng.integers(1, 1024, 4000)
+    room = packing.capacities(int(sizes.sum()), 2048)
+
+    def costs(out):
+        total = np.zeros(len(room))
+        for _, _, n, to, _ in out:
+            total[to] += n + n * n / 1024
+        return total[room == 2048]
+
+    def in_order():
+        to, left = 0, int(room[0])
+        for item, n in enumerate(sizes.tolist()):
+            while n:
+                put = min(n, left)
+                yield item, 0, put, to, 0
+                n, left = n - put, left - put
+                if not left and to + 1 < len(room):
+                    to, left = to + 1, int(room[to + 1])
+
+    balanced, plain = costs(packing.assign(sizes, room)), costs(in_order())
+    assert balanced.std() < 0.5 * plain.std() and balanced.max() < plain.max()
 
 
 def test_no_rows(spark):

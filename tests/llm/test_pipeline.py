@@ -1,7 +1,10 @@
 import importlib
 
+import numpy as np
+from tokenizers import Tokenizer
+
 import corpus_pipeline as p
-from fuzzgroup.llm import pii, toxicity
+from fuzzgroup.llm import bpe, packing, pii, toxicity
 from tests.llm.test_exact_dedup import lower
 from tests.llm.test_jaccard_join import classes
 
@@ -38,18 +41,30 @@ def test_every_stage_against_plain_code(spark, small, tmp_path):
         s = r["text"] or ""
         base = pii.base_spans(s)
         spans = sorted([*base, *pii.judge().added(s, base)])
-        for a, b, k in reversed(spans):
-            if not any(x < b and a < y for x, y, _ in spans if (x, y) != (a, b)):
-                s = s[:a] + f"<{k.upper()}>" + s[b:]
+        joint = []  # spans that overlap go together, under the kind of the first
+        for a, b, k in sorted(spans, key=pii.order):
+            if joint and a < joint[-1][1]:
+                joint[-1][1] = max(joint[-1][1], b)
+            else:
+                joint.append([a, b, k])
+        for a, b, k in reversed(joint):
+            s = s[:a] + f"<{k.upper()}>" + s[b:]
         r["clean"] = s
     now_rows = {r.doc_id: r for r in p.redact_personal(spark, now, small).collect()}
     assert set(now_rows) == {r["doc_id"] for r in want}
     for r in want:
         got = now_rows[r["doc_id"]]
-        assert got.n_chars == len(got.text)
+        assert got.n_chars == len(got.text) and got.text == r["clean"]
         assert not pii.base_spans(got.text)
-    packed = p.pack_sequences(spark, now, small).collect()
-    assert {r.doc_id for r in packed} == set(now_rows)
+    p.redact_personal(spark, now, small).write.parquet(str(tmp_path / "clean"))
+    packed = p.pack_sequences(spark, spark.read.parquet(str(tmp_path / "clean")), small).collect()
+    tok, pieces = Tokenizer.from_file(bpe.WORD_BPE), {}
+    for x in packed:
+        pieces.setdefault(x.doc_id, []).append((x.start, x.ids))
+    for r in want:
+        ids = [*tok.encode(r["clean"], add_special_tokens=False).ids, packing.END]
+        assert b"".join(x for _, x in sorted(pieces.pop(r["doc_id"]))) == np.array(ids, "<u4").tobytes()
+    assert not pieces
 
 
 def test_run(spark, small):
