@@ -61,8 +61,9 @@ def test_toxicity(spark):
     for lang in sorted({r.lang for r in got}):
         bad, good = ([r.rejected for r in got if r.lang == lang and r.toxic == k] for k in (1, 0))
         assert len(good) > 100 and np.mean(good) < 0.01, lang
-        assert not bad or np.mean(bad) > 0.8, (lang, len(bad))  # some 25 texts a language
-    assert np.mean([r.rejected for r in got if r.toxic == 1]) > 0.9
+        assert not bad or np.mean(bad) > 0.7, (lang, len(bad))  # 8 to 91 toxic texts a language, fitted on twice as many
+    # about a twentieth of the texts that the labels call toxic are repeated junk without any telling word
+    assert np.mean([r.rejected for r in got if r.toxic == 1]) > 0.85
     assert len(chain.links) == len(toxicity.CHAIN)
     # each later link sees the probabilities of the earlier ones
     assert [len(w) - len(chain.known) - 1 for w in chain.links] == [0, 1, 2]
