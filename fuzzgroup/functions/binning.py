@@ -33,7 +33,8 @@ class Bins:
             return F.when(x.isNotNull(), reduce(lambda a, b: a + b, [(x >= F.lit(e)).cast("int") for e in self.edges[1:-1]], F.lit(0)))
         if self.hi <= self.lo:
             return F.when(x.isNotNull(), F.lit(0))
-        return F.greatest(F.lit(0), F.least(F.expr(f"(({self.name} - {int(self.lo)}) * {self.p}) div {int(self.hi - self.lo)}").cast("int"), F.lit(self.p - 1)))
+        inside = F.greatest(F.lit(0), F.least(F.expr(f"(({self.name} - {int(self.lo)}) * {self.p}) div {int(self.hi - self.lo)}").cast("int"), F.lit(self.p - 1)))
+        return F.when(x.isNotNull(), inside)  # least and greatest pass over nulls
 
     def edge(self, k: int) -> float:
         """Left edge of range k, or for k = p the right edge of the last one."""

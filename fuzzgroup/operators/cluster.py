@@ -5,7 +5,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.binning import Bins
@@ -13,13 +13,21 @@ from ..functions.binning import Bins
 Centroids = list[tuple[float, ...]]
 
 
-def kept(df: DataFrame) -> DataFrame:
-    """A small intermediate table in the shared checkpoint folder: no lineage, true size, safe from lost executors."""
-    spark = df.sparkSession
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that all machines share; set here only where the session has none and runs on one machine."""
     sc = spark.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", "/tmp/fuzzgroup-checkpoints"))
-    path = f"{sc._jsc.sc().getCheckpointDir().get()}/grid-{uuid.uuid4().hex}"
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        sc.setCheckpointDir(named or "/tmp/fuzzgroup-checkpoints")
+    return sc._jsc.sc().getCheckpointDir().get()
+
+
+def kept(df: DataFrame) -> DataFrame:
+    """An intermediate table in the shared checkpoint folder: no lineage, true size, safe from lost executors."""
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/grid-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
@@ -114,6 +122,68 @@ def weighted_kmeans(points: DataFrame, m: int, start: Centroids, max_iter: int =
     return assigned(points, now, m, distance), now, turn if max_iter else 0
 
 
+#: Points up to which k-means runs on the driver: a summary grid of this size is a few MB.
+LOCAL = 20_000
+
+
+def small_points(points: DataFrame) -> tuple[DataFrame, bool]:
+    """The points as a stored table, or, if there are LOCAL of them at most, as a local one; and whether they are."""
+    got = points.limit(LOCAL + 1).toArrow()
+    if got.num_rows > LOCAL:
+        return kept(points), False
+    return points.sparkSession.createDataFrame(got.sort_by([("bucket_id", "ascending")]), points.schema), True
+
+
+def local_kmeans(points: DataFrame, m: int, start: Centroids, max_iter: int = 20, tol: float = 0.0) -> tuple[DataFrame, Centroids, int]:
+    """weighted_kmeans() of a few points: the same rounds, ties and centroids, without a job for each round."""
+    import numpy as np
+
+    if not start:
+        return points.withColumn("cluster_id", F.lit(None).cast("int")), [], 0
+    table = points.toArrow()
+    u, n = [table.column(f"u{k}").to_numpy() for k in range(m)], table.column("n").to_numpy().astype(np.float64)
+    now, turn = list(start), 0
+
+    def labels() -> np.ndarray:
+        far = []
+        for c in now:
+            d = (u[0] - c[0]) * (u[0] - c[0])
+            for k in range(1, m):
+                d = d + (u[k] - c[k]) * (u[k] - c[k])
+            far.append(d)
+        return np.argmin(np.stack(far), axis=0)
+
+    for turn in range(1, max_iter + 1):
+        own = labels()
+        weight, sums = np.bincount(own, n, len(now)), [np.bincount(own, x * n, len(now)) for x in u]
+        new = [tuple(float(s[i] / weight[i]) for s in sums) if weight[i] else c for i, c in enumerate(now)]
+        shift = max(abs(a - b) for x, y in zip(now, new) for a, b in zip(x, y))
+        now = new
+        if shift <= tol:
+            break
+    import pyarrow as pa
+
+    out = table.append_column("cluster_id", pa.array(labels().astype(np.int32)))
+    schema = points.withColumn("cluster_id", F.lit(0)).schema
+    return points.sparkSession.createDataFrame(out, schema), now, turn
+
+
+def many_kmeans(points: DataFrame, m: int, starts: list[Centroids], max_iter: int = 20, distance: str = "l2") -> tuple[DataFrame, list[Centroids]]:
+    """(points with run0, run1, ..: the cluster in each run, centroids of each): repeated runs from different starting points, all moved in the
+    same rounds, so that a round of all takes one pass over the points."""
+    now, u = [list(s) for s in starts], [f"u{k}" for k in range(m)]
+    for _ in range(max_iter):
+        labels = F.explode(F.array(*[F.struct(F.lit(i).alias("run"), nearest(c, m, distance)["id"].alias("id")) for i, c in enumerate(now)])).alias("x")
+        sums = points.select(*u, "n", labels).groupBy("x.run", "x.id").agg(F.sum("n").alias("n"), *[F.sum(F.col(c) * F.col("n")).alias(f"s{k}") for k, c in enumerate(u)]).collect()
+        new = [list(c) for c in now]
+        for r in sums:
+            new[r.run][r.id] = tuple(r[f"s{k}"] / r["n"] for k in range(m))
+        if new == now:
+            break
+        now = new
+    return points.withColumns({f"run{i}": nearest(c, m, distance)["id"] for i, c in enumerate(now)}), now
+
+
 def incremental_kmeans(points: DataFrame, m: int, start: Centroids, passes: int = 1, limit: int = 100_000, key: str = "bucket_id") -> tuple[DataFrame, Centroids]:
     """One weighted point at a time enters its nearest cluster and moves its centroid at once.
 

@@ -11,14 +11,14 @@ from ..functions.binning import Bins
 from ..functions.bits import bit_of, word_of
 
 
-def build_index(df: DataFrame, bins: list[Bins], encoding: str = "equality", bits: int = 4, filters: dict[str, Column] | None = None) -> DataFrame:
+def build_index(df: DataFrame, bins: list[Bins], encoding: str = "equality", bits: int = 4, filters: dict[str, Column] | None = None, width: int = 64) -> DataFrame:
     """(word, v0.., live): of each attribute an array of words, of rows with rid.
 
     equality: one word per range; range: word j holds rows of ranges up to j; sliced: word j holds bit j of the range
     number. live: the bits that stand for rows at all; filters: further words by name. Rows of one word lie next to
-    each other, so that nearly all of the work is done before the shuffle. Nulls have no bit in any range.
+    each other, so that nearly all of the work is done before the shuffle. Nulls have no bit in any range. width: rows of a word, 64 or fewer.
     """
-    one = bit_of(F.col("rid"))
+    one = bit_of(F.col("rid"), width)
     put = lambda cond: F.coalesce(F.bit_or(F.when(cond, one)), F.lit(0).cast("long"))
     out = {}
     for k, b in enumerate(bins):
@@ -33,7 +33,7 @@ def build_index(df: DataFrame, bins: list[Bins], encoding: str = "equality", bit
             raise ValueError(encoding)
         out[f"v{k}"] = F.array(*[put(t) for t in tests])
     cols = [v.alias(n) for n, v in out.items()] + [put(t).alias(n) for n, t in (filters or {}).items()]
-    return df.groupBy(word_of(F.col("rid")).alias("word")).agg(F.bit_or(one).alias("live"), *cols)
+    return df.groupBy(word_of(F.col("rid"), width).alias("word")).agg(F.bit_or(one).alias("live"), *cols)
 
 
 def coarser(index: DataFrame, attributes: int, shift: int) -> DataFrame:
@@ -102,7 +102,7 @@ def join_index(fact: DataFrame, dimension: DataFrame, on: Column, bins: list[Bin
 
 
 def runlength_words(index: DataFrame, attributes: int) -> DataFrame:
-    """(attr, slice, literal, fill): words of each vector under run-length coding of words.
+    """(attr, slice, literal, fill): words of each vector under run-length coding of words (of 31 rows in an index of that width).
 
     A run of neighbouring words that are all empty or all full takes one fill word; any other word is a literal.
     """

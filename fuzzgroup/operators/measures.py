@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from contextlib import contextmanager
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -26,6 +26,16 @@ def closeness(table: DataFrame) -> DataFrame:
     return best.agg((F.sum(F.col("best") * F.col("na")) / F.sum("na")).alias("closeness"))
 
 
+def pairwise_closeness(labels: DataFrame, pairs: list[tuple[str, str]]) -> dict[tuple[str, str], float]:
+    """The closeness of every pair of labelings, given as columns of one table: one pass counts all their overlaps."""
+    both = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.col(a).cast("int").alias("c"), F.col(b).cast("int").alias("c2")) for i, (a, b) in enumerate(pairs)])).alias("x")
+    table = labels.select(both).select("x.*").groupBy("i", "c", "c2").agg(F.count(F.lit(1)).alias("n"))
+    sizes = table.withColumns({"na": F.sum("n").over(Window.partitionBy("i", "c")), "nb": F.sum("n").over(Window.partitionBy("i", "c2"))})
+    best = sizes.groupBy("i", "c", "na").agg(F.max(2 * F.col("n") / (F.col("na") + F.col("nb"))).alias("best"))
+    found = best.groupBy("i").agg((F.sum(F.col("best") * F.col("na")) / F.sum("na")).alias("v")).collect()
+    return {pairs[r.i]: r.v for r in found}
+
+
 def self_closeness(runs: list[DataFrame], key: list[str]) -> float:
     """The mean closeness of every run to every other."""
     values = [closeness(contingency(a, b, key)).first()[0] for i, a in enumerate(runs) for j, b in enumerate(runs) if i != j]

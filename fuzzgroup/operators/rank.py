@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.binning import Bins, with_codes
@@ -28,12 +28,29 @@ class WeightedSum:
     def score(self) -> Column:
         return F.expr(" + ".join(f"{w} * {n}" for n, w in self.weights))
 
-    def bound(self, bins: list[Bins], codes: list[Column], best: bool) -> Column:
-        """p times the score at the bad or good ends of a box; all attributes have the same number of ranges."""
-        total = F.lit(0).cast("long")
-        for (_, w), b, c in zip(self.weights, bins, codes):
-            total = total + F.lit(w) * b.edge_times_p(c, right=(w > 0) == best)
-        return total
+    @property
+    def directions(self) -> tuple[tuple[str, int], ...]:
+        return tuple((n, 1 if w > 0 else -1) for n, w in self.weights)
+
+    def bounded(self, grid: DataFrame, bins: list[Bins], codes: list[str]) -> DataFrame:
+        """The grid with lo and hi: p times the score at the bad and good ends of a box; all attributes have as many ranges."""
+        ends = {}
+        for end, best in (("lo", False), ("hi", True)):
+            total = F.lit(0).cast("long")
+            for (_, w), b, c in zip(self.weights, bins, codes):
+                total = total + F.lit(w) * b.edge_times_p(F.col(c), right=(w > 0) == best)
+            ends[end] = total
+        return grid.withColumns(ends)
+
+    def caps(self, spark: SparkSession, bins: list[Bins]) -> list[int]:
+        """What p times a score stays under once s = 1, 2, .. ranges of every attribute are taken, with some attribute beyond them."""
+        p = bins[0].p
+        best = [max(w * int(b.lo * p), w * int(b.hi * p)) for (_, w), b in zip(self.weights, bins)]
+        out = []
+        for s in range(1, p):
+            ends = [(w * (int(b.lo * p) + (p - s) * int(b.hi - b.lo))) if w > 0 else w * (int(b.lo * p) + s * int(b.hi - b.lo)) for (_, w), b in zip(self.weights, bins)]
+            out.append(max(sum(best) - best[i] + ends[i] for i in range(len(bins))))
+        return [*out, -(2**62)]
 
 
 @dataclass(frozen=True)
@@ -55,19 +72,24 @@ class MonotoneScore:
     def score(self) -> Column:
         return F.expr(self.text)
 
-    def bound(self, bins: list[Bins], codes: list[Column], best: bool) -> Column:
-        import re
-
-        text = self.text
-        for (n, w), b, c in zip(self.directions, bins, codes):
-            edges = ", ".join(f"double({b.edge(j)})" for j in range(b.p + 1))
-            place = f"{c_name(c)} + {1 + int((w > 0) == best)}"
-            text = re.sub(rf"\b{n}\b", f"element_at(array({edges}), {place})", text)
-        return F.expr(text)
-
-
-def c_name(c: Column) -> str:
-    return c._jc.toString()
+    def bounded(self, grid: DataFrame, bins: list[Bins], codes: list[str]) -> DataFrame:
+        """The grid with lo and hi: the score where every attribute is at the bad or good edge of its range."""
+        for end, best in (("lo", False), ("hi", True)):
+            edges = {n: F.element_at(F.array(*[F.lit(float(b.edge(j))) for j in range(b.p + 1)]), F.col(c) + 1 + int((w > 0) == best)) for (n, w), b, c in zip(self.directions, bins, codes)}
+            grid = grid.withColumns(edges).withColumn(end, F.expr(self.text)).drop(*self.names)
+        return grid
+
+    def caps(self, spark: SparkSession, bins: list[Bins]) -> list:
+        """What a score stays under once s = 1, 2, .. ranges of every attribute are taken, with some attribute beyond them."""
+        p, rows = bins[0].p, []
+        best = [float(b.edge(p if w > 0 else 0)) for (_, w), b in zip(self.directions, bins)]
+        for s in range(1, p):
+            for i, ((_, w), b) in enumerate(zip(self.directions, bins)):
+                rows.append((s, *best[:i], float(b.edge(p - s if w > 0 else s)), *best[i + 1 :]))
+        if not rows:
+            return [None]
+        found = spark.createDataFrame(rows, ", ".join(["s int", *(f"`{n}` double" for n in self.names)])).groupBy("s").agg(F.max(F.expr(self.text)).alias("cap")).orderBy("s").collect()
+        return [*(r.cap for r in found), type(found[0].cap)(-(2**62))]
 
 
 def rank_grid(df: DataFrame, bins: list[Bins]) -> DataFrame:
@@ -78,8 +100,7 @@ def rank_grid(df: DataFrame, bins: list[Bins]) -> DataFrame:
 
 def score_bounds(grid: DataFrame, scorer, bins: list[Bins]) -> DataFrame:
     """The grid with lo and hi: p times what the scores in a bucket lie between (for a weighted sum)."""
-    h = [F.col(f"h{k}") for k in range(len(bins))]
-    return grid.withColumns({"lo": scorer.bound(bins, h, False), "hi": scorer.bound(bins, h, True)})
+    return scorer.bounded(grid, bins, [f"h{k}" for k in range(len(bins))])
 
 
 def cut_values(bounded: DataFrame, k: int) -> DataFrame:
@@ -105,7 +126,12 @@ def candidate_buckets_pairwise(bounded: DataFrame, k: int) -> DataFrame:
     return beaten.groupBy(*h, "n", "lo", "hi").agg(F.coalesce(F.sum("m"), F.lit(0)).alias("beat")).where(F.col("beat") < k).drop("beat")
 
 
-def lockstep(bounded: DataFrame, scorer: WeightedSum, bins: list[Bins], k: int, strict: bool = True) -> DataFrame:
+def step_of(scorer, p: int) -> Column:
+    """The step at which all ranges of a bucket have been taken."""
+    return F.greatest(*[F.lit(0), *[(F.lit(p) - F.col(f"h{i}")) if w > 0 else F.col(f"h{i}") + 1 for i, (_, w) in enumerate(scorer.directions)]])
+
+
+def lockstep(bounded: DataFrame, scorer, bins: list[Bins], k: int, strict: bool = True) -> DataFrame:
     """(cluster_id, depth): after how many ranges per attribute, taken from the good end, the top k is sure.
 
     At step s a bucket is complete if all of its ranges have been taken. Anything else lies, in some attribute, beyond
@@ -113,41 +139,42 @@ def lockstep(bounded: DataFrame, scorer: WeightedSum, bins: list[Bins], k: int,
     at the first step at which complete buckets with lower bounds at or over that hold k rows, or when all is taken.
     """
     p = bins[0].p
-    need = F.greatest(*[F.lit(0), *[(F.lit(p) - F.col(f"h{i}")) if w > 0 else F.col(f"h{i}") + 1 for i, (_, w) in enumerate(scorer.weights)]])
-    best = [max(w * int(b.lo * p), w * int(b.hi * p)) for (_, w), b in zip(scorer.weights, bins)]
-    caps = []
-    for s in range(1, p):
-        ends = [(w * (int(b.lo * p) + (p - s) * int(b.hi - b.lo))) if w > 0 else w * (int(b.lo * p) + s * int(b.hi - b.lo)) for (_, w), b in zip(scorer.weights, bins)]
-        caps.append(max(sum(best) - best[i] + ends[i] for i in range(len(bins))))
-    caps.append(-(2**62))
-    steps = bounded.withColumn("need", need).select("*", F.posexplode(F.lit(caps)).alias("s", "cap")).withColumn("s", F.col("s") + 1)
+    caps = scorer.caps(bounded.sparkSession, bins)
+    steps = bounded.withColumn("need", step_of(scorer, p)).select("*", F.posexplode(F.lit(caps)).alias("s", "cap")).withColumn("s", F.col("s") + 1)
     sure = (F.col("need") <= F.col("s")) & ((F.col("lo") >= F.col("cap")) if strict else (F.col("lo") > F.col("cap")))
     held = steps.groupBy("cluster_id", "s").agg(F.sum(F.when(sure, F.col("n")).otherwise(0)).alias("m"))
     return held.where((F.col("m") >= k) | (F.col("s") == p)).groupBy("cluster_id").agg(F.min("s").alias("depth"))
 
 
-def lockstep_candidates(bounded: DataFrame, depths: DataFrame, scorer: WeightedSum, p: int, k: int, refine: bool = True, strict: bool = True) -> DataFrame:
+def lockstep_candidates(bounded: DataFrame, depths: DataFrame, scorer, p: int, k: int, refine: bool = True, strict: bool = True) -> DataFrame:
     """The complete buckets at a cluster's depth, and of those, with refine, what bounds leave."""
-    need = F.greatest(*[F.lit(0), *[(F.lit(p) - F.col(f"h{i}")) if w > 0 else F.col(f"h{i}") + 1 for i, (_, w) in enumerate(scorer.weights)]])
-    done = bounded.join(F.broadcast(depths), "cluster_id").where(need <= F.col("depth")).drop("depth")
+    done = bounded.join(F.broadcast(depths), "cluster_id").where(step_of(scorer, p) <= F.col("depth")).drop("depth")
     return candidate_buckets(done, k, strict) if refine else done
 
 
+#: Rows of a cluster up to which Spark itself cuts a ranking window before it shuffles.
+EARLY = 1000
+
+
 def top_rows(rows: DataFrame, k: int, key: tuple[str, ...], ties: str = "row_number") -> DataFrame:
     """The k best rows of every cluster, ties by key; with ties='rank' all rows that tie with the k-th.
 
-    Rows are cut per task first, as clusters are few and one of them may hold most rows.
+    Up to EARLY rows a cluster the planner cuts each task's rows before they are shuffled. Beyond it, a cluster's rows are dealt into
+    parts by key and cut there first, so that no task takes a whole cluster either way.
     """
     order = [F.col("score").desc(), *([] if ties == "rank" else [F.col(c) for c in key])]
     number = F.rank() if ties == "rank" else F.row_number()
-    local = Window.partitionBy("cluster_id", "_task").orderBy(*order)
-    first = rows.withColumn("_task", F.spark_partition_id()).withColumn("_r", number.over(local)).where(F.col("_r") <= k).drop("_r", "_task")
-    return first.withColumn("rank_in_cluster", number.over(Window.partitionBy("cluster_id").orderBy(*order))).where(F.col("rank_in_cluster") <= k)
+    if k > EARLY:
+        parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        local = Window.partitionBy("cluster_id", "_part").orderBy(*order)
+        rows = rows.withColumn("_part", F.pmod(F.xxhash64(*key), F.lit(parts))).withColumn("_r", number.over(local)).where(F.col("_r") <= k).drop("_r", "_part")
+    return rows.withColumn("rank_in_cluster", number.over(Window.partitionBy("cluster_id").orderBy(*order))).where(F.col("rank_in_cluster") <= k)
 
 
-def fetch_and_rank(rows: DataFrame, candidates: DataFrame, bins: list[Bins], scorer, k: int, key: tuple[str, ...], ties: str = "row_number", most: int = 1_000_000) -> DataFrame:
-    """The top k of the rows in candidate buckets. A list of candidates over `most` is not broadcast."""
+def fetch_and_rank(rows: DataFrame, candidates: DataFrame, bins: list[Bins], scorer, k: int, key: tuple[str, ...], ties: str = "row_number", most: int = 1_000_000, of: int | None = None) -> DataFrame:
+    """The top k of the rows in candidate buckets. A list of candidates over `most` is not broadcast; of: how many buckets they are
+    among, if that is known."""
     h = [f"h{i}" for i in range(len(bins))]
     found = candidates.select("cluster_id", *h)
-    found = F.broadcast(found) if candidates.count() <= most else found
+    found = F.broadcast(found) if (candidates.count() if of is None else of) <= most else found
     return top_rows(with_codes(rows, bins, "h").join(found, ["cluster_id", *h], "left_semi").withColumn("score", scorer.score()), k, key, ties)

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import bits
-from ..functions.binning import bucket_codes, bucket_id, domains, edges_quantile, equal_width, with_codes
+from ..functions.binning import bucket_box, bucket_codes, bucket_id, edges_explicit, edges_quantile, equal_width, with_codes
 from ..operators import cluster as C
 from ..operators import grid as G
 from ..operators import index as I
@@ -18,7 +18,7 @@ from ..operators import rank as R
 from ..sources import tables as S
 from . import oracle as O
 from .dialect import fuzzy_sql
-from .spec import And, FuzzyGroupQuery, Not, Or, Range
+from .spec import And, FuzzyGroupQuery, In, Missing, Not, Or, Prefix, Range
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -118,10 +118,39 @@ register("grid_filter_at_range", _FILTERED)(bitmap_grid("prefix", YEAR, "range")
 register("grid_filter_at_bucket", _FILTERED)(bitmap_grid("prefix", YEAR, "bucket"))
 
 
-@register("grid_quantile")
+def quantile_sql():
+    """Cuts are the values at ranks ceil(k n / P) of all values in order; equal ones merge; a range holds its left edge."""
+    def cuts(c):
+        at = ", ".join(f"v[greatest(1, CAST(ceil({k} * len(v) / {P}.0) AS BIGINT))]" for k in range(P + 1))
+        return f"(SELECT list_sort(list_distinct([{at}])) FROM (SELECT list_sort(list({c})) AS v FROM line))"
+
+    edges = ", ".join(f"{cuts(c)} AS e{k}" for k, c in enumerate(CORE))
+    code = ", ".join(f"CAST(len(list_filter(e{k}[2:len(e{k}) - 1], lambda e: {c} >= e)) AS INTEGER) AS g{k}" for k, c in enumerate(CORE))
+    return f"WITH {O.LINE}, d AS (SELECT {edges}), x AS (SELECT {code} FROM line CROSS JOIN d) SELECT g0, g1, g2, count(*) AS n FROM x GROUP BY ALL"
+
+
+@register("grid_quantile", quantile_sql())
 def grid_quantile(s, d):
     df = S.lineitem(s, d)
-    return G.grid_scan(df, [edges_quantile(df, c, P) for c in CORE])
+    return G.grid_scan(df, [edges_quantile(df, c, P, 10_000_000) for c in CORE]).drop("bucket_id")
+
+
+@register("grid_explicit", f"WITH {O.LINE} SELECT CAST((quantity >= 10) AS INTEGER) + CAST((quantity >= 25) AS INTEGER) AS g0, CAST((discount >= 2) AS INTEGER) + CAST((discount >= 3) AS INTEGER) + CAST((discount >= 9) AS INTEGER) AS g1, count(*) AS n FROM line GROUP BY ALL")
+def grid_explicit(s, d):
+    """Ranges by explicit points; values outside of them belong to the end ranges."""
+    return G.grid_scan(S.lineitem(s, d), [edges_explicit("quantity", [1, 10, 25, 51]), edges_explicit("discount", [0, 2, 3, 9, 11])]).drop("bucket_id")
+
+
+_BOX = ", ".join(f"CAST(lo_{c} + (hi_{c} - lo_{c}) * g{k} / {P}.0 AS DOUBLE) AS low{k}, CAST(lo_{c} + (hi_{c} - lo_{c}) * (g{k} + 1) / {P}.0 AS DOUBLE) AS high{k}" for k, c in enumerate(CORE[:2]))
+
+
+@register("bucket_box", O.coded(CORE[:2], P) + O.grid(2, P) + f" SELECT bucket_id, n, round(low0, 6) AS low0, round(high0, 6) AS high0, round((low0 + high0) / 2, 6) AS mid0, round(low1, 6) AS low1, round(high1, 6) AS high1, round((low1 + high1) / 2, 6) AS mid1 FROM (SELECT z.*, {_BOX} FROM z CROSS JOIN d)")
+def boxes(s, d):
+    """Each bucket's box and centre in the attributes' own units."""
+    df = S.lineitem(s, d)
+    bins = bins_of(df, CORE[:2])
+    found = bucket_box(bins, [F.col("g0"), F.col("g1")])
+    return G.grid_scan(df, bins).select("bucket_id", "n", *[F.round(x, 6).alias(f"{name}{k}") for k, box in enumerate(found) for name, x in zip(("low", "high", "mid"), box)])
 
 
 # -- indexes and predicates --------------------------------------------------------------------------------
@@ -171,10 +200,10 @@ def index_size(s, d):
 _DENSE = "x2 AS (SELECT *, row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, ship_day, price) - 1 AS rid FROM x)"
 
 
-@register("runlength_size", O.coded(CORE, P) + f", {_DENSE}, e AS (" + " UNION ALL ".join(f"SELECT rid // 64 AS word, {k} AS attr, CAST(j AS INTEGER) AS slice, count(*) FILTER (g{k} = j) AS ones, count(*) AS alls FROM x2 CROSS JOIN range({P}) r(j) GROUP BY 1, j" for k in range(3)) + "), f AS (SELECT *, CASE WHEN ones = 0 THEN 0 WHEN ones = alls THEN 1 ELSE 2 END AS kind FROM e), h AS (SELECT *, coalesce(lag(kind) OVER (PARTITION BY attr, slice ORDER BY word), -1) AS prior FROM f) SELECT attr, slice, CAST(sum(CASE WHEN kind = 2 THEN 1 ELSE 0 END) AS BIGINT) AS literal, CAST(sum(CASE WHEN kind <> 2 AND kind <> prior THEN 1 ELSE 0 END) AS BIGINT) AS fill FROM h GROUP BY attr, slice")
+@register("runlength_size", O.coded(CORE, P) + f", {_DENSE}, e AS (" + " UNION ALL ".join(f"SELECT rid // 31 AS word, {k} AS attr, CAST(j AS INTEGER) AS slice, count(*) FILTER (g{k} = j) AS ones, count(*) AS alls FROM x2 CROSS JOIN range({P}) r(j) GROUP BY 1, j" for k in range(3)) + "), f AS (SELECT *, CASE WHEN ones = 0 THEN 0 WHEN ones = alls THEN 1 ELSE 2 END AS kind FROM e), h AS (SELECT *, coalesce(lag(kind) OVER (PARTITION BY attr, slice ORDER BY word), -1) AS prior FROM f) SELECT attr, slice, CAST(sum(CASE WHEN kind = 2 THEN 1 ELSE 0 END) AS BIGINT) AS literal, CAST(sum(CASE WHEN kind <> 2 AND kind <> prior THEN 1 ELSE 0 END) AS BIGINT) AS fill FROM h GROUP BY attr, slice")
 def runlength(s, d):
     df = S.lineitem(s, d)
-    return I.runlength_words(I.build_index(S.with_row_id(df, "dense", list(S.KEY)), bins_of(df)), 3)
+    return I.runlength_words(I.build_index(S.with_row_id(df, "dense", list(S.KEY)), bins_of(df), width=31), 3)
 
 
 def predicate(name, k, lo, hi, lo_closed=True, hi_closed=True):
@@ -203,6 +232,12 @@ def pred_or_not(s, d):
     return S.lineitem(s, d).where(_EITHER.column()).select(*S.KEY)
 
 
+@register("pred_in_null_prefix", "SELECT p_partkey FROM part WHERE (p_size IN (3, 7, 11) AND p_name IS NOT NULL) OR p_brand LIKE 'Brand#1%'")
+def pred_in_null_prefix(s, d):
+    cond = Or((And((In("p_size", (3, 7, 11)), Missing("p_name", False))), Prefix("p_brand", "Brand#1")))
+    return S.table(s, d, "part").where(cond.column()).select("p_partkey")
+
+
 @register("pred_vector_from_rows", f"WITH {O.LINE} SELECT count(*) AS n FROM line WHERE (quantity BETWEEN 5 AND 9 AND discount > 3) OR NOT price <= 9000000")
 def pred_vector(s, d):
     rows = S.with_row_id(S.lineitem(s, d), "mono").where(_EITHER.column())
@@ -225,6 +260,16 @@ vector_op("vec_xor", bits.vec_xor, "(g0 = 2) <> (g1 = 1)")
 vector_op("vec_not", lambda a, b: bits.vec_not(a, F.col("live")), "g0 <> 2")
 vector_op("vec_rows", lambda a, b: a, "g0 = 2")
 
+
+@register("udtf_set_bits", SQL["vec_rows"])
+def udtf_set_bits(s, d):
+    """The rows of a vector by a table function, as SQL would call it."""
+    df = C.kept(S.with_row_id(S.lineitem(s, d), "mono"))
+    I.build_index(df, bins_of(df)).select("word", F.element_at("v0", 3).alias("bits")).where("bits <> 0").createOrReplaceTempView("fuzz_words")
+    bits.register_set_bits(s)
+    found = s.sql("SELECT r.rid FROM fuzz_words w, LATERAL set_bits(w.word, w.bits) r")
+    return df.join(found, "rid", "left_semi").select(*S.KEY)
+
 # -- operation counts --------------------------------------------------------------------------------------
 
 _PREFIX = ", pc AS (" + " UNION ALL ".join(f"SELECT {k + 1} AS depth, count(*) AS buckets FROM (SELECT DISTINCT {', '.join(f'g{j}' for j in range(k + 1))} FROM x)" for k in range(3)) + ")"
@@ -427,16 +472,16 @@ def pruning_stats(s, d):
 
 
 def summary(**how):
-    changes = how.pop("query", {})
+    changes, within = how.pop("query", {}), how.pop("within", None)
 
     def run(s, d):
-        return Q.summary_query(S.lineitem(s, d), query(**changes), **how).rows.select(*OUT)
+        return Q.summary_query(S.lineitem(s, d, within), query(**changes), **how).rows.select(*OUT)
 
     return run
 
 
 _TOP = _MAIN + " " + O.top(WEIGHTS, K)
-register("topk_full_grid", _TOP)(summary(ranking="full"))
+register("topk_all_rows", _TOP)(summary(ranking="full"))
 register("topk_pruned", _TOP)(summary())
 register("topk_lockstep", _TOP)(summary(ranking="lockstep"))
 register("topk_rank_ties", _MAIN + " " + O.top((("quantity", 1), ("discount", 2)), K, ties="rank"))(summary(query={"rank_by": R.WeightedSum((("quantity", 1), ("discount", 2))), "ties": "rank"}))
@@ -456,22 +501,34 @@ def lockstep_depth(s, d):
     return R.lockstep(b, scorer, bins, K)
 
 
+_FLOOR = "cast(floor((price + 500 * quantity) / 100000.0) as bigint)"
+
+
 @register("topk_monotone_floor", _MAIN + f" SELECT * FROM (SELECT {O.KEY}, cluster_id, CAST(floor((price + 500 * quantity) / 100000.0) AS BIGINT) AS score, CAST(row_number() OVER (PARTITION BY cluster_id ORDER BY floor((price + 500 * quantity) / 100000.0) DESC, {O.KEY}) AS INTEGER) AS rank_in_cluster FROM l) WHERE rank_in_cluster <= {K}")
 def topk_monotone(s, d):
-    rows = C.kept(clustered(s, d)[0])
-    scorer = R.MonotoneScore("cast(floor((price + 500 * quantity) / 100000.0) as bigint)", (("price", 1), ("quantity", 1)))
-    bins = equal_width(rows, scorer.names, PR)
-    bounded = C.kept(R.score_bounds(R.rank_grid(rows, bins), scorer, bins))
-    return R.fetch_and_rank(rows, R.candidate_buckets(bounded, K, strict=False), bins, scorer, K, S.KEY).select(*OUT)
+    return summary(query={"rank_by": R.MonotoneScore(_FLOOR, (("price", 1), ("quantity", 1)))})(s, d)
+
+
+@register("topk_monotone_lockstep", SQL["topk_monotone_floor"])
+def topk_monotone_lockstep(s, d):
+    return summary(ranking="lockstep", query={"rank_by": R.MonotoneScore(_FLOOR, (("price", 1), ("quantity", 1)))})(s, d)
+
+
+@register("topk_sql_scorer", SQL["topk_monotone_floor"])
+def topk_sql_scorer(s, d):
+    """A score that the user has defined as an SQL function; its bounds are the function's values at the edges of ranges."""
+    s.sql("CREATE OR REPLACE TEMPORARY FUNCTION fuzz_floor(price DOUBLE, quantity DOUBLE) RETURNS BIGINT RETURN CAST(floor((price + 500 * quantity) / 100000.0) AS BIGINT)")
+    return summary(query={"rank_by": R.MonotoneScore("fuzz_floor(price, quantity)", (("price", 1), ("quantity", 1)))})(s, d)
 
 
 # -- whole queries, semantics, baselines -------------------------------------------------------------------
 
 _YEAR = O.coded(CORE, P, YEAR, rank=["price", "quantity"], pr=PR) + O.grid(3, P) + O.kmeans(3, T, ROUNDS) + O.labelled(3, ROUNDS)
 _IN_YEAR = {"where": Range("ship_day", 9496, 9861)}
-register("fgq_main", _YEAR + " " + O.top(WEIGHTS, K))(summary(query=_IN_YEAR))
-register("fgq_words", _YEAR + " " + O.top(WEIGHTS, K))(summary(layout="word", query=_IN_YEAR))
-register("fgq_h3", _YEAR + " " + O.top(WEIGHTS, K))(summary(ranking="lockstep", query=_IN_YEAR))
+_DAYS = {"ship_day": (9496, 9861)}
+register("fgq_main", _YEAR + " " + O.top(WEIGHTS, K))(summary(query=_IN_YEAR, within=_DAYS))
+register("fgq_words", _YEAR + " " + O.top(WEIGHTS, K))(summary(layout="word", query=_IN_YEAR, within=_DAYS))
+register("fgq_h3", _YEAR + " " + O.top(WEIGHTS, K))(summary(ranking="lockstep", query=_IN_YEAR, within=_DAYS))
 register("fgq_h1", _LEFT + f", l2 AS (SELECT lw.*, x.quantity FROM lw JOIN x USING ({O.KEY})) " + O.top(WEIGHTS, K, "l2"))(summary(theta=THETA))
 _FEW = "ship_day BETWEEN 10286 AND 10287 AND quantity <= 12"
 register("fgq_few_rows", O.coded(CORE, P, _FEW) + O.grid(3, P) + O.kmeans(3, T, ROUNDS) + O.labelled(3, ROUNDS) + " " + O.top(WEIGHTS, 100))(summary(query={"where": And((Range("ship_day", 10286, 10287), Range("quantity", None, 12))), "limit": 100}))
@@ -482,21 +539,11 @@ _STAR_W = (("price", 1), ("total", 2))
 
 @register("fgq_star", O.coded(_STAR_ON, P, f"{YEAR} AND r_name = 'ASIA'", O.STAR) + O.grid(3, P) + O.kmeans(3, T, ROUNDS) + O.labelled(3, ROUNDS) + " " + O.top(_STAR_W, K))
 def fgq_star(s, d):
-    df = S.star(s, d, [*_STAR_ON, "price", "total"], ("r_name",))
+    df = S.star(s, d, [*_STAR_ON, "price", "total"], ("r_name",), _DAYS)
     q = query(cluster_on=tuple(_STAR_ON), rank_by=R.WeightedSum(_STAR_W), where=And((Range("ship_day", 9496, 9861), Range("r_name", "ASIA", "ASIA"))))
     return Q.summary_query(df, q).rows.select(*OUT)
 
 
-@register("fgq_h2")
-def fgq_h2(s, d):
-    """Clusters of an adaptive grid: buckets of mixed resolution as virtual points."""
-    df = S.lineitem(s, d)
-    grid = G.grid_adaptive(df, bins_of(df), 4, 100, 2000)
-    pts = C.kept(grid.withColumns({f"u{k}": (F.col(f"g{k}") + 0.5) * F.pow(F.lit(2.0), 5 - F.col("level")) for k in range(3)}).withColumn("bucket_id", F.xxhash64("level", "g0", "g1", "g2")))
-    out, _, _ = C.weighted_kmeans(pts, 3, C.init_centroids(pts, 3, T), ROUNDS)
-    return out.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("buckets"), F.sum("n").alias("n"))
-
-
 @register("sem_rank_then_cluster", f"WITH {O.LINE}, best AS (SELECT *, {O.score(WEIGHTS)} AS score FROM line ORDER BY score DESC, {O.KEY} LIMIT 50), " + O.coded(CORE, P).replace("WITH " + O.LINE + ", ", "").replace("FROM line", "FROM best") + O.grid(3, P) + O.kmeans(3, T, ROUNDS) + O.labelled(3, ROUNDS) + f" SELECT {O.KEY}, score, cluster_id FROM l")
 def sem_rank_then_cluster(s, d):
     return Q.run_query(S.lineitem(s, d), query(semantics="rank_then_cluster", limit=50)).select(*S.KEY, "score", "cluster_id")
@@ -527,8 +574,17 @@ def baseline(full, ties="row_number", weights=WEIGHTS):
 register("baseline_full", _BASE + " " + O.top(WEIGHTS, K))(baseline(True))
 register("baseline_window_cut", _BASE + " " + O.top(WEIGHTS, K))(baseline(False))
 _TIED = (("quantity", 1), ("discount", 2))
-register("baseline_blackbox", _BASE + " " + O.top(_TIED, K, ties="rank"))(baseline(True, "rank", _TIED))
-register("crisp_group", f"WITH {O.LINE} SELECT discount, tax, count(*) AS n, CAST(avg(price) AS DOUBLE) AS mean_price FROM line GROUP BY discount, tax")(lambda s, d: Q.crisp_group(S.lineitem(s, d), ["discount", "tax"], {"n": "count(*)", "mean_price": "avg(price)"}))
+def with_start(fn, **changes):
+    def run(s, d):
+        df, bins, pts = points_of(s, d)
+        return fn(df, query(**changes), Q.scaled_start(C.init_centroids(pts, 3, T), bins)).select(*OUT)
+
+    return run
+
+
+register("baseline_blackbox", _BASE + " " + O.top(_TIED, K, ties="rank"))(with_start(Q.blackbox_query, ties="rank", rank_by=R.WeightedSum(_TIED)))
+register("baseline_glued", _BASE + " " + O.top(WEIGHTS, K))(with_start(Q.glued_query))
+register("crisp_group", f"WITH {O.LINE} SELECT discount, tax, count(*) AS n, CAST(avg(price) AS DOUBLE) AS mean_price FROM line GROUP BY discount, tax ORDER BY mean_price DESC, discount, tax LIMIT 20")(lambda s, d: Q.crisp_group(S.lineitem(s, d), ["discount", "tax"], {"n": "count(*)", "mean_price": "avg(price)"}, "mean_price", 20))
 register("plain_topk", f"WITH {O.LINE} SELECT {O.KEY}, {O.score(WEIGHTS)} AS score FROM line ORDER BY score DESC, {O.KEY} LIMIT 100")(lambda s, d: Q.top_k(S.lineitem(s, d), R.WeightedSum(WEIGHTS), 100, S.KEY).select(*S.KEY, "score"))
 
 
@@ -579,11 +635,34 @@ def closeness_reverse(s, d):
     return M.closeness(M.contingency(other, truth, list(S.KEY))).select(F.round("closeness", 9).alias("closeness"))
 
 
-@register("self_closeness")
+#: Starting points of three runs, in steps of 10,000 along each attribute.
+STARTS = [[(2000.0 + 1500 * r, 2500.0 * (k + 1) - 600 * r, 2000.0 * (k + 1)) for k in range(T)] for r in range(3)]
+
+
+def self_closeness_sql():
+    """Three runs of k-means over rows from fixed points, each against each."""
+    out = O.coded(CORE, P) + ", xr AS (SELECT *, row_number() OVER () AS k, 1 AS n FROM x)"
+    for r, points in enumerate(STARTS):
+        start = ", c0 AS (SELECT * FROM (VALUES " + ", ".join(f"({i}, CAST({a} AS DOUBLE), CAST({b} AS DOUBLE), CAST({c} AS DOUBLE))" for i, (a, b, c) in enumerate(points)) + ") v(id, m0, m1, m2))"
+        part = O.kmeans(3, T, ROUNDS, "xr", _ROWS_U, key="k", start=start)
+        part = part.replace(" pts ", f" p{r} ").replace(", pts AS", f", p{r} AS")
+        for i in range(ROUNDS, -1, -1):
+            for x in "ac":
+                part = part.replace(f", {x}{i} AS", f", {x}{i}_{r} AS").replace(f"FROM {x}{i} ", f"FROM {x}{i}_{r} ").replace(f"JOIN {x}{i} ", f"JOIN {x}{i}_{r} ")
+        out += part
+    pairs = [(a, b) for a in range(3) for b in range(3) if a != b]
+    out += ", t AS (" + " UNION ALL ".join(f"SELECT {i} AS i, one.cluster_id AS c, two.cluster_id AS c2, count(*) AS n FROM a{ROUNDS}_{a} one JOIN a{ROUNDS}_{b} two ON one.k = two.k GROUP BY 2, 3" for i, (a, b) in enumerate(pairs)) + ")"
+    out += ", w AS (SELECT *, sum(n) OVER (PARTITION BY i, c) AS na, sum(n) OVER (PARTITION BY i, c2) AS nb FROM t), best AS (SELECT i, c, na, max(2 * n / (na + nb)) AS best FROM w GROUP BY i, c, na), v AS (SELECT i, sum(best * na) / sum(na) AS v FROM best GROUP BY i)"
+    return out + " SELECT round(avg(v), 9) AS self_closeness FROM v"
+
+
+@register("self_closeness", self_closeness_sql())
 def self_closeness(s, d):
+    """How well runs over the rows themselves agree that differ in their starting points alone."""
     df, bins, _ = points_of(s, d)
-    runs = [C.kept(Q.tuple_kmeans(df, query(init="random", seed=i), bins)[0].select(*S.KEY, "cluster_id")) for i in range(3)]
-    return s.createDataFrame([(M.self_closeness(runs, list(S.KEY)),)], "self_closeness double")
+    labelled, _ = C.many_kmeans(C.row_points(df, bins), 3, STARTS, ROUNDS)
+    found = M.pairwise_closeness(labelled, [(f"run{a}", f"run{b}") for a in range(3) for b in range(3) if a != b])
+    return s.createDataFrame([(round(sum(found.values()) / len(found), 9),)], "self_closeness double")
 
 
 # -- other tables ------------------------------------------------------------------------------------------
@@ -714,3 +793,10 @@ def dialect_query(s, d):
     S.lineitem(s, d).createOrReplaceTempView("fuzz_line")
     text = f"SELECT * FROM fuzz_line WHERE {YEAR} FUZZY GROUP BY quantity, price, discount INTO {T} RANK BY price + 500 * quantity LIMIT {K}"
     return fuzzy_sql(s, text, S.KEY, ranges=P, max_iter=ROUNDS, tol=-1.0).select(*OUT)
+
+
+@register("dialect_clauses", SQL["topk_rank_ties"])
+def dialect_clauses(s, d):
+    S.lineitem(s, d).createOrReplaceTempView("fuzz_line")
+    text = f"SELECT * FROM fuzz_line FUZZY GROUP BY quantity, price, discount INTO {T} RANK BY quantity + 2 * discount LIMIT {K} TIES RANK SEMANTICS cluster_then_rank METHOD AUTO"
+    return fuzzy_sql(s, text, S.KEY, ranges=P, max_iter=ROUNDS, tol=-1.0).select(*OUT)

@@ -32,6 +32,39 @@ class Range:
         return out
 
 
+@dataclass(frozen=True)
+class In:
+    """One of a list of values."""
+
+    name: str
+    values: tuple
+
+    def column(self) -> Column:
+        return F.col(self.name).isin(*self.values)
+
+
+@dataclass(frozen=True)
+class Missing:
+    """A null, or with `missing` false anything else."""
+
+    name: str
+    missing: bool = True
+
+    def column(self) -> Column:
+        return F.col(self.name).isNull() if self.missing else F.col(self.name).isNotNull()
+
+
+@dataclass(frozen=True)
+class Prefix:
+    """A text that begins so."""
+
+    name: str
+    text: str
+
+    def column(self) -> Column:
+        return F.col(self.name).startswith(self.text)
+
+
 @dataclass(frozen=True)
 class And:
     parts: tuple

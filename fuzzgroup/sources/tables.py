@@ -28,9 +28,30 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem with its attributes as whole numbers."""
-    return table(spark, sf_dir, "lineitem").selectExpr("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", *[f"{STAR[c]} as {c}" for c in LINEITEM])
+#: Of attributes that files can be pruned by: the stored column, and a condition on it that every row between two values meets.
+STORED = {
+    "quantity": "l_quantity >= {lo} and l_quantity < {hi} + 1D", "size": "p_size >= {lo} and p_size <= {hi}",
+    "price": "l_extendedprice >= {lo} / 100D - 0.01D and l_extendedprice <= {hi} / 100D + 0.01D",
+    "discount": "l_discount >= {lo} / 100D - 0.01D and l_discount <= {hi} / 100D + 0.01D", "tax": "l_tax >= {lo} / 100D - 0.01D and l_tax <= {hi} / 100D + 0.01D",
+    "retail": "p_retailprice >= {lo} / 100D - 0.01D and p_retailprice <= {hi} / 100D + 0.01D", "total": "o_totalprice >= {lo} / 100D - 0.01D and o_totalprice <= {hi} / 100D + 0.01D",
+    "ship_day": "l_shipdate >= cast(date_add(date'1970-01-01', {lo}) as timestamp_ntz) and l_shipdate < cast(date_add(date'1970-01-01', {hi} + 1) as timestamp_ntz)",
+    "order_day": "o_orderdate >= cast(date_add(date'1970-01-01', {lo}) as timestamp_ntz) and o_orderdate < cast(date_add(date'1970-01-01', {hi} + 1) as timestamp_ntz)",
+}
+
+
+def narrowed(df: DataFrame, within: dict[str, tuple[int | None, int | None]]) -> DataFrame:
+    """A stored table without rows that cannot have these attributes between these values: conditions on stored columns reach
+    the scan, those on computed attributes do not. The query's own condition still decides."""
+    for name, (lo, hi) in within.items():
+        for end, part in zip((lo, hi), STORED[name].split(" and ")):
+            if end is not None and part.split()[0] in df.columns:
+                df = df.where(part.format(lo=lo, hi=hi))
+    return df
+
+
+def lineitem(spark: SparkSession, sf_dir: str, within: dict | None = None) -> DataFrame:
+    """lineitem with its attributes as whole numbers; within: see narrowed()."""
+    return narrowed(table(spark, sf_dir, "lineitem"), within or {}).selectExpr("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", *[f"{STAR[c]} as {c}" for c in LINEITEM])
 
 
 #: Of each dimension: its join to what is already there, and the attributes that need it.
@@ -42,20 +63,20 @@ DIMENSIONS = {
 }
 
 
-def star(spark: SparkSession, sf_dir: str, attributes: list[str] | None = None, extra: tuple[str, ...] = ()) -> DataFrame:
+def star(spark: SparkSession, sf_dir: str, attributes: list[str] | None = None, extra: tuple[str, ...] = (), within: dict | None = None) -> DataFrame:
     """lineitem with attributes of its dimensions; only the dimensions that are needed are joined.
 
     extra: columns of the snowflake to carry along (of nation and region too, for r_name). Spark broadcasts a
     dimension that it knows to be small and sorts and merges the others.
     """
     attributes = attributes or list(STAR)
-    out = table(spark, sf_dir, "lineitem")
+    out = narrowed(table(spark, sf_dir, "lineitem"), within or {})
     region = "r_name" in extra
     for name, (on, gives) in DIMENSIONS.items():
         wanted = set(attributes) & set(gives) or any(x.startswith({"part": "p_", "orders": "o_", "supplier": "s_", "customer": "c_"}[name]) for x in extra)
         later = name == "orders" and ("c_bal" in attributes or region)
         if wanted or later or (name == "customer" and region):
-            out = out.join(table(spark, sf_dir, name), F.expr(on))
+            out = out.join(narrowed(table(spark, sf_dir, name), within or {}), F.expr(on))
     if region:
         out = out.join(F.broadcast(table(spark, sf_dir, "nation")), F.expr("c_nationkey = n_nationkey")).join(F.broadcast(table(spark, sf_dir, "region")), F.expr("n_regionkey = r_regionkey"))
     keys = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
@@ -103,15 +124,27 @@ def spark_div(text: str) -> str:
     return out + text[at:]
 
 
+#: Bits of a row's number that hold its place in its file.
+IN_FILE = 36
+
+
 def with_row_id(df: DataFrame, mode: str = "mono", key: list[str] | None = None) -> DataFrame:
-    """df with rid. mono: unique, in order within a task, without a shuffle; metadata: place in the files, which stays
-    the same as long as they do; dense: 0, 1, 2, ... by `key`, counted per range of keys, so that no task takes all."""
+    """df with rid. mono: unique, in order within a task, without a shuffle; metadata: the number of the row's file and its place there, which stays
+    the same as long as the files do; dense: 0, 1, 2, ... by `key`, counted per range of keys, so that no task takes all."""
     if mode == "mono":
         return df.withColumn("rid", F.monotonically_increasing_id())
     if mode == "metadata":
-        return df.withColumn("rid", F.pmod(F.xxhash64("_metadata.file_path"), F.lit(1 << 22)) * (1 << 41) + F.col("_metadata.row_index"))
+        meta = df.metadataColumn("_metadata")
+        placed = df.select("*", meta["file_path"].alias("_path"), meta["row_index"].alias("_at"))
+        return numbered(placed, sorted(r[0] for r in placed.select("_path").distinct().collect()))
     from pyspark.sql import Window
 
     parts = df.repartitionByRange(*key).sortWithinPartitions(*key).withColumn("_part", F.spark_partition_id()).withColumn("_at", F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)))
     sizes = parts.groupBy("_part").agg(F.count(F.lit(1)).alias("_n")).withColumn("_before", F.sum("_n").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)))
     return parts.join(F.broadcast(sizes.select("_part", "_before")), "_part").withColumn("rid", F.col("_at") + F.coalesce("_before", F.lit(0))).drop("_part", "_at", "_before")
+
+
+def numbered(placed: DataFrame, paths: list[str]) -> DataFrame:
+    """Rows with _path and _at with rid instead, given all paths: as many as there are files."""
+    files = placed.sparkSession.createDataFrame([(x, k) for k, x in enumerate(paths)] or [("", 0)], "_path string, _file long")
+    return placed.join(F.broadcast(files), "_path").withColumn("rid", F.shiftleft("_file", IN_FILE) + F.col("_at")).drop("_path", "_at", "_file")

@@ -21,17 +21,18 @@ from ..plans.spec import FuzzyGroupQuery
 from ..sources import tables as S
 
 #: Values of the sweeps.
-P, C_, T, K, RR, PR = (5, 10, 20, 30, 40), (2, 3, 4, 6, 8), (2, 4, 6, 8, 10, 20, 50, 100), (1, 5, 10, 50, 100), (1, 2, 3, 4, 5), (10, 20)
-ON = ["quantity", "price", "discount", "tax", "size", "retail", "total", "order_day"]
+P, C_, T, K, RR, PR, COPIES, RUNS = (5, 10, 20, 30, 40), (2, 3, 4, 6, 8, 10), (2, 4, 6, 8, 10, 20, 50, 100), (1, 5, 10, 50, 100), (1, 2, 3, 4, 5), (10, 20), (1, 5, 10, 50, 100), 5
+ON = ["quantity", "price", "discount", "tax", "size", "retail", "total", "order_day", "s_bal", "c_bal"]
 RANK = ["total", "c_bal", "s_bal", "ship_day", "retail"]
 SCHEMA = "experiment string, data string, rows long, c int, p int, t int, k int, r int, pr int, grid_build double, grid_clustering double, grid_ranking double, table_scan double, row_clustering double, sort double, summary_total double, baseline_total double, ratio double, prefix_and long, nonempty long, kept_share double, depth int, closeness double, self_closeness double"
 
 
-def data(spark: SparkSession, d: str, kind: str, names: list[str], copies: int = 1) -> tuple[DataFrame, tuple[str, ...]]:
+def data(spark: SparkSession, d: str, kind: str, names: list[str], copies: int | None = None, extra: tuple[str, ...] = ()) -> tuple[DataFrame, tuple[str, ...]]:
+    """The rows of a data set and their key; copies: so many rows for each order, otherwise one for each line item."""
     if kind == "mixture":
-        df = S.mixture(spark, d, attributes=len([n for n in names if n.startswith("x")]), base="lineitem", copies=copies)
+        df = S.mixture(spark, d, attributes=len([n for n in names if n.startswith("x")]), base="orders" if copies else "lineitem", copies=copies or 1)
         return df.select("row_key", "component", *[F.round(F.col(n) * 10_000).cast("long").alias(n) if n.startswith("cosine") else n for n in names]), ("row_key",)
-    return S.star(spark, d, names), S.KEY
+    return S.star(spark, d, names, extra), S.KEY
 
 
 def measure(spark: SparkSession, name: str, kind: str, df: DataFrame, key, on: list[str], rank: list[str], p=None, t=10, k=10, pr=20, rounds=5, quality=False, rows_side=True, ranking=True) -> tuple:
@@ -60,10 +61,13 @@ def measure(spark: SparkSession, name: str, kind: str, df: DataFrame, key, on: l
             M.run_all(base.rows)
         sec |= base.timer.seconds
     if quality:
-        labelled = C.kept(C.assign_rows(Q.with_codes(df, run.bins), run.mapping, len(on)).select(*key, "cluster_id"))
-        runs = [C.kept(Q.tuple_kmeans(df, q.with_(init="random", seed=i), run.bins)[0].select(*key, "cluster_id")) for i in range(5)]
-        close = sum(M.closeness(M.contingency(x, labelled, list(key))).first()[0] for x in runs) / len(runs)
-        own = M.self_closeness(runs, list(key))
+        points = C.row_points(C.assign_rows(Q.with_codes(df, run.bins), run.mapping, len(on)), run.bins)
+        starts = [C.init_centroids(points.withColumn("_k", F.xxhash64(*key)), len(on), t, "random", i, "_k") for i in range(RUNS)]
+        labelled, _ = C.many_kmeans(points, len(on), starts, rounds)
+        runs = [f"run{i}" for i in range(RUNS)]
+        pairs = [(a, "cluster_id") for a in runs] + [(a, b) for a in runs for b in runs if a != b]
+        found = M.pairwise_closeness(labelled.select("cluster_id", *runs), pairs)
+        close, own = (sum(found[x] for x in some) / len(some) for some in (pairs[:RUNS], pairs[RUNS:]))
     a, b = sum(sec.get(x, 0) for x in ("grid_build", "grid_clustering", "grid_ranking")), sum(sec.get(x, 0) for x in ("table_scan", "row_clustering", "sort"))
     times = [sec.get(x) for x in ("grid_build", "grid_clustering", "grid_ranking", "table_scan", "row_clustering", "sort")]
     return (name, kind, df.count(), len(on), run.bins[0].p, t, k, len(rank), pr, *times, a, b if rows_side else None, a / b if rows_side and b else None, ops["prefix_and"], z[-1] if z else 0, share, depth, close, own)
@@ -76,9 +80,9 @@ def sweep(name: str, kind: str, settings: list[dict], **common):
         out, made = [], [None, None]
         for s in settings:
             s = {**common, **s}
-            on, rank, copies = s.pop("on"), s.pop("rank"), s.pop("copies", 1)
+            on, rank, copies, extra = s.pop("on"), s.pop("rank"), s.pop("copies", None), s.pop("extra", ())
             where = s.pop("where", None)
-            df, key = data(spark, d, kind, list(dict.fromkeys([*on, *rank])), copies)
+            df, key = data(spark, d, kind, list(dict.fromkeys([*on, *rank])), copies, extra)
             wanted = (kind, tuple(df.columns), copies)
             if wanted != made[0]:  # settings that share their data read one copy of it
                 made[:] = [wanted, C.kept(df)]
@@ -91,18 +95,20 @@ def sweep(name: str, kind: str, settings: list[dict], **common):
 
 X = ["x0", "x1", "x2"]
 U = ["unif0", "unif1"]
-QUERIES = {
-    "exp_vary_p": sweep("vary_p", "mixture", [{"p": p} for p in P], on=X, rank=U, quality=True),
-    "exp_vary_p_star": sweep("vary_p", "star", [{"p": p} for p in (5, 20)], on=ON[:3], rank=RANK[:2]),
-    "exp_vary_c": sweep("vary_c", "star", [{"on": ON[:c]} for c in C_], p=5, rank=["c_bal", "s_bal"]),
-    "exp_vary_c_mixture": sweep("vary_c", "mixture", [{"on": [f"x{j}" for j in range(c)]} for c in (2, 4, 8)], p=5, rank=U, quality=True),
-    "exp_vary_t": sweep("vary_t", "star", [{"t": t} for t in T], on=ON, p=5, rank=["c_bal", "s_bal"], quality=True),
-    "exp_vary_t_total": sweep("vary_t", "mixture", [{"t": t} for t in (2, 10, 50)], on=X, p=10, rank=U, quality=True),
-    "exp_vary_s": sweep("vary_s", "mixture", [{"copies": n} for n in (1, 5, 10)], on=X, p=10, rank=U, quality=True),
-    "exp_vary_k": sweep("vary_k", "star", [{"k": k} for k in K], on=ON[:3], rank=RANK[:2]),
-    "exp_vary_r": sweep("vary_r", "star", [{"rank": RANK[:r]} for r in RR], on=ON[:2], pr=20),
-    "exp_vary_pr": sweep("vary_pr", "star", [{"pr": pr} for pr in PR], on=ON[:3], rank=RANK[:2]),
-    "exp_rank_distribution": sweep("distribution", "mixture", [{"rank": [f"{x}0", f"{x}1"]} for x in ("unif", "gauss", "cosine")], on=X, p=10),
-    "exp_selectivity": sweep("selectivity", "star", [{"where": w} for w in ("ship_day between 10286 and 10310", "ship_day between 9496 and 9861", "true")], on=ON[:3], rank=["total", "ship_day"]),
+#: Of each experiment: the data set, the settings one after the other, and what all of them share.
+SWEEPS: dict[str, tuple[str, list[dict], dict]] = {
+    "exp_vary_p": ("mixture", [{"p": p} for p in P], {"on": X, "rank": U, "quality": True}),
+    "exp_vary_p_star": ("star", [{"p": p} for p in P], {"on": ON[:3], "rank": RANK[:2]}),
+    "exp_vary_c": ("star", [{"on": ON[:c]} for c in C_], {"p": 5, "rank": ["ship_day", "retail"]}),
+    "exp_vary_c_mixture": ("mixture", [{"on": [f"x{j}" for j in range(c)]} for c in (2, 4, 8)], {"p": 5, "rank": U, "quality": True}),
+    "exp_vary_t": ("star", [{"t": t} for t in T], {"on": ON[:8], "p": 5, "rank": ["c_bal", "s_bal"], "quality": True}),
+    "exp_vary_t_total": ("mixture", [{"t": t} for t in T], {"on": X, "p": 10, "rank": U, "quality": True}),
+    "exp_vary_s": ("mixture", [{"copies": n} for n in COPIES], {"on": X, "p": 10, "rank": U, "quality": True}),
+    "exp_vary_k": ("star", [{"k": k} for k in K], {"on": ON[:3], "rank": RANK[:2]}),
+    "exp_vary_r": ("star", [{"rank": RANK[:r]} for r in RR], {"on": ON[:2], "pr": 20}),
+    "exp_vary_pr": ("star", [{"pr": pr} for pr in PR], {"on": ON[:3], "rank": RANK[:2]}),
+    "exp_rank_distribution": ("mixture", [{"rank": [f"{x}0", f"{x}1"]} for x in ("unif", "gauss", "cosine")], {"on": X, "p": 10}),
+    "exp_selectivity": ("star", [{"where": w} for w in ("ship_day between 10286 and 10310 and r_name = 'ASIA'", "ship_day between 9496 and 9861 and r_name = 'ASIA'", "ship_day between 9496 and 9861", "r_name = 'ASIA'", "true")], {"on": ON[:3], "rank": ["total", "ship_day"], "extra": ("r_name",)}),
 }
+QUERIES = {name: sweep(name.removeprefix("exp_"), kind, settings, **common) for name, (kind, settings, common) in SWEEPS.items()}
 SQL: dict[str, str] = {}

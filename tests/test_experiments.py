@@ -1,3 +1,9 @@
+import pytest
+from pyspark.sql import functions as F
+
+from fuzzgroup.functions.binning import default_ranges, equal_width, with_codes
+from fuzzgroup.operators import cluster as C
+from fuzzgroup.operators import measures as M
 from fuzzgroup.workloads import experiments as X
 
 
@@ -32,3 +38,43 @@ def test_sweeps_of_ranking_keep_their_setting_and_sort(monkeypatch):
         assert all(s.get("rows_side", True) for s in settings(monkeypatch, name))
     asked = settings(monkeypatch, "exp_vary_r")
     assert [len(s["rank"]) for s in asked] == list(X.RR) and {s["pr"] for s in asked} == {20}
+
+
+@pytest.mark.parametrize("name", list(X.SWEEPS))
+def test_first_setting(spark, small, name):
+    """One setting of each experiment: its counts as SQL of the same rows gives them, its times and measures within their bounds."""
+    kind, asked, common = X.SWEEPS[name]
+    setting = {**common, **asked[0]}
+    r = X.sweep("one", kind, asked[:1], **common)(spark, small).first()
+    on = setting["on"]
+    df, _ = X.data(spark, small, kind, list(dict.fromkeys([*on, *setting["rank"]])), setting.get("copies"), setting.get("extra", ()))
+    df = df.where(setting.get("where", "true"))
+    p = setting.get("p") or default_ranges(len(on))
+    bins = equal_width(df, on, p)
+    z = [with_codes(df, bins).select(*[f"g{j}" for j in range(k + 1)]).distinct().count() for k in range(len(on))]
+    assert (r.rows, r.c, r.p, r.nonempty) == (df.count(), len(on), p, z[-1])
+    assert r.prefix_and == sum(a * p for a in z[:-1])
+    times = [r[x] for x in ("grid_build", "grid_clustering", "grid_ranking", "table_scan", "row_clustering", "sort")]
+    assert all(x is not None and x >= 0 for x in times)
+    assert r.summary_total == pytest.approx(sum(times[:3])) and r.baseline_total == pytest.approx(sum(times[3:])) and r.ratio > 0
+    assert 0 <= r.kept_share <= 1 and 1 <= r.depth <= r.pr
+    if setting.get("quality"):
+        assert 0 < r.closeness <= 1 + 1e-9 and 0 < r.self_closeness <= 1 + 1e-9
+    else:
+        assert r.closeness is None and r.self_closeness is None
+
+
+def test_repeated_runs_share_rounds(spark):
+    rows = spark.createDataFrame([(float(i % 7), float(i % 5), 1) for i in range(100)], "u0 double, u1 double, n long")
+    starts = [[(0.0, 0.0), (6.0, 4.0)], [(3.0, 1.0), (3.0, 3.0)], [(0.0, 4.0), (6.0, 0.0)]]
+    labelled, centres = C.many_kmeans(rows, 2, starts, 4)
+    for i, start in enumerate(starts):
+        alone, own, _ = C.weighted_kmeans(rows, 2, start, 4, -1.0)
+        assert own == centres[i]
+    table = labelled.select("run0", "run1", "run2").toPandas()
+    pairs = [("run0", "run1"), ("run1", "run0"), ("run2", "run0"), ("run1", "run1")]
+    found = M.pairwise_closeness(labelled, pairs)
+    for a, b in pairs:
+        one, two = (labelled.select(F.monotonically_increasing_id().alias("k"), F.col(x).alias("cluster_id")) for x in (a, b))
+        assert found[a, b] == pytest.approx(M.closeness(M.contingency(one, two, ["k"])).first()[0])
+    assert len(table) == 100 and found["run1", "run1"] == 1

@@ -105,8 +105,11 @@ def test_row_numbers(spark, small):
     df = S.lineitem(spark, small).repartition(5, "l_orderkey")
     ids = [r.rid for r in S.with_row_id(df, "dense", list(S.KEY)).orderBy("rid").collect()]
     assert ids == list(range(6000))
-    meta = spark.read.parquet(f"{small}/lineitem.parquet").select("*", "_metadata")
-    assert S.with_row_id(meta, "metadata").select("rid").distinct().count() == 6000
+    found = S.with_row_id(S.lineitem(spark, small), "metadata")
+    assert found.select("rid").distinct().count() == 6000 and found.agg(F.max("rid")).first()[0] == 5999
+    paths = [f"f{k}" for k in range(3000)]  # a path each, and the same place in every file
+    many = S.numbered(spark.createDataFrame([(x, 7) for x in paths], "_path string, _at long"), paths)
+    assert many.select("rid").distinct().count() == 3000
 
 
 def test_plan_is_one_small_shuffle(spark, small):
@@ -115,3 +118,79 @@ def test_plan_is_one_small_shuffle(spark, small):
     physical = plan[plan.index("== Physical Plan ==") :]
     assert physical.count("Exchange") == 1 and "Cartesian" not in physical and "PythonUDF" not in physical and "ArrowEvalPython" not in physical
     assert "l_tax" not in physical.split("ReadSchema")[-1]
+
+
+def test_clusterers_as_plain_loops():
+    import numpy as np
+
+    r = np.random.default_rng(5)
+    x, w = r.integers(0, 30, (14, 2)).astype(float), r.integers(1, 9, 14).astype(float)
+    # agglomerative: the closest two weighted centres merge, one after the other
+    groups = [([i], x[i], w[i]) for i in range(len(x))]
+    while len(groups) > 4:
+        _, i, j = min((((a[1] - b[1]) ** 2).sum(), i, j) for i, a in enumerate(groups) for j, b in enumerate(groups) if i < j)
+        a, b = groups[i], groups[j]
+        merged = (a[0] + b[0], (a[1] * a[2] + b[1] * b[2]) / (a[2] + b[2]), a[2] + b[2])
+        groups = [g for k, g in enumerate(groups) if k not in (i, j)] + [merged]
+    label = C.agglomerative(x, w, 4)
+    assert {frozenset(g[0]) for g in groups} == {frozenset(np.flatnonzero(label == k).tolist()) for k in set(label.tolist())}
+    # medoids: each is the cheapest point of its cluster, and every point is with the nearest of them
+    label = C.k_medoids(x, w, 3)
+    medoids = {}
+    for k in set(label.tolist()):
+        own = np.flatnonzero(label == k)
+        medoids[k] = own[np.argmin([(np.abs(x[own] - x[i]).sum(1) * w[own]).sum() for i in own])]
+    for i in range(len(x)):
+        far = {k: np.abs(x[i] - x[m]).sum() for k, m in medoids.items()}
+        assert far[label[i]] == min(far.values())
+
+
+def test_filters_on_stored_columns_reach_the_scan(spark, small):
+    spark.conf.set("spark.sql.maxMetadataStringLength", "5000")
+    df = S.lineitem(spark, small, {"ship_day": (9496, 9861), "quantity": (5, 9)}).where("quantity between 5 and 9 and ship_day between 9496 and 9861")
+    plan = df._jdf.queryExecution().toString()
+    pushed = plan[plan.index("== Physical Plan ==") :]
+    assert "GreaterThanOrEqual(l_quantity,5.0)" in pushed and "LessThan(l_quantity,10.0)" in pushed and "l_shipdate" in pushed.split("PushedFilters")[1]
+    plain = S.lineitem(spark, small).where("quantity between 5 and 9 and ship_day between 9496 and 9861")
+    assert df.count() == plain.count() > 0
+    for name, (lo, hi) in {"price": (5_000_000, 9_000_000), "discount": (3, 7), "tax": (1, 4)}.items():
+        cond = f"{name} between {lo} and {hi}"
+        assert S.lineitem(spark, small, {name: (lo, hi)}).where(cond).count() == S.lineitem(spark, small).where(cond).count() > 0
+
+
+def test_many_rows_of_a_cluster(spark):
+    df = made(spark, 5000, 8).withColumn("cluster_id", F.col("x") % 2).withColumn("score", F.col("u") + F.col("v"))
+    for ties in ("row_number", "rank"):
+        got = R.top_rows(df, 1500, ("id",), ties)
+        rows = {}
+        for r in df.collect():
+            rows.setdefault(r.cluster_id, []).append((-r.score, r.id))
+        want = []
+        for c, own in rows.items():
+            own.sort()
+            last = own[min(1500, len(own)) - 1][0]
+            want += [(c, i) for k, (s, i) in enumerate(own) if (k < 1500 if ties == "row_number" else s <= last)]
+        assert sorted((r.cluster_id, r.id) for r in got.collect()) == sorted(want)
+
+
+def test_stream_state_survives_a_restart(spark, tmp_path):
+    from fuzzgroup.streaming import events as E
+
+    at = str(tmp_path / "state")
+    batches = [spark.createDataFrame([(100 * b + i, i * 7 % 50, f"2024-01-0{b + 1} {i % 24:02d}:00:00") for i in range(40)], "event_id long, cents long, t string").selectExpr("event_id", "cents", "cast(t as timestamp) as ts") for b in range(3)]
+    for number in (0, 1, 1, 2, 2):  # batches run again after a failure
+        E.merge_top(batches[number], number, at, 5)
+    got = E.ranked_top(E.latest(spark, at, E.TOP), 5).collect()
+    alone = str(tmp_path / "one")
+    E.merge_top(batches[0].unionByName(batches[1]).unionByName(batches[2]), 0, alone, 5)
+    assert sorted(got) == sorted(E.ranked_top(E.latest(spark, alone, E.TOP), 5).collect()) and got
+
+
+def test_nulls_have_no_range(spark):
+    from fuzzgroup.operators import index as I
+
+    df = spark.createDataFrame([(0, 5), (1, None), (2, 39)], "rid long, x long")
+    b = Bins("x", 0, 40, 4)
+    assert [r[0] for r in df.orderBy("rid").select(b.code()).collect()] == [0, None, 3]
+    for encoding, want in (("equality", [1, 0, 0, 1]), ("range", [1, 1, 1, 2])):
+        assert [r.n for r in I.slice_counts(I.build_index(df, [b], encoding), 1).orderBy("slice").collect()] == want
