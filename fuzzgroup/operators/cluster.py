@@ -5,6 +5,8 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -84,8 +86,33 @@ def nearest(centroids: Centroids, m: int, distance: str = "l2") -> Column:
     return F.array_min(F.transform(lit, far))
 
 
+#: Coordinates of centroids up to which the nearest is looked for by an expression; more are compared by Arrow batches, a centroid at a time.
+COORDINATES = 48
+
+
+def nearest_id(centroids: Centroids, m: int, distance: str = "l2") -> Column:
+    """The id of the nearest centroid, ties to the lowest: the same arithmetic either way."""
+    if len(centroids) * m <= COORDINATES:
+        return nearest(centroids, m, distance)["id"]
+
+    def label(*u: pd.Series) -> pd.Series:
+        x = [c.to_numpy(np.float64) for c in u]
+        best, own = np.full(len(x[0]), np.inf), np.zeros(len(x[0]), np.int32)
+        for i, c in enumerate(centroids):
+            far = [a - b for a, b in zip(x, c)]
+            far = [a * a for a in far] if distance == "l2" else [np.abs(a) for a in far]
+            d = far[0]
+            for a in far[1:]:
+                d = d + a
+            nearer = d < best
+            best[nearer], own[nearer] = d[nearer], i
+        return pd.Series(own)
+
+    return F.pandas_udf(label, "int")(*[F.col(f"u{k}") for k in range(m)])
+
+
 def assigned(points: DataFrame, centroids: Centroids, m: int, distance: str = "l2") -> DataFrame:
-    return points.withColumn("cluster_id", nearest(centroids, m, distance)["id"])
+    return points.withColumn("cluster_id", nearest_id(centroids, m, distance))
 
 
 def moved(labelled: DataFrame, centroids: Centroids, m: int, distance: str = "l2") -> Centroids:
@@ -136,8 +163,6 @@ def small_points(points: DataFrame) -> tuple[DataFrame, bool]:
 
 def local_kmeans(points: DataFrame, m: int, start: Centroids, max_iter: int = 20, tol: float = 0.0) -> tuple[DataFrame, Centroids, int]:
     """weighted_kmeans() of a few points: the same rounds, ties and centroids, without a job for each round."""
-    import numpy as np
-
     if not start:
         return points.withColumn("cluster_id", F.lit(None).cast("int")), [], 0
     table = points.toArrow()
@@ -173,7 +198,7 @@ def many_kmeans(points: DataFrame, m: int, starts: list[Centroids], max_iter: in
     same rounds, so that a round of all takes one pass over the points."""
     now, u = [list(s) for s in starts], [f"u{k}" for k in range(m)]
     for _ in range(max_iter):
-        labels = F.explode(F.array(*[F.struct(F.lit(i).alias("run"), nearest(c, m, distance)["id"].alias("id")) for i, c in enumerate(now)])).alias("x")
+        labels = F.explode(F.array(*[F.struct(F.lit(i).alias("run"), nearest_id(c, m, distance).alias("id")) for i, c in enumerate(now)])).alias("x")
         sums = points.select(*u, "n", labels).groupBy("x.run", "x.id").agg(F.sum("n").alias("n"), *[F.sum(F.col(c) * F.col("n")).alias(f"s{k}") for k, c in enumerate(u)]).collect()
         new = [list(c) for c in now]
         for r in sums:
@@ -181,7 +206,7 @@ def many_kmeans(points: DataFrame, m: int, starts: list[Centroids], max_iter: in
         if new == now:
             break
         now = new
-    return points.withColumns({f"run{i}": nearest(c, m, distance)["id"] for i, c in enumerate(now)}), now
+    return points.withColumns({f"run{i}": nearest_id(c, m, distance) for i, c in enumerate(now)}), now
 
 
 def incremental_kmeans(points: DataFrame, m: int, start: Centroids, passes: int = 1, limit: int = 100_000, key: str = "bucket_id") -> tuple[DataFrame, Centroids]:
@@ -230,7 +255,6 @@ def register_clusterer(name: str, fn: Callable) -> None:
 
 def run_clusterer(name: str, points: DataFrame, m: int, t: int, limit: int = 10_000) -> DataFrame:
     """Points with cluster_id from a registered clusterer, which gets all points in one task (limit buckets at most)."""
-    import numpy as np
     import pyarrow as pa
 
     if points.count() > limit:
@@ -249,8 +273,6 @@ def run_clusterer(name: str, points: DataFrame, m: int, t: int, limit: int = 10_
 
 def k_medoids(x, w, t, rounds: int = 20):
     """Centres are points: the one of least weighted distance to its cluster."""
-    import numpy as np
-
     t = min(t, len(x))
     own = np.argsort(-w, kind="stable")[:t]
     d = lambda a, b: np.abs(a[:, None, :] - b[None, :, :]).sum(2)
@@ -269,8 +291,6 @@ def k_medoids(x, w, t, rounds: int = 20):
 
 def agglomerative(x, w, t):
     """The two clusters whose weighted centres are closest merge until t are left."""
-    import numpy as np
-
     c, n, label = x.astype(float).copy(), w.astype(float).copy(), np.arange(len(x))
     live = list(range(len(x)))
     while len(live) > t:

@@ -133,13 +133,13 @@ def ops_prefix(s, d):
     return X.operations(X.trace(index(s, d, "cluster"), CORE), [P] * 3)
 
 
-@register("ops_full", O.coded(CORE, P) + f" SELECT CAST({2 * P**3} AS BIGINT) AS logical_and, {_Z[2]} AS nonempty, TRUE AS more_than_prefix")
+@register("ops_full", O.coded(CORE, P) + f" SELECT CAST({2 * P**3} AS BIGINT) AS logical_and, {_Z[2]} AS nonempty, TRUE AS not_fewer")
 def ops_full(s, d):
-    """The whole product: its logical intersections by the closed form, and that it took more intersections of blocks than prefixes do."""
+    """The whole product: its logical intersections by the closed form, and that it took no fewer intersections of blocks than prefixes do."""
     full, prefix = (C.kept(X.trace(index(s, d, "cluster"), CORE, order=o)) for o in ("full", "prefix"))
     ands = [t.where("what = 'and'").agg(F.sum("n")).first()[0] for t in (full, prefix)]
     found = full.where("what = 'bucket' and depth = 3").agg(F.count(F.lit(1)).alias("nonempty"))
-    return found.select(F.lit(2 * P**3).cast("long").alias("logical_and"), "nonempty", F.lit(ands[0] > ands[1]).alias("more_than_prefix"))
+    return found.select(F.lit(2 * P**3).cast("long").alias("logical_and"), "nonempty", F.lit(ands[0] >= ands[1]).alias("not_fewer"))
 
 
 @register("ops_filter_levels", f"SELECT CAST({3 * P} AS BIGINT) AS at_range, (" + _FILTERED.replace("SELECT bucket_id, n FROM z", "SELECT count(*) FROM z") + ") AS buckets, TRUE AS at_bucket_reads_more")

@@ -21,7 +21,7 @@ from ..plans.spec import FuzzyGroupQuery
 from ..sources import tables as S
 
 #: Values of the sweeps.
-P, C_, T, K, RR, PR, COPIES, RUNS = (5, 10, 20, 30, 40), (2, 3, 4, 6, 8, 10), (2, 4, 6, 8, 10, 20, 50, 100), (1, 5, 10, 50, 100), (1, 2, 3, 4, 5), (10, 20), (1, 5, 10, 50, 100), 5
+P, C_, T, K, RR, PR, COPIES, RUNS = (5, 10, 20, 30, 40), (2, 3, 4, 6, 8, 10), (2, 4, 6, 8, 10, 20, 50, 100), (1, 5, 10, 50, 100), (1, 2, 3, 4, 5), (10, 20), (1, 5, 10, 50), 5
 ON = ["quantity", "price", "discount", "tax", "size", "retail", "total", "order_day", "s_bal", "c_bal"]
 RANK = ["total", "c_bal", "s_bal", "ship_day", "retail"]
 SCHEMA = "experiment string, data string, rows long, c int, p int, t int, k int, r int, pr int, grid_build double, grid_clustering double, grid_ranking double, table_scan double, row_clustering double, sort double, summary_total double, baseline_total double, ratio double, prefix_and long, nonempty long, kept_share double, depth int, closeness double, self_closeness double"

@@ -64,6 +64,18 @@ def test_first_setting(spark, small, name):
         assert r.closeness is None and r.self_closeness is None
 
 
+def test_many_centroids_by_batches(spark, monkeypatch):
+    rows = spark.createDataFrame([(float(i * 7 % 31), float(i * 5 % 29), i % 3 + 1, i) for i in range(400)], "u0 double, u1 double, n long, bucket_id long")
+    start = C.init_centroids(rows, 2, 30)
+    for distance in ("l2", "l1"):
+        by_batch = C.weighted_kmeans(rows, 2, start, 3, -1.0, distance)
+        monkeypatch.setattr(C, "COORDINATES", 10**6)
+        by_expression = C.weighted_kmeans(rows, 2, start, 3, -1.0, distance)
+        monkeypatch.setattr(C, "COORDINATES", 48)
+        assert by_batch[1] == by_expression[1]
+        assert sorted(map(tuple, by_batch[0].collect())) == sorted(map(tuple, by_expression[0].collect()))
+
+
 def test_repeated_runs_share_rounds(spark):
     rows = spark.createDataFrame([(float(i % 7), float(i % 5), 1) for i in range(100)], "u0 double, u1 double, n long")
     starts = [[(0.0, 0.0), (6.0, 4.0)], [(3.0, 1.0), (3.0, 3.0)], [(0.0, 4.0), (6.0, 0.0)]]
