@@ -118,10 +118,10 @@ class Numbered:
         return self.docs.sparkSession.createDataFrame(list(zip(names, range(len(names)))) or [("", 0)], "_name string, _number long")
 
     def rows(self, name: str = "row") -> DataFrame:
-        """All columns and the number."""
+        """All columns and the number, which is never null: so all joins by it see the same rows, and Spark deals them out once."""
         placed = self.placed()
         at, number = placed.columns[-1], F.col("_number")
-        return placed.join(F.broadcast(self.files), placed[self.path] == self.files["_name"]).select(*[placed[f"`{c}`"] for c in self.docs.columns], (F.shiftleft(number, IN_FILE) + placed[at]).alias(name))
+        return placed.join(F.broadcast(self.files), placed[self.path] == self.files["_name"]).select(*[placed[f"`{c}`"] for c in self.docs.columns], F.coalesce(F.shiftleft(number, IN_FILE) + placed[at], F.lit(-1).cast("long")).alias(name))
 
     def texts(self, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
         """(row, doc_id, text); a null text is empty."""
