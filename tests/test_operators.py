@@ -112,6 +112,20 @@ def test_row_numbers(spark, small):
     assert many.select("rid").distinct().count() == 3000
 
 
+def test_dense_row_numbers_over_many_ranges(spark):
+    """Ranges of keys that a sample draws and that are not put together again, null keys last."""
+    before = spark.conf.get("spark.sql.adaptive.coalescePartitions.enabled")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        df = spark.range(20_000, numPartitions=2).selectExpr("if(id % 5000 = 0, null, (id * 7919) % 20011) as k", "id", "id % 3 as other")
+        got = S.with_row_id(df, "dense", ["k", "id"]).orderBy("rid").collect()
+    finally:
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", before)
+    assert [r.rid for r in got] == list(range(20_000))
+    keys = [(r.k is None, r.k or 0, r.id) for r in got]
+    assert keys == sorted(keys)
+
+
 def test_plan_is_one_small_shuffle(spark, small):
     df = S.lineitem(spark, small).where("quantity < 10")
     plan = G.grid_scan(df, [Bins("quantity", 1, 50, 10), Bins("price", 0, 10**7, 10)])._jdf.queryExecution().toString()
