@@ -126,6 +126,23 @@ def test_dense_row_numbers_over_many_ranges(spark):
     assert keys == sorted(keys)
 
 
+def test_runlength_size_over_many_ranges_and_nulls(spark, small, tmp_path):
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    spark.read.parquet(f"{small}/lineitem.parquet").withColumn("l_quantity", F.expr("if(l_orderkey % 17 = 0, null, l_quantity)")).repartition(2).write.parquet(f"{tmp_path}/lineitem.parquet")
+    before = spark.conf.get("spark.sql.adaptive.coalescePartitions.enabled")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        got = sorted(tuple(r) for r in entry.queries()["runlength_size"](spark, str(tmp_path)).select("attr", "slice", "literal", "fill").collect())
+    finally:
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", before)
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/lineitem.parquet/*.parquet'")
+    assert got == sorted(con.execute(entry.oracle_sql()["runlength_size"]).fetchall())
+
+
 def test_plan_is_one_small_shuffle(spark, small):
     df = S.lineitem(spark, small).where("quantity < 10")
     plan = G.grid_scan(df, [Bins("quantity", 1, 50, 10), Bins("price", 0, 10**7, 10)])._jdf.queryExecution().toString()
