@@ -3,7 +3,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from fuzzgroup.functions.binning import Bins, bucket_id, default_ranges, edges_explicit, edges_quantile, with_codes
+from fuzzgroup.functions.binning import Bins, bucket_id, default_ranges, edges_exact, edges_explicit, edges_quantile, with_codes
 from fuzzgroup.operators import cluster as C
 from fuzzgroup.operators import grid as G
 from fuzzgroup.operators import measures as M
@@ -66,6 +66,19 @@ def test_edges(spark):
     assert [default_ranges(m) for m in (2, 3, 4, 6, 7, 8, 10)] == [10, 10, 5, 5, 4, 3, 3]
 
 
+def test_exact_cuts(spark):
+    """Values of any size at ranks ceil(k n / p), also where a sketch of any accuracy would have to cut."""
+    import random
+
+    r = random.Random(5)
+    for values in ([r.randrange(-(2**62), 2**62) for _ in range(3001)], [r.randrange(0, 10**7) for _ in range(2999)], [r.choice([-5000, 0, 7]) for _ in range(50)], list(range(5000)), [3]):
+        df = spark.createDataFrame([(v,) for v in values] + [(None,)] * 9, "x long")
+        ordered, n = sorted(values), len(values)
+        cuts = sorted({ordered[max(1, -(-k * n // 10)) - 1] for k in range(11)})
+        assert list(edges_exact(df, "x", 10).edges) == (cuts if len(cuts) > 1 else cuts * 2)
+    assert edges_exact(spark.createDataFrame([], "x long"), "x", 4).edges == (0, 0)
+
+
 def test_weighted_points_as_copies(spark):
     df = made(spark, 300, 9, 9)
     bins = [Bins("x", 0, 9, 3), Bins("y", 0, 9, 3)]
