@@ -2,7 +2,8 @@
 
 Every vector is scored against every query in dense blocks. Histograms of the scores, summed over the
 cluster, are refined until the bin of each query's kth value is narrow; one last pass keeps the scores at or
-above that bin, and ties go to smaller ids. Only counts and the few rows that survive are shuffled.
+above that bin, and ties go to smaller ids. A task drops the bins below the one that holds its own kth value, as
+the kth of all rows is no lower. Only the counts left and the few rows that survive are shuffled.
 """
 
 from __future__ import annotations
@@ -18,11 +19,12 @@ from pyspark.sql import functions as F
 
 from .common import checkpoint, load
 
-#: Queries scored in one pass over the candidates: the bound of what a pass broadcasts. With ROWS it bounds the scores that a task holds.
+#: Queries scored in one pass over the candidates: the bound of what a pass broadcasts.
 QUERY_BLOCK = 16_384
+#: Scores that a task computes at once, and counts or rows that it lets wait before it drops those that cannot be among the best.
+SCORES = 1 << 20
 #: Bins of a refining round, and rows over k that may be left when refining stops.
 BINS, SLACK = 512, 32
-ROWS = 512
 TOP = np.iinfo(np.int64)
 
 
@@ -54,16 +56,17 @@ def least(b: int) -> int:
     return math.ceil(struct.unpack("<d", struct.pack("<q", bits))[0])
 
 
-def blocks(batches: Iterator[pa.RecordBatch], dim: int, scale: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Ids and scaled vectors of the rows that have `dim` components."""
+def blocks(batches: Iterator[pa.RecordBatch], dim: int, scale: float, queries: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Ids and scaled vectors of the rows that have `dim` components, as many at a time as make SCORES scores."""
+    most = max(1, SCORES // max(queries, dim))
     for batch in batches:
         vec = batch.column("vec").cast(pa.large_list(pa.float64()))
         ids = batch.column("id").to_numpy(zero_copy_only=False)
         offs = np.asarray(vec.offsets)
         flat = np.asarray(vec.values)
         ok = np.flatnonzero(np.diff(offs) == dim)
-        for at in range(0, len(ok), ROWS):
-            own = ok[at : at + ROWS]
+        for at in range(0, len(ok), most):
+            own = ok[at : at + most]
             yield ids[own], scaled(flat[(offs[own][:, None] + np.arange(dim)).reshape(-1)], scale).reshape(len(own), dim)
 
 
@@ -72,6 +75,16 @@ def merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray
     return key, np.bincount(where, np.concatenate(counts), len(key)).astype(np.int64)
 
 
+def tails(key: np.ndarray, n: np.ndarray, want: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Which counts (sorted by query, then bin) may still be of the `want` best of their query, and which of them are in the bin that completes
+    those: what lies below it here lies below the kth of all rows."""
+    who = key >> 20
+    above = np.append(np.cumsum(n[::-1])[::-1], 0)
+    upto = above[:-1] - above[np.searchsorted(who, who, "right")]
+    keep = upto - n < want[who]
+    return keep, keep & (upto >= want[who]), who
+
+
 def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).cast("array<double>").alias("vec"))
     bad = F.exists("vec", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == F.lit(float("inf"))))
@@ -85,25 +98,41 @@ def select_block(rows: DataFrame, ids: np.ndarray, mat: np.ndarray, k: int, scal
     held = spark.sparkContext.broadcast((ids, mat))
 
     def counted(low, width, high):
+        goal = want.copy()
+
         def run(batches):
             qids, q = held.value
-            keys, counts = [], []
-            for own, m in blocks(batches, dim, scale):
-                s = scores(q, m)
-                other = own[None, :] != qids[:, None]
+            floor = np.full(nq, TOP.min) if low is None else low.copy()
+            keys, counts, waiting = [], [], 0
+
+            def settle():
+                key, n = merged(keys, counts)
+                keep, last, who = tails(key, n, goal)
+                b = (key[last] & ((1 << 20) - 1)) - (1 << 19)
                 if low is None:
-                    b = coarse(s)
+                    some, where = np.unique(b, return_inverse=True)
+                    floor[who[last]] = np.array([max(int(TOP.min), least(int(x))) for x in some], dtype=np.int64)[where]
                 else:
-                    other &= (s >= low[:, None]) & (s <= high[:, None])
-                    b = ((s - low[:, None]).astype(np.uint64) // width[:, None].astype(np.uint64)).astype(np.int64)
-                key = ((np.arange(nq)[:, None] << 20) | (b + (1 << 19)))[other]
-                key, n = np.unique(key, return_counts=True)
+                    floor[who[last]] = low[who[last]] + b * width[who[last]]
+                return [key[keep]], [n[keep]]
+
+            for own, m in blocks(batches, dim, scale, nq):
+                s = scores(q, m)
+                hit = (s >= floor[:, None]) & (own[None, :] != qids[:, None])
+                if high is not None:
+                    hit &= s <= high[:, None]
+                who, col = np.nonzero(hit)
+                s = s[who, col]
+                b = coarse(s) if low is None else ((s - low[who]).astype(np.uint64) // width[who].astype(np.uint64)).astype(np.int64)
+                key, n = np.unique((who << 20) | (b + (1 << 19)), return_counts=True)
                 keys.append(key)
                 counts.append(n)
-                if len(keys) == 16:
-                    keys, counts = map(list, zip(merged(keys, counts)))
+                waiting += len(key)
+                if waiting >= SCORES // 2:
+                    keys, counts = settle()
+                    waiting = 0
             if keys:
-                key, n = merged(keys, counts)
+                (key,), (n,) = settle()
                 yield pa.RecordBatch.from_arrays([pa.array((key >> 20).astype(np.int32)), pa.array(((key & ((1 << 20) - 1)) - (1 << 19)).astype(np.int32)), pa.array(n)], names=["q", "bin", "n"])
 
         hist = rows.mapInArrow(run, "q int, bin int, n long").groupBy("q", "bin").agg(F.sum("n").alias("n"))
@@ -136,16 +165,23 @@ def select_block(rows: DataFrame, ids: np.ndarray, mat: np.ndarray, k: int, scal
 
     def kept(batches):
         qids, q = held.value
-        best = [np.zeros(0, np.int64) for _ in range(3)]
-        for own, m in blocks(batches, dim, scale):
+        best, waiting = [[np.zeros(0, np.int64)] * 3], 0
+
+        def settle():  # of equal scores a partition needs the k smallest ids at most
+            row, own, s = (np.concatenate(x) for x in zip(*best))
+            order = np.lexsort((own, -s, row))
+            r = row[order]
+            rank = np.arange(len(r)) - np.searchsorted(r, r)
+            return [[x[order][rank < k] for x in (row, own, s)]]
+
+        for own, m in blocks(batches, dim, scale, nq):
             s = scores(q, m)
             row, col = np.nonzero((s >= floor[:, None]) & (own[None, :] != qids[:, None]))
-            best = [np.concatenate(x) for x in zip(best, (row, own[col], s[row, col]))]
-            if len(best[0]):  # of equal scores a partition needs the k smallest ids at most
-                order = np.lexsort((best[1], -best[2], best[0]))
-                r = best[0][order]
-                rank = np.arange(len(r)) - np.searchsorted(r, r)
-                best = [x[order][rank < k] for x in best]
+            best.append([row, own[col], s[row, col]])
+            waiting += len(row)
+            if waiting >= SCORES // 2:
+                best, waiting = settle(), 0
+        best = settle()[0]
         if len(best[0]):
             yield pa.RecordBatch.from_arrays([pa.array(qids[best[0]]), pa.array(best[1]), pa.array(best[2])], names=["query_id", "vec_id", "score"])
 

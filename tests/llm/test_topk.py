@@ -36,3 +36,35 @@ def test_few_rows(spark):
     assert topk.exact_top_k(spark.createDataFrame([], schema)).count() == 0
     assert topk.exact_top_k(spark.createDataFrame([(100, [1.0])], schema)).count() == 0
     assert topk.exact_top_k(spark.createDataFrame([(100, [1.0]), (3, [0.5]), (2, [0.5])], schema).repartition(3)).collect() == [(100, 1, 2, 1024 * 512), (100, 2, 3, 1024 * 512)]
+
+
+def test_a_task_holds_what_may_be_among_the_best(monkeypatch):
+    """Of many queries, a task computes few scores at once and passes on the counts of its best bins alone."""
+    import numpy as np
+    import pyarrow as pa
+
+    r = np.random.default_rng(2)
+    nq, n, seen = 3000, 4000, []
+    q, c = np.floor(r.normal(0, 200, (2, max(nq, n), 8)))
+    plain = topk.scores
+    monkeypatch.setattr(topk, "scores", lambda a, b: seen.append(len(a) * len(b)) or plain(a, b))
+
+    class Rows:
+        class sparkSession:
+            class sparkContext:
+                broadcast = staticmethod(lambda v: type("Held", (), {"value": v}))
+
+        def mapInArrow(self, run, schema):
+            raise StopIteration(run)
+
+    with pytest.raises(StopIteration) as asked:
+        topk.select_block(Rows(), np.arange(nq) * 100 + 10**6, q[:nq], 10, 1.0)
+    (out,) = asked.value.value([pa.RecordBatch.from_arrays([pa.array(np.arange(n)), pa.array(list(c[:n]))], names=["id", "vec"])])
+    assert max(seen) <= 1 << 20 and out.num_rows <= 10 * nq
+    got = {}
+    for k, b, m in zip(*(out.column(x).to_pylist() for x in ("q", "bin", "n"))):
+        got.setdefault(k, {})[b] = m
+    for k in range(0, nq, 500):
+        bins, counts = np.unique(topk.coarse(plain(q[k : k + 1], c[:n])[0]), return_counts=True)
+        first = int(np.flatnonzero(np.cumsum(counts[::-1])[::-1] >= 10)[-1])
+        assert got[k] == dict(zip(bins[first:].tolist(), counts[first:].tolist()))
