@@ -23,8 +23,8 @@ from pyspark.sql import functions as F
 from .common import Naming, load, pieces, same_bytes, text_buffer, texts, word_spans
 
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
-#: Bytes of the longest chunk that is remembered, chunks a worker remembers, and bytes of text taken at a time.
-SHORT, REMEMBERED, BATCH = 48, 500_000, 4 << 20
+#: Bytes of the longest chunk that is remembered, chunks and pieces of chunks a worker remembers, and bytes of text taken at a time.
+SHORT, REMEMBERED, PARTS, BATCH = 48, 500_000, 100_000, 4 << 20
 #: Symbols of a leaf of a long unsplit piece, tokens of the first window at a join, tokens that must agree.
 LEAF, WINDOW, AGREE = 2048, 16, 2
 #: Bytes over which a text is spread over the cluster, and of the segments it is spread in.
@@ -48,9 +48,9 @@ SYMBOL = byte_symbols()
 
 
 class Coder:
-    """One tokenizer file in one worker."""
+    """One tokenizer file in one worker; said: whether decoded forms are made and remembered too."""
 
-    def __init__(self, path: str) -> None:
+    def __init__(self, path: str, said: bool = True) -> None:
         from tokenizers import Tokenizer, models
 
         raw = open(path, encoding="utf-8").read()
@@ -75,10 +75,13 @@ class Coder:
             self.names[i] = name.encode()
         self.four = [i.to_bytes(4, "little") for i in range(size)]
         self.naming = Naming()
+        self.said = said
         self.known: dict[str, tuple[bytes, bytes]] = {}
         self.at: dict[bytes, tuple[bytes, bytes]] = {}
 
     def spoken(self, ids: np.ndarray) -> bytes:
+        if not self.said:
+            return b""
         if self.joined:
             return b" ".join([self.names[i] for i in ids.tolist()])
         return self.tok.decode(ids.tolist(), skip_special_tokens=False).encode()
@@ -153,8 +156,8 @@ class Coder:
         got = self.known.get(symbols)
         if got is None:
             own = [t.id for t in self.final.tokenize(symbols.translate(SYMBOL))]
-            got = b"".join([self.four[i] for i in own]), b" ".join([self.names[i] for i in own])
-            if len(self.known) < REMEMBERED:
+            got = self.four[own[0]] if len(own) == 1 else b"".join([self.four[i] for i in own]), b" ".join([self.names[i] for i in own]) if self.said else b""
+            if len(self.known) < PARTS:
                 self.known[symbols] = got
         return got
 
@@ -167,7 +170,7 @@ class Coder:
                 rest.append(c)
             else:
                 own = [piece(x) for x in PIECES(s.lower())]
-                out[c] = own[0] if len(own) == 1 else (b"".join([x for x, _ in own]), b" ".join([x for _, x in own]))
+                out[c] = own[0] if len(own) == 1 else (b"".join([x for x, _ in own]), b" ".join([x for _, x in own]) if self.said else b"")
         for at in range(0, len(rest), 4096):
             own = rest[at : at + 4096]
             enc = self.tok.encode([c.decode() for c in own], is_pretokenized=True, add_special_tokens=False)
@@ -234,8 +237,8 @@ def gathered(values: list[bytes], which: np.ndarray, unit: int) -> tuple[np.ndar
 
 
 @cache
-def coder(path: str) -> Coder:
-    return Coder(path)
+def coder(path: str, said: bool = True) -> Coder:
+    return Coder(path, said)
 
 
 def cut(column: pa.Array) -> list[bytes]:

@@ -65,7 +65,7 @@ def pack(docs: DataFrame, path: str = WORD_BPE, length: int = LENGTH, end: int =
     stop = np.array([end], dtype="<u4")
 
     def run(batches):
-        c, made = coder(path), TaskContext.get().partitionId() << 32
+        c, made = coder(path, False), TaskContext.get().partitionId() << 32
         held: list[tuple] = []
         tokens = 0
 

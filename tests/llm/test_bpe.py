@@ -44,3 +44,18 @@ def test_other_tokenizer(spark):
     docs = spark.createDataFrame([(1, "Two  spaces, é and\nlines"), (2, None)], "doc_id long, text string")
     got = {r.doc_id: r.text for r in bpe.decode_ids(bpe.encode_texts(docs, path), path).collect()}
     assert got == {1: "Two  spaces, é and\nlines", 2: ""}
+
+
+def test_a_coder_of_ids_alone_remembers_no_decoded_forms(monkeypatch):
+    import numpy as np
+    import pyarrow as pa
+
+    from fuzzgroup.llm import bpe
+
+    monkeypatch.setattr(bpe, "PARTS", 3)
+    words = "Some, words' don't it's 12 naïve Ünder ÆON 日本語 <|endoftext|> x" + "y" * 3000
+    column = pa.array([words, "", words * 3], pa.large_string())
+    lean, full = bpe.Coder(bpe.WORD_BPE, False), bpe.Coder(bpe.WORD_BPE)
+    for _ in range(2):
+        assert all(np.array_equal(a, b) for a, b in zip(lean.coded(column, False)[:2], full.coded(column)[:2]))
+    assert len(lean.known) <= 3 and not any(said for held in (lean.at, lean.known) for _, said in held.values())
