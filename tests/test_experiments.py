@@ -90,3 +90,19 @@ def test_repeated_runs_share_rounds(spark):
         one, two = (labelled.select(F.monotonically_increasing_id().alias("k"), F.col(x).alias("cluster_id")) for x in (a, b))
         assert found[a, b] == pytest.approx(M.closeness(M.contingency(one, two, ["k"])).first()[0])
     assert len(table) == 100 and found["run1", "run1"] == 1
+
+
+def test_repeated_runs_read_points_once_and_pass_on_sums(spark):
+    """A round of all runs is one row for each task and centroid, not one for each point and run; labels are compiled."""
+    rows = spark.range(0, 5000, 1, 3).selectExpr("cast(id * 7 % 31 as double) as u0", "cast(id * 5 % 29 as double) as u1", "id % 3 + 1 as n")
+    starts = [[(0.0, 0.0), (6.0, 4.0), (0.0, 0.0)], [(3.0, 1.0), (30.0, 28.0), (1e6, 1e6)]]
+    for distance in ("l2", "l1"):
+        got = C.batch_sums(rows, 2, starts, distance).collect()
+        assert len(got) == 3 * 4  # equal centroids: the first takes all; a far one none
+        for r, start in enumerate(starts):
+            labelled = rows.withColumn("id", C.nearest(start, 2, distance)["id"])
+            want = {x.id: (x.n, x.s0, x.s1) for x in labelled.groupBy("id").agg(F.sum("n").alias("n"), F.sum(F.expr("u0 * n")).alias("s0"), F.sum(F.expr("u1 * n")).alias("s1")).collect()}
+            assert {i: tuple(sum(x[c] for x in got if (x.run, x.id) == (r, i)) for c in ("n", "s0", "s1")) for i in want} == want
+            assert labelled.where(C.nearest_id(start, 2, distance) != F.col("id")).isEmpty()
+    plan = C.assigned(rows, starts[0], 2)._jdf.queryExecution().toString()
+    assert "lambda" not in plan
