@@ -48,9 +48,10 @@ SYMBOL = byte_symbols()
 
 
 class Coder:
-    """One tokenizer file in one worker; said: whether decoded forms are made and remembered too."""
+    """One tokenizer file in one worker; said: whether decoded forms are made and remembered too; remembered, parts: chunks and
+    pieces of chunks that are remembered. Whatever is not is encoded again when it comes again."""
 
-    def __init__(self, path: str, said: bool = True) -> None:
+    def __init__(self, path: str, said: bool = True, remembered: int = REMEMBERED, parts: int = PARTS) -> None:
         from tokenizers import Tokenizer, models
 
         raw = open(path, encoding="utf-8").read()
@@ -75,7 +76,7 @@ class Coder:
             self.names[i] = name.encode()
         self.four = [i.to_bytes(4, "little") for i in range(size)]
         self.naming = Naming()
-        self.said = said
+        self.said, self.remembered, self.most_parts = said, remembered, parts
         self.known: dict[str, tuple[bytes, bytes]] = {}
         self.at: dict[bytes, tuple[bytes, bytes]] = {}
 
@@ -157,7 +158,7 @@ class Coder:
         if got is None:
             own = [t.id for t in self.final.tokenize(symbols.translate(SYMBOL))]
             got = self.four[own[0]] if len(own) == 1 else b"".join([self.four[i] for i in own]), b" ".join([self.names[i] for i in own]) if self.said else b""
-            if len(self.known) < PARTS:
+            if len(self.known) < self.most_parts:
                 self.known[symbols] = got
         return got
 
@@ -208,7 +209,7 @@ class Coder:
                     ids = self.long_chunk(c)
                     fresh[c] = (ids.tobytes(), self.spoken(ids))
             own = [x or fresh[c] for c, x in zip(chunks, own)]
-            if (room := REMEMBERED - len(at)) > 0:
+            if (room := self.remembered - len(at)) > 0:
                 at.update([x for x in fresh.items() if len(x[0]) <= SHORT][:room])
         ids, to = gathered([x for x, _ in own], which, 4)
         said, upto = gathered([y + b" " if y else b"" for _, y in own], which, 1) if decoded else (np.zeros(0, np.uint8), np.zeros(len(which) + 1, np.int64))
@@ -237,8 +238,8 @@ def gathered(values: list[bytes], which: np.ndarray, unit: int) -> tuple[np.ndar
 
 
 @cache
-def coder(path: str, said: bool = True) -> Coder:
-    return Coder(path, said)
+def coder(path: str, said: bool = True, remembered: int = REMEMBERED, parts: int = PARTS) -> Coder:
+    return Coder(path, said, remembered, parts)
 
 
 def cut(column: pa.Array) -> list[bytes]:

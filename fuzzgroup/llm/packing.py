@@ -15,12 +15,14 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .bpe import BATCH, WORD_BPE, coder
+from .bpe import WORD_BPE, coder
 from .common import load, pieces, texts
 
 LENGTH, END = 2048, 1
 #: Tokens of a pool, and the cost of a token and of a pair of tokens that attend to each other.
 POOL, LINEAR, QUADRATIC = 1 << 20, 1.0, 1 / 1024
+#: Chunks and pieces of chunks a worker remembers, and bytes of text taken at a time: a worker keeps what it remembers through all later stages of its executor.
+REMEMBERED, PARTS, BATCH = 200_000, 100_000, 2 << 20
 OUT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary"
 
 
@@ -65,7 +67,7 @@ def pack(docs: DataFrame, path: str = WORD_BPE, length: int = LENGTH, end: int =
     stop = np.array([end], dtype="<u4")
 
     def run(batches):
-        c, made = coder(path, False), TaskContext.get().partitionId() << 32
+        c, made = coder(path, False, REMEMBERED, PARTS), TaskContext.get().partitionId() << 32
         held: list[tuple] = []
         tokens = 0
 

@@ -1,7 +1,9 @@
+import sys
 import zlib
 from collections import defaultdict
 
 import numpy as np
+import pyarrow as pa
 from tokenizers import Tokenizer
 
 from fuzzgroup.llm import bpe, packing
@@ -78,3 +80,15 @@ def test_cost_is_balanced():
 
 def test_no_rows(spark):
     assert packing.pack(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_worker_remembers_little():
+    """What a packing worker keeps stays small over many different chunks, and ids stay right once nothing more is remembered."""
+    c = bpe.coder(bpe.WORD_BPE, False, packing.REMEMBERED, packing.PARTS)
+    c.coded(pa.array([" ".join(f"{k:x}q{k * 7 % 1000}" for k in range(260_000))]), False)
+    held = sum(sys.getsizeof(x) + sum(map(sys.getsizeof, (y, *y))) for own in (c.at, c.known) for x, y in own.items())
+    assert len(c.at) <= packing.REMEMBERED and held < 80 << 20
+    text = "9c3fq913 never seen zyxw0 9c3fq913"
+    ids, to, _, _ = c.coded(pa.array([text, text]), False)
+    own = Tokenizer.from_file(bpe.WORD_BPE).encode(text, add_special_tokens=False).ids
+    assert ids.tolist() == own * 2 and to.tolist() == [0, len(own), 2 * len(own)]
