@@ -4,6 +4,7 @@ from pyspark.sql import functions as F
 from fuzzgroup.functions.binning import default_ranges, equal_width, with_codes
 from fuzzgroup.operators import cluster as C
 from fuzzgroup.operators import measures as M
+from fuzzgroup.sources import tables as S
 from fuzzgroup.workloads import experiments as X
 
 
@@ -106,3 +107,14 @@ def test_repeated_runs_read_points_once_and_pass_on_sums(spark):
             assert labelled.where(C.nearest_id(start, 2, distance) != F.col("id")).isEmpty()
     plan = C.assigned(rows, starts[0], 2)._jdf.queryExecution().toString()
     assert "lambda" not in plan
+
+
+def test_mixture_by_batches_as_its_sql(spark, small):
+    """Sums of draws are no longer expressions, whose code is not compiled, and have the values of the SQL."""
+    for base, copies in (("orders", 3), ("lineitem", 1)):
+        df = S.mixture(spark, small, attributes=4, base=base, copies=copies)
+        assert "48271" not in str(df.select("x0", "x3", "gauss4")._jdf.queryExecution().optimizedPlan().toString())
+        want = df.select("row_key", "component").selectExpr("row_key", "component", *S.mixture_columns(4, 120))
+        assert df.columns == want.columns and df.exceptAll(want).isEmpty() and df.count() == want.count() > 0
+    negative = spark.range(-9000, 50).toDF("row_key").select(S.summed(3)("row_key").alias("a"), F.expr(S.spark_div(" + ".join(S.draw(f"3 * 16 + {k}") for k in range(12)) + " - 5994")).alias("b"))
+    assert negative.where("a <> b").isEmpty()
