@@ -118,3 +118,42 @@ def test_mixture_by_batches_as_its_sql(spark, small):
         assert df.columns == want.columns and df.exceptAll(want).isEmpty() and df.count() == want.count() > 0
     negative = spark.range(-9000, 50).toDF("row_key").select(S.summed(3)("row_key").alias("a"), F.expr(S.spark_div(" + ".join(S.draw(f"3 * 16 + {k}") for k in range(12)) + " - 5994")).alias("b"))
     assert negative.where("a <> b").isEmpty()
+
+
+def test_settings_share_data_and_row_clustering(spark, small, monkeypatch):
+    """A sweep over k stores its rows once and clusters them once, and every setting ranks and sorts on its own."""
+    from fuzzgroup.operators import query as Q
+
+    clustered, sorted_, done = [], [], Q.baseline_query
+    whole = Q.tuple_kmeans
+    monkeypatch.setattr(Q, "tuple_kmeans", lambda *a, **k: clustered.append(1) or whole(*a, **k))
+
+    def watched(df, q, **k):
+        run = done(df, q, **k)
+        sorted_.append((q.limit, run.rows))
+        return run
+
+    monkeypatch.setattr(Q, "baseline_query", watched)
+    kind, asked, common = X.SWEEPS["exp_vary_k"]
+    report = X.sweep("one", kind, asked[:2], **common)(spark, small).collect()
+    assert len(clustered) == 1 and [r.k for r in report] == [1, 5] == [k for k, _ in sorted_]
+    assert len({r.row_clustering for r in report}) == 1 and all(r.sort > 0 and r.grid_ranking > 0 for r in report)
+    first, five = ({(x.cluster_id, x.l_orderkey, x.l_linenumber) for x in rows.where("rank_in_cluster = 1").collect()} for _, rows in sorted_)
+    assert first == five and sorted_[1][1].count() == 50
+
+
+def test_sweep_over_attributes_stores_its_rows_once(spark, small, monkeypatch):
+    stored, got = [], []
+    whole = X.C.kept
+    monkeypatch.setattr(X.C, "kept", lambda df: stored.append(1) or whole(df))
+    monkeypatch.setattr(X, "measure", lambda spark, name, kind, df, key, on, rank, **s: got.append((df, on, rank)))
+    monkeypatch.setattr(spark, "createDataFrame", lambda *a: None)
+    for name in ("exp_vary_c", "exp_vary_c_mixture", "exp_rank_distribution"):
+        stored.clear()
+        got.clear()
+        X.QUERIES[name](spark, small)
+        assert len(stored) == 1 and len(got) == len(X.SWEEPS[name][1])
+        for df, on, rank in got:  # each setting reads its own columns alone, with the values it would have by itself
+            alone, _ = X.data(spark, small, X.SWEEPS[name][0], list(dict.fromkeys([*on, *rank])))
+            assert sorted(df.columns) == sorted(alone.columns)
+        assert df.exceptAll(alone.select(*df.columns)).isEmpty()
