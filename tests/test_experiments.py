@@ -110,7 +110,7 @@ def test_repeated_runs_read_points_once_and_pass_on_sums(spark):
 
 
 def test_mixture_by_batches_as_its_sql(spark, small):
-    """Sums of draws are no longer expressions, whose code is not compiled, and have the values of the SQL."""
+    """Sums of draws are no longer expressions, and have the values of the SQL."""
     for base, copies in (("orders", 3), ("lineitem", 1)):
         df = S.mixture(spark, small, attributes=4, base=base, copies=copies)
         assert "48271" not in str(df.select("x0", "x3", "gauss4")._jdf.queryExecution().optimizedPlan().toString())
