@@ -1,7 +1,8 @@
 """Byte-pair encoding and decoding of whole texts, equal to the tokenizers library's own result.
 
-Texts are cut at ASCII white space, which this kind of tokenizer drops and never merges across, and the ids of
-short chunks are remembered by each worker. Long unsplit text is encoded by tree concatenation: halves are
+Texts are cut at ASCII white space, which this kind of tokenizer drops and never merges across, and chunks of plain
+letters, digits and signs into their pieces, a whole batch at once; the ids of pieces and of other short chunks are
+remembered by each worker. Long unsplit text is encoded by tree concatenation: halves are
 encoded apart, then windows around each join are encoded again and grown until they agree with both sides.
 Documents over LONG_TEXT bytes spread their halves over the cluster.
 """
@@ -13,6 +14,7 @@ import json
 import re
 from collections.abc import Iterator
 from functools import cache
+from itertools import compress
 
 import numpy as np
 from fuzzgroup import _tokenizer_assets
@@ -20,21 +22,68 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Naming, load, pieces, same_bytes, text_buffer, texts, word_spans
+from .common import LOWER, SPACE, Naming, lanes, load, pieces, same_bytes, text_buffer, texts, word_spans
 
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
-#: Bytes of the longest chunk that is remembered, chunks and pieces of chunks a worker remembers, and bytes of text taken at a time.
-SHORT, REMEMBERED, PARTS, BATCH = 48, 500_000, 100_000, 4 << 20
+#: Bytes of the longest chunk that is remembered or cut by a batch, whole chunks and pieces of chunks a worker remembers, and bytes of text taken at a time.
+SHORT, REMEMBERED, PARTS, BATCH = 48, 200_000, 400_000, 4 << 20
 #: Symbols of a leaf of a long unsplit piece, tokens of the first window at a join, tokens that must agree.
 LEAF, WINDOW, AGREE = 2048, 16, 2
 #: Bytes over which a text is spread over the cluster, and of the segments it is spread in.
 LONG_TEXT, SEGMENT = 1 << 16, 1 << 14
 
 
-#: Characters whose normal form, lower case and class are plain: printable ASCII, and the letters U+00C0 to U+00FF.
-PLAIN = re.compile("[!-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+").fullmatch
-#: The pieces of a lower-case plain chunk: contractions, letters, single digits, other signs.
-PIECES = re.compile("'(?:s|t|re|ve|m|ll|d)|[a-z\u00df-\u00f6\u00f8-\u00ff]+|[0-9]|[^a-z0-9\u00df-\u00f6\u00f8-\u00ff]+").findall
+#: Characters whose normal form, lower case and class are plain are printable ASCII, and the letters U+00C0 to U+00FF.
+#: Of each ASCII byte, in lower case, whether it is a letter, digit or sign; of the byte after 0xC3, whether both are a plain letter, and its lower case.
+LETTER, DIGIT, SIGN = 1, 2, 3
+KIND = np.array([LETTER if 97 <= b <= 122 else DIGIT if 48 <= b <= 57 else SIGN if 33 <= b <= 126 else 0 for b in range(256)], dtype=np.uint8)
+KEEP = np.array([(1 << 8 * k) - 1 for k in range(8)] + [(1 << 64) - 1], np.uint64)
+SECOND = np.array([0x80 <= b <= 0xBF and b not in (0x97, 0xB7) for b in range(256)])
+SECOND_LOWER = np.array([b + 0x20 if 0x80 <= b <= 0x9E else b for b in range(256)], dtype=np.uint8)
+
+
+def plain_pieces(buf: np.ndarray, offs: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes, starts, ends, pieces before each row, whether each is plain): short chunks of plain characters in lower case and cut into contractions, runs of letters,
+    single digits and runs of other signs; any other chunk as it is, whole."""
+    if not len(starts):
+        return buf, starts, ends, np.zeros(len(offs), np.int64), np.zeros(0, bool)
+    low = LOWER[buf]
+    kind = KIND[low]
+    two = np.flatnonzero(buf[:-1] == 0xC3)
+    two = two[SECOND[buf[two + 1]]]
+    kind[two] = kind[two + 1] = LETTER
+    low[two + 1] = SECOND_LOWER[buf[two + 1]]
+    begin = kind == DIGIT
+    begin[1:] |= (kind[1:] != kind[:-1]) & (kind[1:] > 0)
+    head = np.zeros(len(buf), dtype=bool)
+    head[starts] = True
+    odd = np.flatnonzero((kind == 0) & ~SPACE[buf])
+    special = np.flatnonzero((buf[:-1] == 60) & (buf[1:] == 124))
+    whole = (ends - starts > SHORT) | (np.searchsorted(odd, starts) < np.searchsorted(odd, ends)) | (np.searchsorted(special, starts) < np.searchsorted(special, ends))
+    if whole.any():
+        edge = np.zeros(len(buf) + 1, dtype=np.int8)
+        edge[starts[whole]] += 1
+        edge[ends[whole]] -= 1
+        inside = np.cumsum(edge[:-1], dtype=np.int8).view(bool)
+        begin &= ~inside
+        kind[inside] = 0
+        low[inside] = buf[inside]
+    begin |= head
+    # A contraction begins with an apostrophe that no sign is before; its letters belong to it, and what follows begins anew.
+    mark = np.flatnonzero((low == 39) & begin & (kind == SIGN))
+    if len(mark):
+        padded, heads, kinds = np.concatenate([low, np.zeros(4, np.uint8)]), np.concatenate([head, np.ones(4, bool)]), np.concatenate([kind, np.zeros(4, np.uint8)])
+        x, y = padded[mark + 1], padded[mark + 2]
+        one = np.isin(x, np.frombuffer(b"stmd", np.uint8)) & ~heads[mark + 1]
+        pair = (((x == 114) | (x == 118)) & (y == 101) | (x == 108) & (y == 108)) & ~heads[mark + 1] & ~heads[mark + 2]
+        begin[mark[one | pair] + 1] = False
+        after = np.concatenate([mark[one] + 2, mark[pair] + 3])
+        begin[after[kinds[after] == LETTER]] = True
+    at = np.flatnonzero(begin)
+    last = np.concatenate([np.flatnonzero(head[at])[1:] - 1, [len(at) - 1]])
+    to = np.concatenate([at[1:], [0]])
+    to[last] = ends
+    return low, at, to, np.searchsorted(at, offs), kind[at] > 0
 
 
 def byte_symbols() -> dict[int, str]:
@@ -45,13 +94,72 @@ def byte_symbols() -> dict[int, str]:
 
 
 SYMBOL = byte_symbols()
+#: Second bytes of plain lower-case letters that stand for another character than the one of their number.
+SHOWN = {chr(x.encode("utf-8")[1]): s[1] for x, s in ((chr(k), v) for k, v in SYMBOL.items()) if x.encode("utf-8")[1] != ord(s[1])}
+
+
+class Remembered:
+    """Ids and decoded forms of up to `most` words under their 64-bit names, in a few arrays; bytes are compared, not names alone."""
+
+    def __init__(self, most: int) -> None:
+        self.most, self.names, self.place = most, np.zeros(0, np.uint64), np.zeros(0, np.int32)
+        self.flat = [np.zeros(0, np.uint8), np.zeros(0, "<u4"), np.zeros(0, np.uint8)]
+        self.size = [np.zeros(0, np.int32) for _ in range(3)]
+        self.index()
+
+    def index(self) -> None:
+        self.at = [np.cumsum(n, dtype=np.int64) - n for n in self.size]
+        self.lanes = lanes(self.flat[0])
+
+    def __len__(self) -> int:
+        return len(self.place)
+
+    def values(self) -> list[tuple[bytes, bytes]]:
+        return [(x, y) for x, y in zip(*(self.own(k) for k in (1, 2)))]
+
+    def items(self) -> list[tuple[bytes, tuple[bytes, bytes]]]:
+        return list(zip(self.own(0), self.values()))
+
+    def own(self, k: int) -> list[bytes]:
+        return [self.flat[k][a : a + n].tobytes() for a, n in zip(self.at[k].tolist(), self.size[k].tolist())]
+
+    def find(self, names: np.ndarray, at: np.ndarray, starts: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """The place of each word, -1 where it is not held; at: the words' bytes, eight from each place on as one number."""
+        if not len(self):
+            return np.full(len(names), -1, np.int64)
+        near = np.minimum(np.searchsorted(self.names, names), len(self) - 1)
+        place = self.place[near].astype(np.int64)
+        hit = np.flatnonzero((self.names[near] == names) & (self.size[0][place] == size))
+        same, rest, done = np.ones(len(hit), bool), np.arange(len(hit)), 0
+        while len(rest):
+            left = np.minimum(size[hit[rest]] - done, 8)
+            same[rest] &= ((at[starts[hit[rest]] + done] ^ self.lanes[self.at[0][place[hit[rest]]] + done]) & KEEP[left]) == 0
+            done += 8
+            rest = rest[size[hit[rest]] > done]
+        out = np.full(len(names), -1, np.int64)
+        out[hit[same]] = place[hit[same]]
+        return out
+
+    def add(self, names: np.ndarray, words: list[bytes], ids: list[bytes], said: list[bytes]) -> None:
+        """Words in the order of their names that are not held, up to the room that is left; of those that share a name with another, none."""
+        if (room := self.most - len(self)) <= 0 or not words:
+            return
+        where = np.searchsorted(self.names, names)
+        new = np.flatnonzero(np.append(self.names, ~names[-1])[where] != names)[:room]
+        for k, (values, unit) in enumerate(((words, 1), (ids, 4), (said, 1))):
+            some = [values[i] for i in new.tolist()]
+            self.flat[k] = np.concatenate([self.flat[k], np.frombuffer(b"".join(some), "<u4" if unit == 4 else np.uint8)])
+            self.size[k] = np.concatenate([self.size[k], np.array(list(map(len, some)), np.int32) // unit])
+        place = np.arange(len(self), len(self) + len(new), dtype=np.int32)
+        self.names, self.place = np.insert(self.names, where[new], names[new]), np.insert(self.place, where[new], place)
+        self.index()
 
 
 class Coder:
-    """One tokenizer file in one worker; said: whether decoded forms are made and remembered too; remembered, parts: chunks and
-    pieces of chunks that are remembered. Whatever is not is encoded again when it comes again."""
+    """One tokenizer file in one worker; said: whether decoded forms are made and remembered too; remembered, parts: whole chunks
+    and pieces of chunks that are remembered. Whatever is not is encoded again when it comes again."""
 
-    def __init__(self, path: str, said: bool = True, remembered: int = REMEMBERED, parts: int = PARTS) -> None:
+    def __init__(self, path: str, said: bool = True, remembered: int | None = None, parts: int | None = None) -> None:
         from tokenizers import Tokenizer, models
 
         raw = open(path, encoding="utf-8").read()
@@ -76,9 +184,7 @@ class Coder:
             self.names[i] = name.encode()
         self.four = [i.to_bytes(4, "little") for i in range(size)]
         self.naming = Naming()
-        self.said, self.remembered, self.most_parts = said, remembered, parts
-        self.known: dict[str, tuple[bytes, bytes]] = {}
-        self.at: dict[bytes, tuple[bytes, bytes]] = {}
+        self.said, self.at, self.known = said, Remembered(REMEMBERED if remembered is None else remembered), Remembered(PARTS if parts is None else parts)
 
     def spoken(self, ids: np.ndarray) -> bytes:
         if not self.said:
@@ -152,68 +258,77 @@ class Coder:
 
     # -- whole texts -------------------------------------------------------------------------------------
 
-    def piece(self, symbols: str) -> tuple[bytes, bytes]:
-        """Ids and decoded form of one lower-case piece of plain letters, one digit or plain signs."""
-        got = self.known.get(symbols)
-        if got is None:
-            own = [t.id for t in self.final.tokenize(symbols.translate(SYMBOL))]
-            got = self.four[own[0]] if len(own) == 1 else b"".join([self.four[i] for i in own]), b" ".join([self.names[i] for i in own]) if self.said else b""
-            if len(self.known) < self.most_parts:
-                self.known[symbols] = got
-        return got
-
-    def learn(self, chunks: list[bytes]) -> dict[bytes, tuple[bytes, bytes]]:
-        """Ids and decoded form of unseen chunks; those with rarer characters go through the library as a whole."""
-        out, rest, piece = {}, [], self.piece
-        for c in chunks:
-            s = c.decode()
-            if len(c) > SHORT or not PLAIN(s) or "<|" in s:
-                rest.append(c)
-            else:
-                own = [piece(x) for x in PIECES(s.lower())]
-                out[c] = own[0] if len(own) == 1 else (b"".join([x for x, _ in own]), b" ".join([x for _, x in own]) if self.said else b"")
+    def learn(self, units: list[bytes], plain: list[bool]) -> tuple[list[bytes], list[bytes]]:
+        """Ids and decoded form of unseen plain pieces and whole chunks; the latter go through the library as they are."""
+        coded, said, tokenize, four, names = [b""] * len(units), [b""] * len(units), self.final.tokenize, self.four, self.names
+        symbols = b" ".join(compress(units, plain)).decode("latin-1")
+        for x, y in SHOWN.items():
+            symbols = symbols.replace(x, y)
+        for k, x in zip(compress(range(len(units)), plain), symbols.split(" ")):
+            own = [t.id for t in tokenize(x)]
+            coded[k] = four[own[0]] if len(own) == 1 else b"".join([four[i] for i in own])
+            if self.said:
+                said[k] = b" ".join([names[i] for i in own])
+        rest = [k for k, x in enumerate(plain) if not x]
+        for k in rest:
+            if len(units[k]) > LEAF:
+                ids = self.long_chunk(units[k])
+                coded[k], said[k] = ids.tobytes(), self.spoken(ids)
+        rest = [k for k in rest if len(units[k]) <= LEAF]
         for at in range(0, len(rest), 4096):
             own = rest[at : at + 4096]
-            enc = self.tok.encode([c.decode() for c in own], is_pretokenized=True, add_special_tokens=False)
+            enc = self.tok.encode([units[k].decode() for k in own], is_pretokenized=True, add_special_tokens=False)
             ids = np.array(enc.ids, dtype="<u4")
             ends = np.searchsorted(np.array(enc.word_ids, dtype=np.int64), np.arange(len(own)), "right")
             a = 0
-            for c, b in zip(own, ends.tolist()):
-                out[c] = (ids[a:b].tobytes(), self.spoken(ids[a:b]))
+            for k, b in zip(own, ends.tolist()):
+                coded[k], said[k] = ids[a:b].tobytes(), self.spoken(ids[a:b])
                 a = b
-        return out
+        return coded, said
 
     def coded(self, column: pa.Array, decoded: bool = True) -> tuple[np.ndarray, np.ndarray, bytes, np.ndarray]:
         """All ids of a column end to end with the offsets of its rows, and the same of the decoded bytes, where
-        each row has one space too many at its end. Each distinct chunk of the column is looked up once."""
+        each row has one space too many at its end. Each distinct piece or whole chunk of the column is looked up once."""
         if not self.apart:
             enc = self.tok.encode_batch([t.decode() for t in cut(column)], add_special_tokens=False)
             ids = [np.array(e.ids, dtype="<u4") for e in enc]
             said = [self.spoken(i) + b" " if decoded and len(i) else b"" for i in ids]
             return np.concatenate([np.zeros(0, "<u4"), *ids]), offsets([len(i) for i in ids]), b"".join(said), offsets([len(x) for x in said])
         buf, offs = text_buffer(column)
-        starts, ends, before = word_spans(buf, offs)
-        _, first, which = np.unique(self.naming.words(buf, starts, ends), return_index=True, return_inverse=True)
-        raw, at, fresh = buf.tobytes(), self.at, []
-        if same_bytes(buf, starts, ends, first[which]):
-            chunks = [raw[a:b] for a, b in zip(starts[first].tolist(), ends[first].tolist())]
-        else:  # two chunks share a name
-            places = {c: k for k, c in enumerate(dict.fromkeys(raw[a:b] for a, b in zip(starts.tolist(), ends.tolist())))}
-            chunks, which = list(places), np.array([places[raw[a:b]] for a, b in zip(starts.tolist(), ends.tolist())], np.int64)
-        own = list(map(at.get, chunks))
-        unseen = [c for c, x in zip(chunks, own) if x is None]
-        if unseen:
-            fresh = self.learn([c for c in unseen if len(c) <= LEAF])
-            for c in unseen:
-                if len(c) > LEAF:
-                    ids = self.long_chunk(c)
-                    fresh[c] = (ids.tobytes(), self.spoken(ids))
-            own = [x or fresh[c] for c, x in zip(chunks, own)]
-            if (room := self.remembered - len(at)) > 0:
-                at.update([x for x in fresh.items() if len(x[0]) <= SHORT][:room])
-        ids, to = gathered([x for x, _ in own], which, 4)
-        said, upto = gathered([y + b" " if y else b"" for _, y in own], which, 1) if decoded else (np.zeros(0, np.uint8), np.zeros(len(which) + 1, np.int64))
-        return ids.view("<u4"), to[before] // 4, said.tobytes(), upto[before]
+        starts, ends, _ = word_spans(buf, offs)
+        buf, starts, ends, before, plain = plain_pieces(buf, offs, starts, ends)
+        names, first, which = np.unique(self.naming.words(buf, starts, ends), return_index=True, return_inverse=True)
+        apart, raw = same_bytes(buf, starts, ends, first[which]), buf.tobytes()
+        if not apart:  # two share a name
+            places: dict[bytes, int] = {}
+            which = np.array([places.setdefault(raw[a:b], len(places)) for a, b in zip(starts.tolist(), ends.tolist())], np.int64)
+            first = np.unique(which, return_index=True)[1]
+        begin, size = starts[first], (ends - starts)[first]
+        known = self.known.find(names, at := lanes(buf), begin, size) if apart else np.full(len(first), -1, np.int64)
+        rest = np.flatnonzero(known < 0)
+        held = self.at.find(names[rest], at, begin[rest], size[rest]) if apart else known
+        whole, unseen = rest[held >= 0], rest[held < 0]
+        units = [raw[a:b] for a, b in zip(begin[unseen].tolist(), (begin + size)[unseen].tolist())]
+        plain = plain[first[unseen]]
+        fresh = self.learn(units, plain.tolist())
+        out = []
+        for k in (1, 2) if decoded else (1,):
+            flat, n, to = [], np.zeros(len(first), np.int64), np.zeros(len(first), np.int64)
+            for store, some, place in ((self.known, np.flatnonzero(known >= 0), known[known >= 0]), (self.at, whole, held[held >= 0])):
+                n[some], to[some] = store.size[k][place], store.at[k][place] + sum(map(len, flat))
+                flat.append(store.flat[k])
+            n[unseen] = np.array(list(map(len, fresh[k - 1])), np.int64) // (4 if k == 1 else 1)
+            to[unseen] = np.cumsum(n[unseen]) - n[unseen] + sum(map(len, flat))
+            flat.append(np.frombuffer(b"".join(fresh[k - 1]), "<u4" if k == 1 else np.uint8))
+            if k == 2:  # a space after each that is not empty
+                flat, n, to = spaced(np.concatenate(flat), n, to)
+            out.append(gathered(flat if k == 2 else np.concatenate(flat), n, to, which))
+        if apart:
+            for store, some in ((self.known, plain), (self.at, ~plain & (size[unseen] <= SHORT))):
+                some = np.flatnonzero(some)
+                store.add(names[unseen[some]], *([x[i] for i in some.tolist()] for x in (units, *fresh)))
+        (ids, to), (said, upto) = out if decoded else (*out, (np.zeros(0, np.uint8), np.zeros(len(which) + 1, np.int64)))
+        return ids, to[before], said.tobytes(), upto[before]
 
     def encode(self, batch: list[bytes], decoded: bool = True) -> Iterator[tuple[bytes, bytes]]:
         """Little-endian 32-bit ids, and the decoded text, of each UTF-8 text."""
@@ -226,19 +341,25 @@ def offsets(lengths: list[int]) -> np.ndarray:
     return np.concatenate([np.zeros(1, np.int64), np.cumsum(np.array(lengths, dtype=np.int64))])
 
 
-def gathered(values: list[bytes], which: np.ndarray, unit: int) -> tuple[np.ndarray, np.ndarray]:
-    """values[which] end to end, in units of `unit` bytes, and the byte offset of each."""
-    flat = np.frombuffer(b"".join(values), dtype="<u4" if unit == 4 else np.uint8)
-    size = np.array(list(map(len, values)), dtype=np.int64) // unit
-    at = np.cumsum(size) - size
+def gathered(flat: np.ndarray, size: np.ndarray, at: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The values that begin in `flat` at at[which], size[which] of each, end to end, and the offset of each."""
     n = size[which]
     to = np.concatenate([np.zeros(1, np.int64), np.cumsum(n)])
-    out = flat[np.arange(to[-1]) + np.repeat(at[which] - to[:-1], n)]
-    return out, to * unit
+    return flat[np.arange(to[-1]) + np.repeat(at[which] - to[:-1], n)], to
+
+
+def spaced(flat: np.ndarray, size: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The same values end to end, those that are not empty with a space behind them."""
+    own, to = gathered(flat, size, at, np.arange(len(size)))
+    some = size > 0
+    n = size + some
+    out, begin = np.full(int(n.sum()), 32, np.uint8), np.cumsum(n) - n
+    out[np.arange(len(own)) + np.repeat(begin - to[:-1], size)] = own
+    return out, n, begin
 
 
 @cache
-def coder(path: str, said: bool = True, remembered: int = REMEMBERED, parts: int = PARTS) -> Coder:
+def coder(path: str, said: bool = True, remembered: int | None = None, parts: int | None = None) -> Coder:
     return Coder(path, said, remembered, parts)
 
 

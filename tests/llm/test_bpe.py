@@ -2,6 +2,7 @@ import hashlib
 import random
 
 import numpy as np
+import pyarrow as pa
 from tokenizers import Tokenizer
 
 from fuzzgroup.llm import bpe
@@ -59,3 +60,28 @@ def test_a_coder_of_ids_alone_remembers_no_decoded_forms(monkeypatch):
     for _ in range(2):
         assert all(np.array_equal(a, b) for a, b in zip(lean.coded(column, False)[:2], full.coded(column)[:2]))
     assert len(lean.known) <= 3 and not any(said for held in (lean.at, lean.known) for _, said in held.values())
+
+
+def test_chunks_are_cut_by_batches():
+    """Pieces of plain chunks are cut all at once, as the library cuts them; words that differ in their signs alone share what is remembered."""
+    tok = Tokenizer.from_file(bpe.WORD_BPE)
+    rows = ["it'", "s 'S 're'll", "!'s ''t a'b'd I'M we'Ve l' 'l 'sé", "ÀÞß×÷ÿ Éx9!! 10,000.5", "a<|endoftext|>b's <| x", "Ж's 日本!! café", "", "y" * 49 + "'s", "'" * 50, "o'" * 24]
+    c = bpe.Coder(bpe.WORD_BPE)
+    for _ in range(2):
+        for row, (ids, said) in zip(rows, c.encode([x.encode() for x in rows])):
+            want = tok.encode(row, add_special_tokens=False).ids
+            assert np.frombuffer(ids, "<u4").tolist() == want and said.decode() == tok.decode(want, skip_special_tokens=False)
+    c, words = bpe.Coder(bpe.WORD_BPE), [f"{a}{b}o" for a in "bcdfg" for b in ("é", "ain", "u")]
+    signs = [f"{w}{s}" for w in words for s in ("", ",", ".", "!!")] + [w.upper() for w in words]
+    c.coded(pa.array([" ".join(signs)]))
+    assert len(c.known) == len(words) + 3 and len(c.at) == 0
+
+
+def test_names_alone_are_not_trusted(monkeypatch):
+    """With one name for all words, ids are still those of each word's bytes."""
+    monkeypatch.setattr(bpe.Naming, "words", lambda self, buf, starts, ends, lower=False: np.full(len(starts), 7, np.uint64))
+    c = bpe.Coder(bpe.WORD_BPE)
+    tok = Tokenizer.from_file(bpe.WORD_BPE)
+    for rows in (["once"], ["upon"], ["upon a time, once", "upon Ж time"]):
+        for row, (ids, _) in zip(rows, c.encode([x.encode() for x in rows])):
+            assert np.frombuffer(ids, "<u4").tolist() == tok.encode(row, add_special_tokens=False).ids
