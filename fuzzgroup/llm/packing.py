@@ -22,7 +22,7 @@ LENGTH, END = 2048, 1
 #: Tokens of a pool, and the cost of a token and of a pair of tokens that attend to each other.
 POOL, LINEAR, QUADRATIC = 1 << 20, 1.0, 1 / 1024
 #: Whole chunks and pieces of chunks a worker remembers, and bytes of text taken at a time: a worker keeps what it remembers through all later stages of its executor.
-REMEMBERED, PARTS, BATCH = 100_000, 500_000, 2 << 20
+REMEMBERED, PARTS, BATCH = 100_000, 200_000, 2 << 20
 OUT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary"
 
 
