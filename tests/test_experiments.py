@@ -157,3 +157,29 @@ def test_sweep_over_attributes_stores_its_rows_once(spark, small, monkeypatch):
             alone, _ = X.data(spark, small, X.SWEEPS[name][0], list(dict.fromkeys([*on, *rank])))
             assert sorted(df.columns) == sorted(alone.columns)
         assert df.exceptAll(alone.select(*df.columns)).isEmpty()
+
+
+def test_nearest_by_products_as_by_sums():
+    """Many centroids are compared by matrix products, with the places that sums of squares give, ties and doubtful points included."""
+    import numpy as np
+
+    r = np.random.default_rng(2)
+    for scale in (9, 10_000):
+        x = [r.integers(0, scale, 3000).astype(float) for _ in range(8)]
+        own = np.stack([a[:50] for a in x], axis=1)
+        for c in (own, r.random((100, 8)) * scale, np.repeat(own[:20], 2, axis=0), np.repeat(own[:20], 2, axis=0) + [[0.0], [1e-12]] * 20, own[:3]):
+            assert (C.closest(x, c) == C.summed_closest(x, c, "l2")).all()
+    x[0][5] = np.nan
+    assert (C.closest(x, own) == C.summed_closest(x, own, "l2")).all() and C.closest(x, own)[5] == 0
+
+
+def test_settings_over_clusters_share_their_grid(spark, small, monkeypatch):
+    """A sweep over t builds the grid and counts the rows once; each setting clusters and ranks on its own, as it would alone."""
+    built, whole = [], X.Q.small_points
+    monkeypatch.setattr(X.Q, "small_points", lambda *a: built.append(1) or whole(*a))
+    kind, _, common = X.SWEEPS["exp_vary_t"]
+    report = X.sweep("one", kind, [{"t": 2}, {"t": 7}], **common)(spark, small).collect()
+    assert len(built) == 1 and len({r.grid_build for r in report}) == 1 and [r.t for r in report] == [2, 7]
+    alone = X.sweep("one", kind, [{"t": 7}], **common)(spark, small).first()
+    for name in ("rows", "prefix_and", "nonempty", "kept_share", "depth", "closeness", "self_closeness"):
+        assert report[1][name] == pytest.approx(alone[name])
