@@ -183,3 +183,86 @@ def test_settings_over_clusters_share_their_grid(spark, small, monkeypatch):
     alone = X.sweep("one", kind, [{"t": 7}], **common)(spark, small).first()
     for name in ("rows", "prefix_and", "nonempty", "kept_share", "depth", "closeness", "self_closeness"):
         assert report[1][name] == pytest.approx(alone[name])
+
+
+def test_rounds_and_overlaps_read_stored_files(spark):
+    """Rounds over stored points get files, not rows, and give what rows give; agreement is that of labels side by side."""
+    rows = spark.range(0, 3000, 1, 3).selectExpr("cast(id * 7 % 31 as double) as u0", "cast(id * 5 % 29 as double) as u1", "id % 3 + 1 as n", "cast(id % 4 as int) as cluster_id")
+    stored = C.stored_points(rows, 2, "cluster_id")
+    starts = [[(0.0, 0.0), (6.0, 4.0), (1e6, 1e6)], [(3.0, 1.0), (30.0, 28.0)]]
+    assert C.summed_moves(stored, 2, starts) == C.summed_moves(rows, 2, starts) and C.from_files(stored, lambda b: [sum(x.num_rows for x in b)]).sum() == 3000
+    ones = rows.withColumn("n", F.lit(1))
+    now = C.moved_runs(C.stored_points(ones, 2), 2, starts, 3)
+    labelled, centres = C.many_kmeans(ones, 2, starts, 3)
+    assert now == centres
+    pairs = [("run0", "cluster_id"), ("run0", "run1"), ("run1", "run0")]
+    want = M.pairwise_closeness(labelled, pairs)
+    tables = C.overlaps(stored, 2, now, [(0, "cluster_id"), (0, 1)])
+    got = [M.table_closeness(x) for x in (*tables, tables[1].T)]
+    assert got == [pytest.approx(want[p]) for p in pairs]
+    C.discard(stored, rows)
+    with pytest.raises(Exception):
+        spark.read.parquet(stored._kept)
+
+
+def test_runs_of_a_sweep_over_clusters_move_together(spark, small, monkeypatch):
+    """Repeated runs of all settings over the same rows share their rounds, and agree as those of one setting do by themselves."""
+    moved, whole = [], X.C.moved_runs
+    monkeypatch.setattr(X.C, "moved_runs", lambda *a: moved.append(len(a[2])) or whole(*a))
+    kind, _, common = X.SWEEPS["exp_vary_t_total"]
+    report = X.sweep("one", kind, [{"t": 3}, {"t": 9}], **common)(spark, small).collect()
+    assert moved == [2 * X.RUNS]
+    df, key = X.data(spark, small, kind, [*common["on"], *common["rank"]])
+    points = C.row_points(df, equal_width(df, common["on"], 10)).withColumn("_k", F.xxhash64(*key))
+    for r in report:
+        starts = [C.init_centroids(points, 3, r.t, "random", i, "_k") for i in range(X.RUNS)]
+        labelled, _ = C.many_kmeans(points, 3, starts, 5)
+        runs = [f"run{i}" for i in range(X.RUNS)]
+        found = M.pairwise_closeness(labelled, [(a, b) for a in runs for b in runs if a != b])
+        assert r.self_closeness == pytest.approx(sum(found.values()) / len(found))
+
+
+def test_full_sort_in_parts(spark, monkeypatch):
+    """Parts of a cluster between quantiles, and clusters in turn, give the ranks of one sort, nulls and ties included."""
+    from pyspark.sql import Window
+
+    from fuzzgroup.operators import rank as R
+
+    rows = spark.range(2000).selectExpr("id", "cast(id % 3 as int) as cluster_id", "case when id % 50 = 7 then null else id * 37 % 101 end as a").where("cluster_id < 2 or id < 100")
+    monkeypatch.setattr(R, "PART", 150)
+    monkeypatch.setattr(R, "SORTED", 700)
+    for ties, number in (("row_number", F.row_number()), ("rank", F.rank())):
+        for k in (5, 400):
+            got = R.sorted_rows(rows, R.WeightedSum((("a", 2),)), k, ("id",), ties)
+            order = Window.partitionBy("cluster_id").orderBy(F.desc("score"), *([] if ties == "rank" else ["id"]))
+            want = rows.withColumn("score", F.expr("2 * a")).withColumn("rank_in_cluster", number.over(order)).where(F.col("rank_in_cluster") <= k)
+            assert got.columns == want.columns and sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
+    assert R.sorted_rows(rows.where("id < 0"), R.WeightedSum((("a", 2),)), 5, ("id",)).isEmpty()
+
+
+def test_sweep_over_rows_frees_its_disk(spark, small, monkeypatch):
+    """Rows of a setting, its clusters and points go before the next setting's are stored; workers get the keys of orders, not of all their copies."""
+    import os
+
+    paths, whole = [], X.C.kept
+    there = lambda: [set(spark.read.parquet(p).columns) for p in paths if os.path.exists(p.removeprefix("file:"))]
+
+    def watched(df, *a):
+        out = whole(df, *a)
+        paths.append(out._kept)
+        return out
+
+    for module in (X.C, X.Q):
+        monkeypatch.setattr(module, "kept", watched)
+    kind, _, common = X.SWEEPS["exp_vary_s"]
+    before, done = [], X.measure
+
+    def measured(spark, name, kind, df, *a, **k):
+        before.append((sum("x0" in c and "score" not in c for c in there()), sum("u0" in c for c in there())))
+        return done(spark, name, kind, df, *a, **k)
+
+    monkeypatch.setattr(X, "measure", measured)
+    report = X.sweep("one", kind, [{"copies": 2}, {"copies": 3}], **common)(spark, small).collect()
+    assert [r.rows for r in report] == [3000, 4500] and before == [(1, 0), (1, 0)]
+    rows = [x for b in S.drawn(3, [100])(iter(spark.range(4).toArrow().to_batches())) for x in b.column(0).to_pylist()]
+    assert rows == list(range(12))
